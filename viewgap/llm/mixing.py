@@ -26,8 +26,8 @@ WEIGHTS = (5.0, 2.0, 1.0)
 SHARE_PCT = 150
 CAP = 2
 #: Documents in a chunk and open documents that meet in one node of the tree.
-CHUNK = 20_000
-FAN_IN = 4_096
+CHUNK = 1_000
+FAN_IN = 1_000
 UNIT = "source string, doc_id long, size long, copies long, rows long"
 STATE = UNIT + ", open double"
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from viewgap.llm import exact_dedup, mixing
+from viewgap.llm import exact_dedup, mixing, packing, quality_cnn, toxicity
 from viewgap.llm.common import table
 
 
@@ -16,6 +16,26 @@ def op4_pivotal_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op5_quality_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return quality_cnn.classify(docs, table(spark, sf_dir, "labels"))
+
+
+def op6_toxicity_ftrl(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return toxicity.classify(docs, table(spark, sf_dir, "labels"))
+
+
+def vocabulary() -> str:
+    from viewgap import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op9_best_two_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), vocabulary())
+
+
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -35,6 +55,9 @@ SELECT doc_id, keep_id, group_size, keep_id = doc_id AS kept, text_sha256 FROM r
 
 QUERIES = {
     "op4_pivotal_mix": op4_pivotal_mix,
+    "op5_quality_cnn": op5_quality_cnn,
+    "op6_toxicity_ftrl": op6_toxicity_ftrl,
+    "op9_best_two_fit": op9_best_two_fit,
     "op10_exact_dedup": op10_exact_dedup,
 }
 ORACLE_SQL = {"op10_exact_dedup": OP10_SQL}
