@@ -27,7 +27,7 @@ from viewgap.llm.common import arrow_map, keep
 
 CAPACITY = 2048
 END_ID = 0
-CHUNK = 100_000
+CHUNK = 10_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Texts of these characters split the same way below as in the tokenizer.
 PLAIN = re.compile(r"[\t\n\r -~À-ÖØ-öø-ÿ]*\Z")

@@ -5,10 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from viewgap.llm import exact_dedup, mixing, packing, quality_cnn, toxicity
+from viewgap.llm import exact_dedup, html_text, mixing, ngram_join, packing, pii, quality_cnn, substring_dedup, toxicity
 from viewgap.llm.common import table
 
 
+def op1_signature_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.group(table(spark, sf_dir, "documents").select("doc_id", "text"), width=3, pct=90)
+
+
 def op4_pivotal_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     units = mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
     return units.withColumn("row", F.explode(F.sequence(F.lit(1), F.col("rows").cast("int")))).select(
@@ -26,6 +30,24 @@ def op6_toxicity_ftrl(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.classify(docs, table(spark, sf_dir, "labels"))
 
 
+#: A key for the registered query; real runs take theirs from a secret store.
+DEMO_KEY = "viewgap-demo-key"
+
+
+def op3_layout_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages")).select("page_id", "url", "title", "text", "n_lines")
+
+
+def op7_feistel_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pii.pseudonymise(docs, DEMO_KEY).select("doc_id", "text", F.size("pii").cast("long").alias("n_pii"), "pii")
+
+
+def op8_super_kmer_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return substring_dedup.dedup_words(docs).select("doc_id", "n_words", "n_removed", "kept_sha256")
+
+
 def vocabulary() -> str:
     from viewgap import _tokenizer_assets
 
@@ -53,11 +75,38 @@ WITH texts AS (
 SELECT doc_id, keep_id, group_size, keep_id = doc_id AS kept, text_sha256 FROM ranked
 """
 
+#: Windows as texts: words have no spaces, so words joined by one space tell windows apart.
+OP8_SQL = r"""
+WITH texts AS (
+    SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents
+), windows AS (
+    SELECT doc_id, unnest(list_transform(range(1, len(ws) - 11),
+           lambda i: {'pos': i, 'words': array_to_string(ws[i:i + 12], ' ')})) AS w FROM texts
+), marked AS (
+    SELECT doc_id, w.pos AS pos, doc_id > min(doc_id) OVER (PARTITION BY w.words) AS again FROM windows
+), gone AS (
+    SELECT DISTINCT doc_id, unnest(range(pos, pos + 13)) AS place FROM marked WHERE again
+), words AS (
+    SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS place FROM texts
+), kept AS (
+    SELECT doc_id, count(*) FILTER (WHERE g.place IS NOT NULL) AS n_removed,
+           string_agg(word, ' ' ORDER BY w.place) FILTER (WHERE g.place IS NULL) AS text
+    FROM words w LEFT JOIN gone g USING (doc_id, place) GROUP BY doc_id
+)
+SELECT t.doc_id, CAST(len(ws) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed,
+       sha256(coalesce(k.text, '')) AS kept_sha256
+FROM texts t LEFT JOIN kept k USING (doc_id)
+"""
+
 QUERIES = {
+    "op1_signature_tree_join": op1_signature_tree_join,
     "op4_pivotal_mix": op4_pivotal_mix,
     "op5_quality_cnn": op5_quality_cnn,
     "op6_toxicity_ftrl": op6_toxicity_ftrl,
+    "op3_layout_text": op3_layout_text,
+    "op7_feistel_pii": op7_feistel_pii,
+    "op8_super_kmer_dedup": op8_super_kmer_dedup,
     "op9_best_two_fit": op9_best_two_fit,
     "op10_exact_dedup": op10_exact_dedup,
 }
-ORACLE_SQL = {"op10_exact_dedup": OP10_SQL}
+ORACLE_SQL = {"op8_super_kmer_dedup": OP8_SQL, "op10_exact_dedup": OP10_SQL}
