@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from viewgap.llm import exact_dedup, html_text, mixing, ngram_join, packing, pii, quality_cnn, substring_dedup, toxicity
+from viewgap.llm import exact_dedup, html_text, media, mixing, ngram_join, packing, pii, quality_cnn, substring_dedup, toxicity
 from viewgap.llm.common import table
 
 
@@ -30,6 +30,12 @@ def op6_toxicity_ftrl(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.classify(docs, table(spark, sf_dir, "labels"))
 
 
+def op2_local_descriptors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """No table holds images, so every vector of ``embeddings`` is drawn, and each fifth also as an edited copy."""
+    drawn = media.pictures(table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+    return media.group(drawn)
+
+
 #: A key for the registered query; real runs take theirs from a secret store.
 DEMO_KEY = "viewgap-demo-key"
 
@@ -100,6 +106,7 @@ FROM texts t LEFT JOIN kept k USING (doc_id)
 
 QUERIES = {
     "op1_signature_tree_join": op1_signature_tree_join,
+    "op2_local_descriptors": op2_local_descriptors,
     "op4_pivotal_mix": op4_pivotal_mix,
     "op5_quality_cnn": op5_quality_cnn,
     "op6_toxicity_ftrl": op6_toxicity_ftrl,
