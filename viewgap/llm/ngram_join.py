@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from viewgap.llm.common import arrow_map, keep
 from viewgap.llm.graph import components
-from viewgap.llm.signature_tree import SignatureTree, least_overlap
+from viewgap.llm.signature_tree import SignatureTree, least_overlap, open_pairs
 from viewgap.llm.textbytes import U64, mix64, roll_hashes, text_chunks, word_hashes, word_spans
 
 WIDTH = 5
@@ -36,9 +36,11 @@ BITMAP_BITS = 1024
 #: Sizes of sets (in shingles) that one copy of a hub, or of a block, is compared with.
 HUB_LOAD = 400_000
 BLOCK_LOAD = 20_000
-#: Tokens that are put last in prefixes; an order only, which changes no result.
-FREQUENT_TOKENS = 100_000
+#: Tokens whose frequency is known when prefixes are ordered; the order changes no result.
+FREQUENT_TOKENS = 1 << 20
 BROADCAST_IDS = 300_000
+#: Blocks of so few classes are one leaf of a tree.
+LEAF = 24
 
 
 def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -88,7 +90,7 @@ def _rows(width: int):
         # tokens that many texts of this batch hold, once for the batch
         if seen:
             token, count = np.unique(np.concatenate(seen), return_counts=True)
-            often = count >= max(4, len(seen) // 200)
+            often = count >= 3
             heavy[0] = [(int(t), int(c)) for t, c in zip(token[often].view(np.int64).tolist(), count[often].tolist(), strict=True)]
         kind = pa.list_(pa.struct([("token", pa.int64()), ("count", pa.int64())]))
         heavy = [None if x is None else [{"token": t, "count": c} for t, c in x] for x in heavy]
@@ -103,10 +105,10 @@ def _rows(width: int):
 ROWS = "doc_id long, n long, digest binary, keys array<long>, heavy array<struct<token: long, count: long>>"
 
 
-def _prefixes(width: int, pct: int, frequent: np.ndarray):
-    """Each text's prefix tokens and bitmap; ``frequent`` tokens, by rank, come last."""
+def _prefixes(width: int, pct: int, frequent: np.ndarray, grade: np.ndarray):
+    """Each text's prefix tokens and bitmap; ``frequent`` tokens come last, by their grade."""
     order = np.argsort(frequent)
-    sorted_tokens, rank = frequent[order], order
+    sorted_tokens, grades = frequent[order], grade[order]
 
     def work(batch: pa.RecordBatch):
         tokens_out, bits_out, digests = [], [], []
@@ -116,7 +118,7 @@ def _prefixes(width: int, pct: int, frequent: np.ndarray):
                 at = np.searchsorted(sorted_tokens, tokens)
                 known = at < len(sorted_tokens)
                 known[known] = sorted_tokens[at[known]] == tokens[known]
-                late = np.where(known, len(rank) - rank[np.minimum(at, len(rank) - 1)], 0)
+                late = np.where(known, grades[np.minimum(at, len(grades) - 1)], 0)
                 prefix = tokens[np.lexsort((tokens, late))[:length]]
             else:
                 prefix = tokens[:length]
@@ -192,53 +194,114 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
     return dealt.sortWithinPartitions("b", "hub", "salt", "own", "id").mapInArrow(_compare(width, pct), "u long, v long")
 
 
+def _small_blocks(ids: np.ndarray, group: np.ndarray, size: np.ndarray, bits: np.ndarray, start: np.ndarray, count: np.ndarray, pct: int):
+    """Open pairs of many blocks of at most LEAF rows: a block this small is one leaf, tested pair by pair."""
+    row = np.repeat(start, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+    last = np.repeat(start + count, count)
+    for step in range(1, int(count.max())):
+        a = row[row + step < last]
+        b = a + step
+        ok = open_pairs(bits, bits, size, size, group, group, bits, bits, size, size, a, b, pct)
+        yield a[ok], b[ok]
+
+
 def _blocks(pct: int):
-    """Candidate pairs of each token's classes; rows come sorted by token and part pair."""
+    """Open pairs of each token's classes with the number of tokens that they meet under.
+
+    Rows come sorted by token and part pair. Pairs of one task are counted
+    before they leave it.
+    """
 
-    def pairs_of(rows: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(rows)
+    def tree_pairs(table: pa.Table):
         side = table["side"].to_numpy()
-        ids, group, size = (table[c].to_numpy() for c in ("rep", "comp", "n"))
-        bits = np.frombuffer(b"".join(table["bits"].to_pylist()), dtype="<u8").reshape(len(ids), -1)
-        first = np.flatnonzero(side == 0)
-        second = np.flatnonzero(side == 1)
+        group, size = table["comp"].to_numpy(), table["n"].to_numpy()
+        bits = np.frombuffer(b"".join(table["bits"].to_pylist()), dtype="<u8").reshape(len(side), -1)
+        first, second = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
         tree = SignatureTree(bits[first], size[first], group[first])
         other = SignatureTree(bits[second], size[second], group[second]) if len(second) else None
         for a, b in tree.pairs(pct, other):
-            x, y = first[a], (second if other else first)[b]
-            swap = ids[x] < ids[y]
-            x, y = np.where(swap, y, x), np.where(swap, x, y)
-            yield pa.RecordBatch.from_arrays([pa.array(ids[x]), pa.array(ids[y]), pa.array(size[x])], ["a", "b", "n"])
+            yield first[a], (second if other else first)[b]
+
+    def counted(held: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
+        x, y, nx, ny, c = (np.concatenate([h[k] for h in held]) for k in range(5))
+        order = np.lexsort((y, x))
+        x, y, nx, ny, c = x[order], y[order], nx[order], ny[order], c[order]
+        head = np.flatnonzero(np.concatenate([[True], (x[1:] != x[:-1]) | (y[1:] != y[:-1])]))
+        total = np.add.reduceat(c, head)
+        return pa.RecordBatch.from_arrays([pa.array(v) for v in (x[head], y[head], nx[head], ny[head], total)], ["a", "b", "n", "n_b", "met"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        last = None
+        out: list[tuple[np.ndarray, ...]] = []
+        waiting, rest = 0, None
+
+        def add(table: pa.Table, a: np.ndarray, b: np.ndarray) -> None:
+            nonlocal waiting
+            ids, size = table["rep"].to_numpy(), table["n"].to_numpy()
+            x, y = np.where(ids[a] > ids[b], a, b), np.where(ids[a] > ids[b], b, a)
+            out.append((ids[x], ids[y], size[x], size[y], np.ones(len(x), dtype=np.int64)))
+            waiting += len(x)
+
+        def work(table: pa.Table) -> None:
+            """All blocks of a table that holds them whole."""
+            token, pair = table["token"].to_numpy(), table["pair"].to_numpy()
+            start = np.flatnonzero(np.concatenate([[True], (token[1:] != token[:-1]) | (pair[1:] != pair[:-1])]))
+            count = np.diff(np.append(start, len(token)))
+            twofold = np.maximum.reduceat(table["side"].to_numpy(), start) > 0
+            small = (count <= LEAF) & ~twofold & (count > 1)
+            if small.any():
+                bits = np.frombuffer(b"".join(table["bits"].to_pylist()), dtype="<u8").reshape(len(token), -1)
+                for a, b in _small_blocks(table["rep"].to_numpy(), table["comp"].to_numpy(), table["n"].to_numpy(), bits, start[small], count[small], pct):
+                    add(table, a, b)
+            for at, n in zip(start[~small].tolist(), count[~small].tolist(), strict=True):
+                if n > 1:
+                    part = table.slice(at, n)
+                    for a, b in tree_pairs(part):
+                        add(part, a, b)
+
         for batch in batches:
-            keys = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True))
-            at = 0
-            while at < len(keys):
-                end = at
-                while end < len(keys) and keys[end] == keys[at]:
-                    end += 1
-                if last is not None and keys[at] != last and held:
-                    yield from pairs_of(held)
-                    held = []
-                last = keys[at]
-                held.append(batch.slice(at, end - at))
-                at = end
-        if held:
-            yield from pairs_of(held)
+            table = pa.Table.from_batches([batch])
+            if rest is not None:
+                table = pa.concat_tables([rest, table])
+            token, pair = table["token"].to_numpy(), table["pair"].to_numpy()
+            # the last block may go on in the next batch
+            same = (token == token[-1]) & (pair == pair[-1])
+            cut = int(np.argmax(same))
+            rest = table.slice(cut)
+            if cut:
+                work(table.slice(0, cut).combine_chunks())
+            if waiting > 1 << 20:
+                yield counted(out)
+                out, waiting = [], 0
+        if rest is not None and len(rest):
+            work(rest.combine_chunks())
+        if out:
+            yield counted(out)
 
     return run
 
 
+def _frequent(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Tokens that many texts hold and the powers of two of their counts.
+
+    Of the grades, a few dozen counts come to the driver; as many of the upper
+    ones are taken as stay within ``FREQUENT_TOKENS``.
+    """
+    counts = rows.select(F.explode("heavy").alias("h")).groupBy("h.token").agg(F.sum("h.count").alias("count"))
+    graded = keep(counts.select("token", F.floor(F.log2("count")).cast("int").alias("grade")))
+    total, least = 0, 64
+    for r in graded.groupBy("grade").count().orderBy(F.desc("grade")).collect():
+        total += r["count"]
+        if total > FREQUENT_TOKENS:
+            break
+        least = r["grade"]
+    top = graded.where(F.col("grade") >= least).toArrow()
+    return top["token"].to_numpy().astype(np.int64).view(U64), top["grade"].to_numpy().astype(np.int64)
+
+
 def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: DataFrame, width: int, pct: int) -> DataFrame:
     """Pairs of classes of different components that the signature trees leave."""
-    counts = rows.select(F.explode("heavy").alias("h")).groupBy("h.token").agg(F.sum("h.count").alias("count"))
-    # bounded: an order of the most frequent tokens, most frequent first
-    top = counts.orderBy(F.desc("count"), "token").limit(FREQUENT_TOKENS).toArrow()
-    frequent = top["token"].to_numpy().view(U64)
-    listed = arrow_map(docs, _prefixes(width, pct, frequent), "doc_id long, digest binary, tokens array<long>, bits binary")
+    frequent, grade = _frequent(rows)
+    listed = arrow_map(docs, _prefixes(width, pct, frequent, grade), "doc_id long, digest binary, tokens array<long>, bits binary")
     held = classes.join(comps, F.col("rep") == F.col("node"), "left").select(
         "rep", F.col("digest").alias("_digest"), "n", F.coalesce("root", "rep").alias("comp")
     )
@@ -264,7 +327,12 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     signed = spread.join(listed.select(F.col("rep").alias("_rep"), "bits"), F.col("rep") == F.col("_rep")).select("token", "pair", "side", "rep", "comp", "n", "bits")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = signed.repartition(n, "token", "pair").sortWithinPartitions("token", "pair")
-    return dealt.mapInArrow(_blocks(pct), "a long, b long, n long").distinct()
+    met = dealt.mapInArrow(_blocks(pct), "a long, b long, n long, n_b long, met long")
+    pairs = met.groupBy("a", "b").agg(F.min("n").alias("n"), F.min("n_b").alias("n_b"), F.sum("met").alias("met"))
+    # tokens of the prefix that ends first are in the other prefix or nowhere in the other set
+    needed = F.ceil(pct * (F.col("n") + F.col("n_b")) / F.lit(100 + pct))
+    beyond = F.ceil(pct * F.greatest("n", "n_b") / F.lit(100)) - 1
+    return pairs.where(F.col("met") + beyond >= needed).select("a", "b", "n")
 
 
 def _size_fits(a: Column, b: Column, pct: int) -> Column:

@@ -33,6 +33,19 @@ class Level:
     group: np.ndarray  # the component of all members, or -1
 
 
+def open_pairs(every, other_every, least, other_least, group, other_group, some, other_some, most, other_most, a, b, pct) -> np.ndarray:
+    """Which pairs of nodes (a of one tree, b of the other) may hold a linked pair of different components."""
+    ok = (100 * most[a] >= pct * other_least[b]) & (100 * other_most[b] >= pct * least[a])
+    ok &= (group[a] != other_group[b]) | (group[a] < 0)
+    left = np.flatnonzero(ok)
+    x, y = a[left], b[left]
+    lost_x = np.bitwise_count(every[x] & ~other_some[y]).sum(axis=1, dtype=np.int64)
+    lost_y = np.bitwise_count(other_every[y] & ~some[x]).sum(axis=1, dtype=np.int64)
+    overlap = np.minimum(most[x] - lost_x, other_most[y] - lost_y)
+    ok[left] = overlap >= least_overlap(least[x], other_least[y], pct)
+    return ok
+
+
 class SignatureTree:
     """``levels[0]`` are the sets in an order that puts like sizes and bitmaps together."""
 
@@ -56,16 +69,9 @@ class SignatureTree:
             )
 
     def _open(self, level: Level, other: Level, a: np.ndarray, b: np.ndarray, pct: int) -> np.ndarray:
-        """Which node pairs may hold a linked pair of different components."""
-        ok = (100 * level.most[a] >= pct * other.least[b]) & (100 * other.most[b] >= pct * level.least[a])
-        ok &= (level.group[a] != other.group[b]) | (level.group[a] < 0)
-        left = np.flatnonzero(ok)
-        x, y = a[left], b[left]
-        lost_x = np.bitwise_count(level.every[x] & ~other.some[y]).sum(axis=1, dtype=np.int64)
-        lost_y = np.bitwise_count(other.every[y] & ~level.some[x]).sum(axis=1, dtype=np.int64)
-        overlap = np.minimum(level.most[x] - lost_x, other.most[y] - lost_y)
-        ok[left] = overlap >= least_overlap(level.least[x], other.least[y], pct)
-        return ok
+        return open_pairs(
+            level.every, other.every, level.least, other.least, level.group, other.group, level.some, other.some, level.most, other.most, a, b, pct
+        )
 
     def pairs(self, pct: int, other: "SignatureTree | None" = None):
         """Yield (i, j) arrays of sets that may be linked; within one tree each pair comes once."""
