@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, keep
+from viewgap.llm.common import WORD_CLASS, arrow_map, keep
 from viewgap.llm.textbytes import U64, mix64, word_counts
 
 WEIGHTS = (5.0, 2.0, 1.0)
@@ -209,13 +209,7 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
         F.col("doc_id").alias("_m_id"), F.col("source").alias("_m_source"), F.col("size").alias("_m_size"), F.col("copies").alias("_m_copies")
     )
     names = docs.columns
-
-    def count(batch: pa.RecordBatch):
-        n = pa.array(word_counts(batch.column(batch.schema.get_field_index("text"))), pa.int64())
-        yield pa.RecordBatch.from_arrays([*batch.columns, n], schema=batch.schema.append(pa.field("_m_words", pa.int64())))
-
-    schema = type(docs.schema)([*docs.schema.fields]).add("_m_words", "long")
-    rows = arrow_map(docs, count, schema)
+    rows = docs.withColumn("_m_words", F.coalesce(F.regexp_count("text", F.lit(WORD_CLASS)), F.lit(0)).cast("long"))
     same = (
         F.col("doc_id").cast("long").eqNullSafe(F.col("_m_id"))
         & F.col("source").cast("string").eqNullSafe(F.col("_m_source"))
