@@ -49,6 +49,7 @@ DEPTH = 180
 SPACES = re.compile(r"[ \t\n\r\f]+")
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|</([A-Za-z][^\s/>]*)[^>]*(?:>|\Z)|<([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
 ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+INVISIBLE = re.compile(r"(?:^|;)\s*visibility\s*:\s*(?:hidden|collapse)", re.I)
 HIDING = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse))", re.I)
 
 
@@ -353,6 +354,8 @@ def _walk(node: Node, flow: Flow, pre: bool) -> None:
             continue
         tag = child.tag
         if not seen(child):
+            if tag in BLOCKS and INVISIBLE.search(child.attrs.get("style", "")):
+                flow.block(1 if tag in SPACED else 0)  # it shows nothing but keeps its place
             continue
         if tag == "br":
             flow.end_line(force=True)
