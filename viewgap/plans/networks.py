@@ -46,7 +46,7 @@ def position_code(spark, sf_dir):
 
 def position_code_sql(spark, sf_dir):
     """The same code from Spark's own functions."""
-    grid = spark.range(16).select(F.col("id").alias("t"), F.explode(F.sequence(F.lit(0), F.lit(7))).cast("long").alias("d"))
+    grid = spark.range(16).select(F.col("id").alias("t"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(7).cast("long"))).alias("d"))
     angle = F.col("t") / F.pow(F.lit(10000.0), (F.col("d") - F.col("d") % 2) / 8)
     return grid.select("t", "d", (F.round(F.when(F.col("d") % 2 == 0, F.sin(angle)).otherwise(F.cos(angle)), 6) + 0.0).alias("v"))
 
@@ -98,7 +98,7 @@ def iforest_fixed_trees(spark, sf_dir):
 
 X = f"SELECT t, i AS d, sin(t + 2.0 * i + 1) AS x FROM range(0, {S}) a(t), range(0, {DIM}) b(i)"
 ATTENTION = f"""
-SELECT t, d, sum(w * x) / sum(w) AS v FROM (
+SELECT w.t, x.d, sum(w.w * x.x) / sum(w.w) AS v FROM (
     SELECT s.t, s.u, exp(s.s / sqrt({DIM})) AS w FROM (SELECT a.t, b.t AS u, sum(a.x * b.x) AS s FROM ({X}) a JOIN ({X}) b ON a.d = b.d GROUP BY 1, 2) s
 ) w JOIN ({X}) x ON x.t = w.u GROUP BY 1, 2"""
 

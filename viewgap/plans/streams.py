@@ -31,7 +31,7 @@ def q_stream_dedup(spark, sf_dir):
 
 
 def q_stream_label_join(spark, sf_dir):
-    rows = J.replay(spark, J.labelled(J.stream(spark, sf_dir)))
+    rows = J.replay(spark, J.labelled(J.stream(spark, sf_dir, None)))
     return rows.groupBy("y", "pred").agg(F.count(F.lit(1)).alias("n")).select(F.col("y").cast("long").alias("y"), F.col("pred").cast("long").alias("pred"), "n")
 
 

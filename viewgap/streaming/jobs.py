@@ -62,8 +62,8 @@ def deduplicated(rows: DataFrame) -> DataFrame:
 
 
 def labelled(rows: DataFrame, late: str = "30 minutes") -> DataFrame:
-    """Scores met with labels that arrive up to ``late`` after them."""
-    scores = rows.select("event_id", "ts", (F.col("value") >= 120).cast("int").alias("pred"))
+    """Scores met with labels that arrive up to ``late`` after them; ``rows`` comes without a watermark."""
+    scores = rows.withWatermark("ts", "1 hour").select("event_id", "ts", (F.col("value") >= 120).cast("int").alias("pred"))
     marks = rows.select(F.col("event_id").alias("label_id"), (F.col("ts") + F.expr(f"INTERVAL {late}")).alias("label_ts"), (F.col("value") >= 150).cast("int").alias("y"))
     marks = marks.withWatermark("label_ts", "1 hour")
     on = (F.col("event_id") == F.col("label_id")) & (F.col("label_ts") >= F.col("ts")) & (F.col("label_ts") <= F.col("ts") + F.expr("INTERVAL 1 HOUR"))
