@@ -10,6 +10,7 @@ from viewgap import threshold, train
 from viewgap.nn.vgd import VGD
 from viewgap.presets import VGDConfig
 from viewgap.series import pack
+from viewgap.session import keep
 
 
 def fit(packed: DataFrame, config: VGDConfig, mode: str = "average", partitions: int = 4) -> tuple[VGD, list[float]]:
@@ -40,7 +41,7 @@ def pack_by_split(series: DataFrame, length: int) -> DataFrame:
 
 def detect(series: DataFrame, config: VGDConfig, mode: str = "average", partitions: int = 4, by: list[str] | None = None) -> DataFrame:
     """series_id, t, split, score, delta, pred and y; trained on the training split, threshold from validation."""
-    packed = pack_by_split(series, config.length).persist()
+    packed = keep(pack_by_split(series, config.length))
     model, _ = fit(packed, config, mode, partitions)
-    scores = train.score(packed, model, config.length)
+    scores = keep(train.score(packed, model, config.length))
     return threshold.apply(scores, threshold.fit(scores, config.flagged_bp, by=by), by)

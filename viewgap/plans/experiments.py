@@ -80,6 +80,7 @@ def abnormal_bias(spark, sf_dir) -> DataFrame:
 
 def efficiency(spark, sf_dir, dataset="fleet", models=("TimesNet", "GPT4TS", "TranAD", "AnoTran", "DCdetector"), inputs: int = 64) -> DataFrame:
     """Training inputs per second and peak memory of a worker, model by model, on one bounded sample."""
+    import resource
     from functools import partial
 
     rows = train.sample_inputs(M.packed(spark, sf_dir, dataset).where("split = 'train'"), inputs).persist()
@@ -93,8 +94,9 @@ def efficiency(spark, sf_dir, dataset="fleet", models=("TimesNet", "GPT4TS", "Tr
         model.fit(x, keep)
         seconds = time.perf_counter() - begin
         size = sum(p.data.nbytes for p in model.params.values())
-        out.append((name, float(len(x) / seconds), float(size / 1e6)))
-    return spark.createDataFrame(out, "model string, inputs_per_second double, parameters_mb double")
+        peak = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024
+        out.append((name, float(len(x) / seconds), float(size / 1e6), float(peak)))
+    return spark.createDataFrame(out, "model string, inputs_per_second double, parameters_mb double, peak_mb_so_far double")
 
 
 def hypotheses(spark, sf_dir, datasets=("spike_carrier", "season_single")) -> DataFrame:

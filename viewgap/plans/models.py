@@ -12,6 +12,7 @@ from viewgap.baselines import classic
 from viewgap.baselines.networks import NETWORKS
 from viewgap.nn.vgd import VGD
 from viewgap.presets import VGDConfig, preset
+from viewgap.session import keep
 from viewgap.sources import datasets as D
 
 #: A small network for queries; experiments take the published sizes as arguments.
@@ -64,7 +65,8 @@ def _zscore(series: DataFrame) -> DataFrame:
 
 
 def flagged(spark, sf_dir, dataset, model, bp: int | None = None, config: VGDConfig | None = None) -> DataFrame:
-    s = scores(spark, sf_dir, dataset, model, config)
+    # scored once: the threshold and every measure read what was written
+    s = keep(scores(spark, sf_dir, dataset, model, config))
     return threshold.apply(s, threshold.fit(s, bp or preset(dataset).flagged_bp))
 
 

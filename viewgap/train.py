@@ -76,7 +76,7 @@ def _tree_mean(parts: DataFrame, n_parts: int) -> np.ndarray | None:
     return total / sum(r["weight"] for r in rows)
 
 
-def _tagged_mean(key, table: pa.Table) -> pa.Table:
+def _tagged_mean(key, table):
     out = _sum_rows("vector", "weight")(table)
     return out.set_column(0, "part", pa.array([key[0].as_py()], pa.int64()))
 
