@@ -33,6 +33,29 @@ def keep(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def settle() -> None:
+    """Give freed memory back to the system, as idle Python workers live on."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
+def settled(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]):
+    """``run`` with memory given back at the end of its partition."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            settle()
+
+    return wrapped
+
+
 def arrow_map(
     df: DataFrame, work: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str
 ) -> DataFrame:
@@ -42,7 +65,7 @@ def arrow_map(
         for batch in batches:
             yield from work(batch)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(settled(run), schema)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, keep
+from viewgap.llm.common import arrow_map, keep, settled
 from viewgap.llm.graph import components
 from viewgap.llm.signature_tree import SignatureTree, least_overlap, open_pairs
 from viewgap.llm.textbytes import U64, mix64, roll_hashes, text_chunks, word_hashes, word_spans
@@ -49,7 +49,7 @@ def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray
     Words are folded to lower case in A to Z. A text of fewer words than
     ``width`` is one shingle of all its words; without words the set is empty.
     """
-    for row, end, data, offsets in text_chunks(column, 1 << 21):
+    for row, end, data, offsets in text_chunks(column, 1 << 20):
         starts, ends, first = word_spans(data, offsets)
         words = word_hashes(data, starts, ends, fold_case=True, seed=1)
         rolled = roll_hashes(words, width)
@@ -87,11 +87,15 @@ def _rows(width: int):
             keys.append([int(mix64(tokens ^ s).min().view(np.int64)) for s in salts] if len(tokens) else [])
             heavy.append(None)
             seen.append(tokens)
-        # tokens that many texts of this batch hold, once for the batch
+        # tokens that several texts of this batch hold, once for the batch; a part of the tokens at a time
         if seen:
-            token, count = np.unique(np.concatenate(seen), return_counts=True)
-            often = count >= 3
-            heavy[0] = [(int(t), int(c)) for t, c in zip(token[often].view(np.int64).tolist(), count[often].tolist(), strict=True)]
+            heavy[0] = []
+            edges = np.linspace(0, 2**64 - 1, 9)[1:-1].astype(U64)
+            cuts = [np.concatenate([[0], np.searchsorted(tokens, edges), [len(tokens)]]) for tokens in seen]
+            for part in range(8):
+                token, count = np.unique(np.concatenate([x[c[part] : c[part + 1]] for x, c in zip(seen, cuts, strict=True)]), return_counts=True)
+                often = count >= 3
+                heavy[0] += zip(token[often].view(np.int64).tolist(), count[often].tolist(), strict=True)
         kind = pa.list_(pa.struct([("token", pa.int64()), ("count", pa.int64())]))
         heavy = [None if x is None else [{"token": t, "count": c} for t, c in x] for x in heavy]
         yield pa.RecordBatch.from_arrays(
@@ -191,7 +195,7 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
     texts = docs.join(F.broadcast(asked) if few else asked, F.col("doc_id") == F.col("id"))
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = texts.select("b", "hub", "salt", "own", "id", "digest", "text").repartition(n, "b", "hub", "salt")
-    return dealt.sortWithinPartitions("b", "hub", "salt", "own", "id").mapInArrow(_compare(width, pct), "u long, v long")
+    return dealt.sortWithinPartitions("b", "hub", "salt", "own", "id").mapInArrow(settled(_compare(width, pct)), "u long, v long")
 
 
 def _small_blocks(ids: np.ndarray, group: np.ndarray, size: np.ndarray, bits: np.ndarray, start: np.ndarray, count: np.ndarray, pct: int):
@@ -327,7 +331,7 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     signed = spread.join(listed.select(F.col("rep").alias("_rep"), "bits"), F.col("rep") == F.col("_rep")).select("token", "pair", "side", "rep", "comp", "n", "bits")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = signed.repartition(n, "token", "pair").sortWithinPartitions("token", "pair")
-    met = dealt.mapInArrow(_blocks(pct), "a long, b long, n long, n_b long, met long")
+    met = dealt.mapInArrow(settled(_blocks(pct)), "a long, b long, n long, n_b long, met long")
     pairs = met.groupBy("a", "b").agg(F.min("n").alias("n"), F.min("n_b").alias("n_b"), F.sum("met").alias("met"))
     # tokens of the prefix that ends first are in the other prefix or nowhere in the other set
     needed = F.ceil(pct * (F.col("n") + F.col("n_b")) / F.lit(100 + pct))

@@ -32,7 +32,7 @@ PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Texts of these characters split the same way below as in the tokenizer.
 PLAIN = re.compile(r"[\t\n\r -~À-ÖØ-öø-ÿ]*\Z")
 PLAIN_PARTS = re.compile(r"'(?:s|t|re|ve|m|ll|d)|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
-CACHE_WORDS = 600_000
+CACHE_WORDS = 250_000
 
 
 def _byte_letters() -> dict[int, str]:

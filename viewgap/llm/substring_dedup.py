@@ -24,7 +24,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, byte_total
+from viewgap.llm.common import arrow_map, byte_total, settle
 from viewgap.llm.textbytes import U64, roll_hashes, text_chunks, word_hashes, word_spans
 
 K = 13
@@ -172,6 +172,7 @@ def _bucket_runs(k: int):
             begin = pos[own[head]] + at[head] - first[:-1][own[head]]
             found = [ids[own[head]], keys[own[head]], begin, begin + n - 1 + k]
             columns = [np.concatenate(x) for x in zip(columns, found, strict=True)]
+        settle()
         return pa.table({name: pa.array(x, pa.int64()) for name, x in zip(("doc_id", "text_key", "first", "last"), columns, strict=True)})
 
     return run

@@ -65,7 +65,7 @@ def _powers(base: int, n: int) -> np.ndarray:
         steps = np.full(size, base, dtype=U64)
         steps[0] = 1
         got = np.multiply.accumulate(steps)
-        if size <= 1 << 22:
+        if size <= 1 << 21:
             _POWERS[base] = got
     return got[:n]
 
