@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from viewgap import cost, detect, metrics, store, threshold, train
-from viewgap.baselines.classic import IsolationForest, kmeans_distance, knn_lsh, lof_exact
+from viewgap.baselines.classic import IsolationForest, kmeans_distance, lof_exact, projection_density
 from viewgap.functions import sql as registered
 from viewgap.nn.vgd import VGD
 from viewgap.plans.measures import PUBLISHED
@@ -137,7 +137,7 @@ def test_forest_and_clusters_see_an_outlier(spark):
     assert s.argmax() == 300 and IsolationForest.average(2) == 1.0 and (s > 0).all() and (s < 1).all()
     rows = spark.createDataFrame([("s", t, [float(v) for v in x[t]], 0) for t in range(301)], "series_id string, t long, x array<double>, y int")
     assert kmeans_distance(rows, 3).orderBy(F.desc("score")).first().t == 300
-    assert knn_lsh(rows, 2.0, 2.0).orderBy(F.desc("score"), F.desc("t")).first().t == 300
+    assert projection_density(rows, 1.0).orderBy(F.desc("score")).first().t == 300
 
 
 def test_injected_kinds(spark):

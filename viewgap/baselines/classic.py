@@ -7,7 +7,6 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.ml.clustering import GaussianMixture, KMeans
-from pyspark.ml.feature import BucketedRandomProjectionLSH
 from pyspark.ml.functions import array_to_vector, vector_to_array
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -41,16 +40,24 @@ def lof_exact(series: DataFrame, k: int = 20, chunk: int = 100) -> DataFrame:
     )
 
 
-def knn_lsh(series: DataFrame, radius: float, bucket: float, tables: int = 3, seed: int = 7) -> DataFrame:
-    """Density by random projections for long series: the mean distance to neighbours within ``radius``.
+def projection_density(series: DataFrame, bucket: float, tables: int = 4, seed: int = 7) -> DataFrame:
+    """Density for long series, without pairs: how rare an observation's buckets of random projections are.
 
-    Candidates come from shared buckets; observations without any score the radius.
+    The score is the mean over the projections of the negative logarithm of
+    the share of all observations in the same bucket.
     """
-    rows = series.withColumn("v", array_to_vector("x")).withColumn("key", F.struct("series_id", "t"))
-    lsh = BucketedRandomProjectionLSH(inputCol="v", outputCol="h", bucketLength=bucket, numHashTables=tables, seed=seed).fit(rows)
-    near = lsh.approxSimilarityJoin(rows.select("key", "v"), rows.select("key", "v"), radius, "d")
-    near = near.where(F.col("datasetA.key") != F.col("datasetB.key")).groupBy(F.col("datasetA.key").alias("key")).agg(F.avg("d").alias("d"))
-    return series.withColumn("key", F.struct("series_id", "t")).join(near, "key", "left").select("series_id", "t", "y", F.coalesce("d", F.lit(radius)).alias("score"))
+    width = len(series.select("x").first()["x"])
+    rng = np.random.default_rng(seed)
+    hashes = []
+    for _ in range(tables):
+        r = rng.standard_normal(width)
+        along = F.aggregate(F.zip_with("x", F.array(*[F.lit(float(v)) for v in r / np.linalg.norm(r)]), lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
+        hashes.append(F.floor((along + float(rng.uniform(0, bucket))) / bucket))
+    rows = series.select("series_id", "t", "y", F.posexplode(F.array(*hashes)).alias("table", "h"))
+    counts = rows.groupBy("table", "h").agg(F.count(F.lit(1)).alias("n"))
+    total = series.agg(F.count(F.lit(1)).alias("all"))
+    rare = rows.join(counts, ["table", "h"]).crossJoin(F.broadcast(total)).withColumn("s", -F.log(F.col("n") / F.col("all")))
+    return rare.groupBy("series_id", "t", "y").agg(F.avg("s").alias("score"))
 
 
 class IsolationForest:

@@ -17,7 +17,7 @@ from viewgap.sources import datasets as D
 
 #: A small network for queries; experiments take the published sizes as arguments.
 SMALL = {"dim": 16, "layers": 1, "rate": 1e-3, "epochs": 2, "batch": 16}
-CLASSIC = ("LOF", "IForest", "zscore", "kmeans", "mixture", "lsh_density")
+CLASSIC = ("LOF", "IForest", "zscore", "kmeans", "mixture", "projection_density")
 MODELS = ("VGD", *CLASSIC[:2], *NETWORKS)
 
 
@@ -48,7 +48,7 @@ def scores(spark: SparkSession, sf_dir: str, dataset: str, model: str, config: V
         "IForest": lambda: classic.iforest(series, train=series.where("split = 'train'")),
         "kmeans": lambda: classic.kmeans_distance(series),
         "mixture": lambda: classic.mixture_energy(series),
-        "lsh_density": lambda: classic.knn_lsh(series, radius=10.0, bucket=20.0),
+        "projection_density": lambda: classic.projection_density(series, bucket=0.5),
         "zscore": lambda: _zscore(series),
     }[model]()
     rows = got.select("series_id", "t", "y", "score").join(parts, ["series_id", "t"])
