@@ -24,22 +24,23 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from viewgap.llm.common import arrow_map, keep
 from viewgap.llm.graph import components
+from viewgap.llm.textbytes import U64, mix64
 
 SCALES = (1.0, 1.5, 2.25)
 CORNERS_PER_SCALE = 14
 RADIUS = 9
 BITS = 256
-#: Hamming tables: each takes a range of the descriptor's bits.
-TABLES = 6
+#: Hamming tables: each takes 64 of the descriptor's bits.
+TABLES = 4
 CROWD = 24
 #: Table matches that make two classes candidates; bits that matched descriptors
 #: may differ in; matches that must obey one transform.
-LEAST_MATCHES = 2
+LEAST_MATCHES = 1
 FAR_BITS = 56
 LEAST_INLIERS = 7
 MAX_SIDE = 512
@@ -96,10 +97,12 @@ def decode(data: bytes) -> np.ndarray | None:
         if data[:2] in (b"P5", b"P6"):
             fields, at = [], 2
             while len(fields) < 3:
+                if at >= len(data):
+                    return None
                 while data[at : at + 1].isspace() or data[at : at + 1] == b"#":
                     at = data.index(b"\n", at) + 1 if data[at : at + 1] == b"#" else at + 1
                 end = at
-                while not data[end : end + 1].isspace():
+                while end < len(data) and not data[end : end + 1].isspace():
                     end += 1
                 fields.append(int(data[at:end]))
                 at = end
@@ -206,11 +209,8 @@ def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def table_keys(words: np.ndarray) -> np.ndarray:
     """Each descriptor's entry in every table, numbered over all tables."""
-    bits = np.unpackbits(words.view(np.uint8), axis=1)
-    width = BITS // TABLES
-    weights = 1 << np.arange(width, dtype=np.int64)
-    keys = [(bits[:, k * width : (k + 1) * width].astype(np.int64) @ weights) * TABLES + k for k in range(TABLES)]
-    return np.stack(keys, axis=1) if len(words) else np.zeros((0, TABLES), dtype=np.int64)
+    with np.errstate(over="ignore"):
+        return mix64(words + (np.arange(TABLES, dtype=U64) + U64(1)) * U64(0x9E3779B97F4A7C15)).view(np.int64).reshape(-1, TABLES)
 
 
 def consensus(a: np.ndarray, b: np.ndarray, tolerance: float = 2.5) -> int:
@@ -234,7 +234,7 @@ def consensus(a: np.ndarray, b: np.ndarray, tolerance: float = 2.5) -> int:
     for at in range(0, len(i), 512):
         t, k = turn[at : at + 512], i[at : at + 512]
         moved = t[:, None] * (za[None, :] - za[k][:, None]) + zb[k][:, None]
-        near = np.abs(moved - zb[None, :]) <= tolerance * np.maximum(1, b[:, 3])[None, :]
+        near = np.abs(moved - zb[None, :]) <= tolerance * np.maximum(1, b[:, -1])[None, :]
         # a corner of the other image counts once
         best = max(best, int(near.sum(axis=1).max()))
     return best
@@ -250,14 +250,14 @@ def matched(wa: np.ndarray, wb: np.ndarray) -> np.ndarray:
     return np.stack([i, to_b[i]], axis=1)
 
 
-FEATURES = "image_id long, pixels binary, n_corners int, corners binary, words binary, keys array<long>"
+FEATURES = "image_id long, pixels binary, n_corners int, corners binary, words binary"
 
 
 def features(images: DataFrame, column: str = "image") -> DataFrame:
-    """image_id, a digest of the pixels, corners, descriptors and table entries."""
+    """image_id, a digest of the pixels, corners (x, y, scale) and descriptors."""
 
     def work(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        digests, counts, corners, words, keys = [], [], [], [], []
+        digests, counts, corners, words = [], [], [], []
         for data in batch.column(1).to_pylist():
             image = decode(data) if data else None
             if image is None or not image.size:
@@ -267,33 +267,40 @@ def features(images: DataFrame, column: str = "image") -> DataFrame:
                 digests.append(hashlib.blake2b(np.rint(image).astype(np.uint8).tobytes() + str(image.shape).encode(), digest_size=16).digest())
                 c, w = describe(image)
             counts.append(len(c))
-            corners.append(c.astype("<f4").tobytes())
+            corners.append(c[:, [0, 1, 3]].astype("<f4").tobytes())
             words.append(w.tobytes())
-            keys.append(table_keys(w).ravel())
-        arrays = [
-            batch.column(0), pa.array(digests, pa.binary()), pa.array(counts, pa.int32()), pa.array(corners, pa.binary()),
-            pa.array(words, pa.binary()), pa.array(keys, pa.list_(pa.int64())),
-        ]
-        yield pa.RecordBatch.from_arrays(arrays, ["image_id", "pixels", "n_corners", "corners", "words", "keys"])
+        arrays = [batch.column(0), pa.array(digests, pa.binary()), pa.array(counts, pa.int32()), pa.array(corners, pa.binary()), pa.array(words, pa.binary())]
+        yield pa.RecordBatch.from_arrays(arrays, ["image_id", "pixels", "n_corners", "corners", "words"])
 
     return arrow_map(images.select(F.col("image_id").cast("long"), F.col(column)), work, FEATURES)
 
 
+def _entries(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """A row for each table entry of each descriptor."""
+    reps, keys, places = [], [], []
+    for rep, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+        entries = table_keys(np.frombuffer(raw, "<u8").reshape(-1, 4))
+        reps.append(np.full(entries.size, rep))
+        keys.append(entries.ravel())
+        places.append(np.repeat(np.arange(len(entries)), TABLES))
+    if reps:
+        flat = [np.concatenate(x) for x in (reps, keys, places)]
+        yield pa.RecordBatch.from_arrays([pa.array(flat[0], pa.int64()), pa.array(flat[1], pa.int64()), pa.array(flat[2], pa.int32())], ["rep", "key", "at"])
+
+
 def _matches(found: DataFrame) -> DataFrame:
     """(a, b, at_a, at_b): matched corners of different classes, a < b, each once."""
-    entries = found.select("rep", "words", F.posexplode("keys").alias("place", "key"))
-    entries = entries.select(
-        "rep", "key", F.floor(F.col("place") / TABLES).cast("int").alias("at"),
-        F.substring("words", (F.floor(F.col("place") / TABLES) * 32 + 1).cast("int"), F.lit(32)).alias("word"),
-    )
-    crowd = entries.groupBy("key").agg(F.count(F.lit(1)).alias("members"), F.min("rep").alias("low"), F.max("rep").alias("high"))
-    crowd = crowd.where("low < high").select(F.col("key").alias("_key"), "members")
-    shared = entries.join(crowd, F.col("key") == F.col("_key")).select("key", "rep", "at", "word", "members")
+    entries = arrow_map(found.select("rep", "words"), _entries, "rep long, key long, at int")
+    every = Window.partitionBy("key")
+    entries = entries.withColumn("members", F.count(F.lit(1)).over(every)).withColumn("low", F.min("rep").over(every)).withColumn("high", F.max("rep").over(every))
+    shared = keep(entries.where("low < high").select("key", "rep", "at", "members"))
     few = shared.where(F.col("members") <= CROWD).select("key", "rep", "at")
     other = few.select(F.col("key").alias("k2"), F.col("rep").alias("b"), F.col("at").alias("at_b"))
     pairs = few.join(other, (F.col("key") == F.col("k2")) & (F.col("rep") < F.col("b"))).select(F.col("rep").alias("a"), "b", F.col("at").alias("at_a"), "at_b")
     # crowded entries: equal descriptors, each matched with the smallest class that has it
-    many = shared.where(F.col("members") > CROWD).select("rep", "at", "word").distinct()
+    many = shared.where(F.col("members") > CROWD).select("rep", "at").distinct()
+    named = found.select(F.col("rep").alias("_rep"), "words")
+    many = many.join(named, F.col("rep") == F.col("_rep")).select("rep", "at", F.substring("words", F.col("at") * 32 + 1, F.lit(32)).alias("word"))
     first = many.groupBy("word").agg(F.min(F.struct("rep", "at")).alias("hub"))
     stars = many.join(first.select(F.col("word").alias("w2"), "hub"), F.col("word") == F.col("w2")).where("rep != hub.rep")
     stars = stars.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b"), F.col("hub.at").alias("at_a"), F.col("at").alias("at_b"))
@@ -313,7 +320,7 @@ def _linked(matches: DataFrame, found: DataFrame) -> DataFrame:
             index = matched(*(np.frombuffer(w, "<u8").reshape(-1, 4) for w in (wa, wb)))
             if len(index) < LEAST_INLIERS:
                 continue
-            one, two = (np.frombuffer(c, "<f4").reshape(-1, 4).astype(float) for c in (ca, cb))
+            one, two = (np.frombuffer(c, "<f4").reshape(-1, 3).astype(float) for c in (ca, cb))
             inliers = consensus(one[index[:, 0]], two[index[:, 1]])
             if inliers >= LEAST_INLIERS:
                 u.append(b)
@@ -341,7 +348,7 @@ def group(images: DataFrame, column: str = "image") -> DataFrame:
     named = keep(one.join(classes, "pixels").select("image_id", "pixels", "rep"))
     reps = named.where("image_id = rep").select("rep", F.col("pixels").alias("_pixels"))
     found = known.join(reps, (F.col("image_id") == F.col("rep")) & (F.col("pixels") == F.col("_pixels"))).dropDuplicates(["rep"])
-    found = keep(found.select("rep", "corners", "words", "keys"))
+    found = found.select("rep", "corners", "words")
     links = keep(_linked(_matches(found), found))
     comps = components(links)
     ends = links.select(F.col("u").alias("end")).unionByName(links.select(F.col("v").alias("end")))
@@ -360,13 +367,16 @@ def to_pgm(image: np.ndarray) -> bytes:
     return f"P5\n{grey.shape[1]} {grey.shape[0]}\n255\n".encode() + grey.tobytes()
 
 
-SIDE = 72
-_WAVES = np.cos(np.pi * (np.arange(SIDE)[:, None] + 0.5) * np.arange(1, 9)[None, :] * 1.35 / SIDE)
+SIDE, MODES = 72, 12
+_WAVES = np.cos(np.pi * (np.arange(SIDE)[:, None] + 0.5) * np.arange(1, MODES + 1)[None, :] * 1.35 / SIDE)
+#: Spreads 64 numbers over all waves; fine waves are damped.
+_SPREAD = np.random.default_rng(77).standard_normal((MODES * MODES, 64)) / 8
+_DAMP = 1 / (1 + 0.1 * (np.arange(1, MODES + 1)[:, None] + np.arange(1, MODES + 1)[None, :]))
 
 
 def picture(vector: np.ndarray) -> np.ndarray:
-    """A textured picture whose 8 by 8 wave weights are a vector's 64 numbers."""
-    weights = np.resize(np.nan_to_num(vector), 64).reshape(8, 8)
+    """A textured picture whose wave weights follow from a vector of 64 numbers."""
+    weights = (_SPREAD @ np.resize(np.nan_to_num(vector), 64)).reshape(MODES, MODES) * _DAMP
     image = _WAVES @ weights @ _WAVES.T
     spread = image.std()
     return np.clip(128 + 52 * (image - image.mean()) / spread, 0, 255) if spread > 0 else np.full((SIDE, SIDE), 128.0)

@@ -32,7 +32,9 @@ def op6_toxicity_ftrl(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_local_descriptors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """No table holds images, so every vector of ``embeddings`` is drawn, and each fifth also as an edited copy."""
-    drawn = media.pictures(table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+    # a row takes milliseconds here, so even a small table is dealt out widely
+    vectors = table(spark, sf_dir, "embeddings").select("vec_id", "embedding").repartition(64)
+    drawn = media.pictures(vectors)
     return media.group(drawn)
 
 
