@@ -10,7 +10,7 @@ from viewgap.functions import sql as registered
 from viewgap.nn.vgd import VGD
 from viewgap.plans.measures import PUBLISHED
 from viewgap.presets import VGDConfig
-from viewgap.series import dense_over_all, pack, split
+from viewgap.series import SeriesSpec, build, dense_over_all, pack, split
 from viewgap.sources import synth
 
 TINY = dict(length=20, dim=6, layers=1, window=3, dtype="float64", batch=4, rate=1e-3)
@@ -32,6 +32,21 @@ def test_pack_forms(spark):
     assert pack(rows.limit(0)).count() == 0 and pack(wave(spark, 1), 20).first().n == 1
 
 
+@pytest.mark.parametrize(("fill", "wanted"), [("zero", [1, 0, 3]), ("ffill", [1, 1, 3]), ("mean", [1, 2, 3]), ("drop", [1, 3])])
+def test_build_fills_gaps(spark, fill, wanted):
+    rows = spark.createDataFrame([("a", "2024-01-01 00:10:00", 1.0), ("a", "2024-01-01 02:00:00", 3.0)], "k string, at string, v double").withColumn("at", F.col("at").cast("timestamp"))
+    spec = SeriesSpec((("m", "max(v)"),), ("k",), time="at", start="2024-01-01", bucket_seconds=3600, fill=fill)
+    assert [r.x[0] for r in build(rows, spec).orderBy("t").collect()] == wanted
+
+
+def test_build_in_order(spark):
+    rows = spark.createDataFrame([("b", 5, 2.0), ("b", 3, None), ("c", 1, 7.0)], "k string, o int, v double")
+    got = build(rows, SeriesSpec((("v", "v * 2"),), ("k",), order=("o",), label="o > 4")).orderBy("series_id", "t").collect()
+    assert [(r.series_id, r.t, r.x[0], r.y) for r in got] == [("b", 0, 0.0, 0), ("b", 1, 4.0, 1), ("c", 0, 14.0, 0)]
+    with pytest.raises(ValueError):
+        build(rows, SeriesSpec((("v", "v"),), order=("o",), fill="guess"))
+
+
 def test_split_shape(spark):
     counts = {r.split: r.n for r in split(wave(spark, 100)).groupBy("split").agg(F.count("*").alias("n")).collect()}
     assert counts == {"train": 40, "validation": 10, "test": 50}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewgap.series import pack
+from viewgap.series import SeriesSpec, build, pack
 from viewgap.sources import datasets as D
 
 
@@ -101,6 +101,20 @@ def _single(sql: str) -> str:
     return f"SELECT series_id, t, CAST(y AS BIGINT) AS y, CAST(0 AS BIGINT) AS f, round(v, 6) + 0.0 AS v FROM ({sql})"
 
 
+BY_USER = SeriesSpec(
+    features=(("n", "count(value)"), ("s", "sum(value)")), keys=("user_id",), time="ts", start="2024-01-01", bucket_seconds=86_400, buckets=30,
+    category="event_type", categories=("error", "purchase"), fill="zero",
+)
+
+
+def series_built(spark, sf_dir):
+    """Daily counts and sums of two event types for each user, from a specification."""
+    from viewgap.sources.tables import read
+
+    made = build(read(spark, sf_dir, "events"), BY_USER)
+    return made.select("series_id", "t", F.posexplode("x").alias("f", "v")).select("series_id", "t", F.col("f").cast("long").alias("f"), (F.round("v", 6) + 0.0).alias("v"))
+
+
 def pack_inputs(spark, sf_dir):
     """Each input's first t, size, sum and labels."""
     packed = pack(D.server_hourly(spark, sf_dir), 100)
@@ -161,6 +175,7 @@ LONG_SQL = {
 _LABELS = {"server_hourly": f"SELECT 'servers' AS series_id, t, y FROM ({_server[0]})", "plant_daily": f"SELECT 'plant' AS series_id, t, y FROM ({_plant[0]})", "user_streams": USERS_SQL}
 
 QUERIES = {f"series_{name}": (lambda spark, sf_dir, make=make: long(make(spark, sf_dir))) for name, make in D.DATASETS.items()} | {
+    "series_built": series_built,
     "pack_inputs": pack_inputs,
     "pack_overlapping": pack_overlapping,
     "pack_tail_overlap": pack_tail_overlap,
@@ -168,6 +183,13 @@ QUERIES = {f"series_{name}": (lambda spark, sf_dir, make=make: long(make(spark,
     "dataset_stats": dataset_stats,
 }
 ORACLE_SQL = {f"series_{name}": sql for name, sql in LONG_SQL.items()} | {
+    "series_built": """
+WITH g AS (SELECT DISTINCT CAST(user_id AS VARCHAR) AS series_id, t FROM events, range(0, 30) r(t)),
+a AS (SELECT CAST(user_id AS VARCHAR) AS series_id, (epoch_us(ts) - 1704067200000000) // 86400000000 AS t,
+      count(value) FILTER (WHERE event_type = 'error') AS en, sum(value) FILTER (WHERE event_type = 'error') AS es,
+      count(value) FILTER (WHERE event_type = 'purchase') AS pn, sum(value) FILTER (WHERE event_type = 'purchase') AS ps FROM events GROUP BY 1, 2)
+SELECT series_id, t, unnest(range(0, 4)) AS f,
+       unnest(list_transform([en, es, pn, ps], lambda v: round(coalesce(CAST(v AS DOUBLE), 0), 6) + 0.0)) AS v FROM g LEFT JOIN a USING (series_id, t)""",
     "pack_inputs": f"""
 SELECT series_id, t // 100 AS win, min(t) AS t0, count(DISTINCT t) AS n, round(sum(v), 4) AS total, CAST(sum(y) FILTER (WHERE f = 0) AS BIGINT) AS labelled
 FROM ({_unnest(_server[1], _server[0], "'servers'").replace("round(CAST(v AS DOUBLE), 6) + 0.0", "CAST(v AS DOUBLE)")}) GROUP BY 1, 2""",

@@ -7,6 +7,8 @@ after packing is a narrow map.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
@@ -105,3 +107,70 @@ def packed_arrays(batch: pa.RecordBatch, length: int, column: str = "x") -> tupl
     x = np.zeros((len(sizes), length, features))
     x[keep] = np.nan_to_num(values.reshape(-1, features)) if features else 0
     return x, keep, batch.column("t0").to_numpy() if "t0" in batch.schema.names else np.zeros(len(sizes), np.int64)
+
+
+@dataclass(frozen=True)
+class SeriesSpec:
+    """How rows of a table become a series.
+
+    With ``bucket_seconds`` time is cut into buckets from ``start`` on and each
+    feature is an aggregate, ``(name, SQL aggregate)``, per category if
+    ``category`` is given; without, observations are numbered in ``order`` and
+    features are plain expressions. ``fill`` treats missing values: ``zero``,
+    ``ffill``, ``mean`` or ``drop`` (of the whole observation).
+    """
+
+    features: tuple[tuple[str, str], ...]
+    keys: tuple[str, ...] = ()
+    order: tuple[str, ...] = ()
+    time: str | None = None
+    start: str | None = None
+    bucket_seconds: int | None = None
+    buckets: int | None = None
+    category: str | None = None
+    categories: tuple[str, ...] = ()
+    label: str | None = None
+    fill: str = "zero"
+
+
+def build(rows: DataFrame, spec: SeriesSpec) -> DataFrame:
+    """series_id, t, x and y of a table as ``spec`` says; buckets without rows are filled in."""
+    key = F.concat_ws("|", *[F.col(k).cast("string") for k in spec.keys]) if spec.keys else F.lit("all")
+    rows = rows.withColumn("series_id", key)
+    if spec.bucket_seconds:
+        micros = F.unix_micros(F.col(spec.time).cast("timestamp")) - F.unix_micros(F.lit(spec.start).cast("timestamp"))
+        rows = rows.withColumn("t", F.floor(micros / (spec.bucket_seconds * 1_000_000)))
+        grouped = rows.groupBy("series_id", "t")
+        names = [n for n, _ in spec.features]
+        if spec.category:
+            grouped = grouped.pivot(spec.category, list(spec.categories))
+            names = [f"{c}_{n}" for c in spec.categories for n in names]
+        made = grouped.agg(*[F.expr(e).alias(n) for n, e in spec.features])
+        if spec.category and len(spec.features) == 1:
+            made = made.toDF("series_id", "t", *names)
+        last = F.lit(spec.buckets - 1) if spec.buckets else F.max("t")
+        grid = made.groupBy("series_id").agg(last.cast("long").alias("last"))
+        grid = grid.select("series_id", F.explode(F.sequence(F.lit(0).cast("long"), F.col("last"))).alias("t"))
+        made = grid.join(made, ["series_id", "t"], "left")
+        y = F.lit(None).cast("int")
+    else:
+        made = dense_by(rows, ["series_id"], list(spec.order)).withColumn("t", F.col("t").cast("long"))
+        names = [n for n, _ in spec.features]
+        made = made.withColumns({n: F.expr(e) for n, e in spec.features})
+        y = F.expr(spec.label).cast("int") if spec.label else F.lit(None).cast("int")
+    values = [F.col(n).cast("double") for n in names]
+    match spec.fill:
+        case "zero":
+            values = [F.coalesce(v, F.lit(0.0)) for v in values]
+        case "ffill":
+            order = Window.partitionBy("series_id").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
+            values = [F.last(v, ignorenulls=True).over(order) for v in values]
+        case "mean":
+            means = made.groupBy("series_id").agg(*[F.avg(F.col(n).cast("double")).alias(f"_{n}") for n in names])
+            made = made.join(means, "series_id")
+            values = [F.coalesce(v, F.col(f"_{n}")) for v, n in zip(values, names, strict=True)]
+        case "drop":
+            made = made.where(F.greatest(*[F.isnull(v).cast("int") for v in values], F.lit(0)) == 0)
+        case _:
+            raise ValueError(f"no fill {spec.fill}")
+    return made.select("series_id", "t", F.array(*values).alias("x"), y.alias("y"))
