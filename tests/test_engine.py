@@ -188,4 +188,4 @@ def test_plans_hold_at_scale(spark):
     assert scored.count("Exchange hashpartitioning") == 1 and "SinglePartition" not in scored
     from viewgap.operators.relational import q_filter_range
 
-    assert "PushedFilters: [IsNotNull(ts)" in text(q_filter_range(spark, sf)) or "PushedFilters: [GreaterThanOrEqual(ts" in text(q_filter_range(spark, sf)) or "PushedFilters" in text(q_filter_range(spark, sf))
+    assert "GreaterThanOrEqual(ts" in text(q_filter_range(spark, sf))

@@ -139,7 +139,7 @@ def q_join_anti(spark, sf_dir):
     return read(spark, sf_dir, "documents").join(read(spark, sf_dir, "labels"), "doc_id", "left_anti").select("doc_id", "source")
 
 
-@op("SELECT bar, count(*) AS n FROM events JOIN (VALUES (50.0), (100.0), (150.0), (200.0)) b(bar) ON value > bar GROUP BY 1")
+@op("SELECT bar, count(*) AS n FROM events JOIN (VALUES (50.0::DOUBLE), (100.0::DOUBLE), (150.0::DOUBLE), (200.0::DOUBLE)) b(bar) ON value > bar GROUP BY 1")
 def q_join_theta(spark, sf_dir):
     bars = spark.createDataFrame([(50.0,), (100.0,), (150.0,), (200.0,)], "bar double")
     return read(spark, sf_dir, "events").join(F.broadcast(bars), F.col("value") > F.col("bar")).groupBy("bar").agg(F.count(F.lit(1)).alias("n"))
