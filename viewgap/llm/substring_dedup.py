@@ -32,7 +32,10 @@ M = 3
 #: Bytes of text in a map task's chunk, and those of the input for each bucket.
 CHUNK_BYTES = 12 << 20
 BUCKET_BYTES = 6 << 20
-STEP_BYTES = 2 << 20
+STEP_BYTES = 1 << 20
+#: Buckets that one task takes, and the compression level of packed strings.
+BUCKETS_A_TASK = 4
+LEVEL = 5
 SHIPPED = "bucket long, payload binary"
 RUNS = "doc_id long, text_key long, first long, last long"
 
@@ -108,19 +111,23 @@ def _runs(on: np.ndarray, *keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return index[heads], np.diff(np.append(heads, len(index)))
 
 
+#: Kinds of the packed columns: id, key of the text, first word, length.
+PACKED = ("<i8", "<i4", "<i4", "<i4")
+
+
 def _pack(kind: int, arrays: list[np.ndarray], text: bytes) -> bytes:
-    head = np.array([kind, *map(len, arrays)], dtype="<i8").tobytes()
-    raw = head + b"".join(np.ascontiguousarray(x, dtype="<i8").tobytes() for x in arrays) + text
-    return zstandard.ZstdCompressor(level=1).compress(raw)
+    head = np.array([kind, len(arrays[0])], dtype="<i8").tobytes()
+    raw = head + b"".join(x.astype(t).tobytes() for x, t in zip(arrays, PACKED, strict=True)) + text
+    return zstandard.ZstdCompressor(level=LEVEL).compress(raw)
 
 
-def _unpack(payload: bytes, n_arrays: int) -> tuple[int, list[np.ndarray], bytes]:
+def _unpack(payload: bytes) -> tuple[int, list[np.ndarray], bytes]:
     raw = zstandard.ZstdDecompressor().decompress(payload)
-    kind, *sizes = np.frombuffer(raw, dtype="<i8", count=n_arrays + 1).tolist()
-    at, arrays = 8 * (n_arrays + 1), []
-    for n in sizes:
-        arrays.append(np.frombuffer(raw, dtype="<i8", count=n, offset=at))
-        at += 8 * n
+    kind, n = np.frombuffer(raw, dtype="<i8", count=2).tolist()
+    at, arrays = 16, []
+    for t in PACKED:
+        arrays.append(np.frombuffer(raw, dtype=t, count=n, offset=at).astype(np.int64))
+        at += n * np.dtype(t).itemsize
     return kind, arrays, raw[at:]
 
 
@@ -159,7 +166,7 @@ def _bucket_runs(k: int):
     def run(rows: pa.Table) -> pa.Table:
         done, strings, texts = [], [], []
         for payload in rows["payload"].to_pylist():
-            kind, arrays, text = _unpack(payload, 4)
+            kind, arrays, text = _unpack(payload)
             (done if kind else strings).append(arrays)
             texts.append(text)
         columns = [np.concatenate([x[j] for x in done]) if done else np.zeros(0, np.int64) for j in range(4)]
@@ -194,12 +201,14 @@ def repeated_runs(docs: DataFrame, k: int = K, m: int = M) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in got], pa.int64()), pa.array([x[1] for x in got], pa.binary())], ["bucket", "payload"])
 
     held = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "text_key")
-    return arrow_map(held, ship, SHIPPED).groupBy("bucket").applyInArrow(_bucket_runs(k), RUNS)
+    # as many tasks as the buckets need, however few partitions the session asks for
+    dealt = arrow_map(held, ship, SHIPPED).repartition(-(-buckets // BUCKETS_A_TASK), "bucket")
+    return dealt.groupBy("bucket").applyInArrow(_bucket_runs(k), RUNS)
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
     text = F.col("text").cast("string")
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("text_key"))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.hash(text).cast("long").alias("text_key"))
 
 
 def covered(n_words: int, runs: list | None) -> np.ndarray:
