@@ -34,7 +34,7 @@ PCT = 80
 KEYS = 4
 BITMAP_BITS = 1024
 #: Sizes of sets (in shingles) that one copy of a hub, or of a block, is compared with.
-HUB_LOAD = 400_000
+HUB_LOAD = 60_000
 BLOCK_LOAD = 20_000
 #: Tokens whose frequency is known when prefixes are ordered; the order changes no result.
 FREQUENT_TOKENS = 1 << 20
@@ -358,10 +358,12 @@ def group(docs: DataFrame, width: int = WIDTH, pct: int = PCT) -> DataFrame:
     classes = keep(
         full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("n").alias("n"), F.min("keys").alias("keys"))
     )
-    # an id in several classes ties them together
-    class_of = full.select("doc_id", "digest").join(classes.select(F.col("digest").alias("_d"), "rep"), F.col("digest") == F.col("_d"))
-    tied = class_of.groupBy("doc_id").agg(F.min("rep").alias("low"), F.max("rep").alias("high"), F.collect_set("rep").alias("reps"))
-    ties = tied.where("low < high").select(F.explode("reps").alias("u"), F.col("low").alias("v")).where("u != v")
+    # an id in several classes ties them together; few ids are, so only theirs are joined
+    several = full.groupBy("doc_id").agg(F.min("digest").alias("one"), F.max("digest").alias("two")).where("one != two")
+    named = classes.select(F.col("digest").alias("_d"), "rep")
+    tied = full.select("doc_id", "digest").join(several.select(F.col("doc_id").alias("_i")), F.col("doc_id") == F.col("_i"))
+    tied = tied.join(named, F.col("digest") == F.col("_d")).groupBy("doc_id").agg(F.min("rep").alias("low"), F.collect_set("rep").alias("reps"))
+    ties = tied.select(F.explode("reps").alias("u"), F.col("low").alias("v")).where("u != v")
 
     keyed = classes.select("rep", "n", F.posexplode("keys").alias("place", "key"))
     hubs = keyed.groupBy("place", "key").agg(F.min(F.struct("rep", "n")).alias("hub"), F.count(F.lit(1)).alias("members")).where("members > 1")
@@ -378,10 +380,9 @@ def group(docs: DataFrame, width: int = WIDTH, pct: int = PCT) -> DataFrame:
     if not links.isEmpty():
         comps = keep(components(stars.unionByName(links)))
     roots = comps.select("node", "root")
-    own = class_of.select(F.col("doc_id").alias("_id"), F.col("digest").alias("_digest"), "rep").distinct()
+    counted = rows.select("doc_id", "n", F.when(F.col("n") > 0, F.col("digest")).alias("digest"))
     return (
-        rows.select("doc_id", "n", "digest")
-        .join(own, (F.col("doc_id") == F.col("_id")) & (F.col("digest") == F.col("_digest")), "left")
+        counted.join(named, (F.col("digest") == F.col("_d")) & F.col("doc_id").isNotNull(), "left")
         .join(roots, F.col("rep") == F.col("node"), "left")
         .select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "rep", "doc_id").alias("component_id"))
     )
@@ -393,4 +394,7 @@ def keep_one(docs: DataFrame, width: int = WIDTH, pct: int = PCT) -> DataFrame:
     Rows without id stay. Of rows that repeat the kept id all stay.
     """
     found = group(docs, width, pct).where("doc_id is not null and component_id < doc_id").select(F.col("doc_id").alias("_g_id")).distinct()
-    return docs.join(found, F.col("doc_id") == F.col("_g_id"), "left_anti").select(docs.columns)
+    found = keep(found)
+    # few ids go to all tasks; more of them meet the texts by a shuffle
+    gone = F.broadcast(found) if found.count() <= BROADCAST_IDS else found
+    return docs.join(gone, F.col("doc_id") == F.col("_g_id"), "left_anti").select(docs.columns)
