@@ -98,11 +98,11 @@ def q_join_broadcast(spark, sf_dir):
     return lines.join(part, F.col("l_partkey") == F.col("p_partkey")).groupBy("p_brand").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("l_extendedprice"), 4).alias("mean_price"))
 
 
-@op("SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
+@op("SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n, round(sum(l_extendedprice * (1 - l_discount)), 4) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
 def q_join_sortmerge(spark, sf_dir):
     lines, orders = read(spark, sf_dir, "lineitem"), read(spark, sf_dir, "orders")
     joined = lines.join(orders.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey"))
-    return joined.groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 2).alias("revenue"))
+    return joined.groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 4).alias("revenue"))
 
 
 @op("SELECT s_name, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1")
