@@ -33,7 +33,7 @@ KINDS = {
     "iso_date": ISO_DATE, "day_date": DAY_DATE.replace(r"\1", "[./]"), "ssn": SSN, "card": CARD,
 }
 ANY = "|".join(f"(?:{p})" for p in KINDS.values())
-MAYBE = r"[0-9]{2}|@|[0-9a-fA-F]{32}"
+MAYBE = r"[0-9][0-9.]|@|[0-9a-fA-F]{32}"
 #: Days from 1900-01-01 to 2099-12-31 are 17 * 4297.
 DATE_SIDES = (17, 4297)
 FIRST_DAY = "1900-01-01"
