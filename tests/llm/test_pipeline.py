@@ -34,7 +34,11 @@ def test_each_stage_against_plain_python(spark, tmp_path):
     copies = Counter(r["doc_id"] for r in mixed)
     assert set(copies) <= ids(near) and max(copies.values()) <= 2
     total, taken = sum(map(size, near)), sum(map(size, mixed))
-    assert abs(taken - 1.5 * total) < 0.05 * total
+    largest = defaultdict(int)
+    for r in near:
+        largest[r["source"]] = max(largest[r["source"]], size(r))
+    # each source is within a document of its target
+    assert abs(taken - 1.5 * total) <= sum(largest.values())
     assert Counter(r["doc_id"] for r in packed if r["piece"] == 0) == copies
     ends = defaultdict(int)
     for r in packed:

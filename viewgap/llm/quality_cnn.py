@@ -38,11 +38,13 @@ class Shape:
 @dataclass(frozen=True)
 class Fit:
     """Bounds and settings of the fit. ``per_class`` bounds the sample's rows,
-    ``max_bytes`` the length of a sampled text."""
+    ``max_bytes`` the length of a sampled text. Small samples are gone through
+    more often, until there are ``least_steps``."""
 
     per_class: dict = field(default_factory=lambda: {0: 1200, 1: 1800})
     max_bytes: int = 60_000
     epochs: int = 8
+    least_steps: int = 500
     batch: int = 24
     rate: float = 4e-3
     seed: int = 5
@@ -163,9 +165,10 @@ class ByteNet:
         m = {k: np.zeros_like(v) for k, v in self.p.items()}
         v = {k: np.zeros_like(x) for k, x in self.p.items()}
         step, losses = 0, []
-        for epoch in range(how.epochs):
+        epochs = max(how.epochs, -(-how.least_steps // max(1, -(-len(texts) // how.batch))))
+        for epoch in range(epochs):
             order, total = rng.permutation(len(texts)), 0.0
-            rate = how.rate * (1 - 0.9 * epoch / max(1, how.epochs - 1))
+            rate = how.rate * (1 - 0.9 * epoch / max(1, epochs - 1))
             for at in range(0, len(order), how.batch):
                 pick = order[at : at + how.batch]
                 data = np.frombuffer(b"".join(texts[i] for i in pick), dtype=np.uint8)
