@@ -139,6 +139,54 @@ def test_crowded_entries_use_stars(spark, monkeypatch):
     assert {r.class_id for r in got} == {0} and sum(r.n_links for r in got) <= 2 * 12 * 12
 
 
+def crowded_groups(spark, images):
+    rows = [(k, bytearray(media.to_pgm(x))) for k, x in enumerate(images)]
+    got = media.group(spark.createDataFrame(rows, "image_id long, image binary").repartition(4)).collect()
+    return {r.image_id: r.class_id for r in got}
+
+
+def shares_entry(one, two):
+    return bool(np.intersect1d(media.table_keys(one), media.table_keys(two)).size)
+
+
+def roots_of(images):
+    """Components by brute force over all pairs that share a table entry."""
+    found = [media.describe(np.clip(np.rint(x), 0, 255)) for x in images]
+    root = list(range(len(images)))
+    for j in range(len(images)):
+        for i in range(j):
+            if not shares_entry(found[i][1], found[j][1]):
+                continue
+            m = media.matched(found[i][1], found[j][1])
+            if len(m) >= media.LEAST_INLIERS and media.consensus(found[i][0][m[:, 0]], found[j][0][m[:, 1]]) >= media.LEAST_INLIERS:
+                a, b = sorted((root[i], root[j]))
+                root = [a if x == b else x for x in root]
+    return dict(enumerate(root))
+
+
+def test_many_edited_copies_are_grouped_like_by_brute_force(spark):
+    image = media.picture(np.random.default_rng(31).standard_normal(64))
+    images = [media.edited(image, k) for k in range(70)]
+    assert crowded_groups(spark, images) == roots_of(images)
+
+
+def test_shared_logo_does_not_hide_copies(spark, monkeypatch):
+    rng = np.random.default_rng(41)
+    logo = media.picture(rng.standard_normal(64))[:30, :30]
+    pictures = [media.picture(rng.standard_normal(64)) for _ in range(40)]
+    images = []
+    for k, x in enumerate(pictures + pictures[:20]):
+        part = x.copy()
+        part[:30, :30] = logo
+        # the second 20 are copies with other noise
+        images.append(part + (np.random.default_rng(k).integers(-4, 5, part.shape) if k >= 40 else 0))
+    want = roots_of(images)
+    assert crowded_groups(spark, images) == want
+    monkeypatch.setattr(media, "CROWD", 3)
+    monkeypatch.setattr(media, "CELL", 4)
+    assert crowded_groups(spark, images) == want
+
+
 def test_pictures_from_vectors(spark):
     rows = [(0, [0.1] * 64), (1, None), (None, [1.0]), (5, []), (2, [float("nan")] * 64)]
     got = media.pictures(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()

@@ -10,9 +10,9 @@
    (shift, turn, scale) that most matches must obey. Those that pass are linked.
 4. Groups are the components of all links.
 
-Where many classes share a table entry, their full descriptors decide instead;
-classes that share all of a descriptor are matched with the smallest of them,
-so no entry yields all its pairs.
+Where many classes share a table entry, classes that share all of a descriptor
+are matched with the smallest of them, and all of the entry with hubs; then
+every pair that is not connected by these links is compared, cell by cell.
 """
 
 from __future__ import annotations
@@ -37,7 +37,11 @@ RADIUS = 9
 BITS = 256
 #: Hamming tables: each takes 64 of the descriptor's bits.
 TABLES = 4
+#: Entries with more descriptors are crowded: hubs drawn anew for them, and classes in a
+#: chunk of those that are then compared pair by pair. The groups do not depend on them.
 CROWD = 24
+HUB_TURNS = 2
+CELL = 64
 #: Table matches that make two classes candidates; bits that matched descriptors
 #: may differ in; matches that must obey one transform.
 LEAST_MATCHES = 1
@@ -288,12 +292,16 @@ def _entries(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(flat[0], pa.int64()), pa.array(flat[1], pa.int64()), pa.array(flat[2], pa.int32())], ["rep", "key", "at"])
 
 
-def _matches(found: DataFrame) -> DataFrame:
-    """(a, b, at_a, at_b): matched corners of different classes, a < b, each once."""
+def _shared(found: DataFrame) -> DataFrame:
+    """key, rep, at and members: the entries that several classes share, a row for each descriptor in them."""
     entries = arrow_map(found.select("rep", "words"), _entries, "rep long, key long, at int")
     every = Window.partitionBy("key")
     entries = entries.withColumn("members", F.count(F.lit(1)).over(every)).withColumn("low", F.min("rep").over(every)).withColumn("high", F.max("rep").over(every))
-    shared = keep(entries.where("low < high").select("key", "rep", "at", "members"))
+    return keep(entries.where("low < high").select("key", "rep", "at", "members"))
+
+
+def _matches(shared: DataFrame, found: DataFrame) -> DataFrame:
+    """(a, b, at_a, at_b): matched corners of different classes, a < b, each once."""
     few = shared.where(F.col("members") <= CROWD).select("key", "rep", "at")
     other = few.select(F.col("key").alias("k2"), F.col("rep").alias("b"), F.col("at").alias("at_b"))
     pairs = few.join(other, (F.col("key") == F.col("k2")) & (F.col("rep") < F.col("b"))).select(F.col("rep").alias("a"), "b", F.col("at").alias("at_a"), "at_b")
@@ -307,35 +315,134 @@ def _matches(found: DataFrame) -> DataFrame:
     return pairs.unionByName(stars).distinct()
 
 
-def _linked(matches: DataFrame, found: DataFrame) -> DataFrame:
-    """Candidate pairs of classes whose descriptors match by one transform."""
-    pairs = matches.groupBy("a", "b").agg(F.countDistinct("at_a").alias("n")).where(F.col("n") >= LEAST_MATCHES)
+def _alike(ca: bytes, wa: bytes, cb: bytes, wb: bytes) -> int:
+    """Matches of two classes that obey one transform; 0 where they are too few for a link."""
+    index = matched(*(np.frombuffer(w, "<u8").reshape(-1, 4) for w in (wa, wb)))
+    if len(index) < LEAST_INLIERS:
+        return 0
+    one, two = (np.frombuffer(c, "<f4").reshape(-1, 3).astype(float) for c in (ca, cb))
+    inliers = consensus(one[index[:, 0]], two[index[:, 1]])
+    return inliers if inliers >= LEAST_INLIERS else 0
+
+
+LINKS = "u long, v long, inliers long"
+
+
+def _as_links(rows: list[tuple[int, int, int]]) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) or [(), (), ()]
+    return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], ["u", "v", "inliers"])
+
+
+def _compared(pairs: DataFrame, found: DataFrame) -> DataFrame:
+    """Links among pairs (a, b) of classes, a < b, whose descriptors match by one transform."""
     left = found.select(F.col("rep").alias("ra"), F.col("corners").alias("ca"), F.col("words").alias("wa"))
     right = found.select(F.col("rep").alias("rb"), F.col("corners").alias("cb"), F.col("words").alias("wb"))
     both = pairs.join(left, F.col("a") == F.col("ra")).join(right, F.col("b") == F.col("rb")).select("a", "b", "ca", "wa", "cb", "wb")
 
     def work(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        u, v, n = [], [], []
-        for a, b, ca, wa, cb, wb in zip(*(batch.column(k).to_pylist() for k in range(6)), strict=True):
-            index = matched(*(np.frombuffer(w, "<u8").reshape(-1, 4) for w in (wa, wb)))
-            if len(index) < LEAST_INLIERS:
+        rows = zip(*(batch.column(k).to_pylist() for k in range(6)), strict=True)
+        yield _as_links([(b, a, n) for a, b, ca, wa, cb, wb in rows if (n := _alike(ca, wa, cb, wb))])
+
+    return arrow_map(both, work, LINKS)
+
+
+def _linked(matches: DataFrame, found: DataFrame) -> DataFrame:
+    """Candidate pairs of classes whose descriptors match by one transform."""
+    pairs = matches.groupBy("a", "b").agg(F.countDistinct("at_a").alias("n")).where(F.col("n") >= LEAST_MATCHES)
+    return _compared(pairs.select("a", "b"), found)
+
+
+def _open_members(crowded: DataFrame, links: DataFrame) -> DataFrame:
+    """key, rep, root: members of the entries whose classes are not all connected by ``links``."""
+    comps = components(links)
+    named = crowded.join(comps, F.col("rep") == F.col("node"), "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
+    several = named.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+    return named.join(several.select(F.col("key").alias("k2")), F.col("key") == F.col("k2"), "left_semi")
+
+
+def _cell_links(table: pa.Table) -> pa.Table:
+    """Links within a cell; classes that are connected by then are not compared."""
+    key, x, y = (table.column(k)[0].as_py() for k in ("key", "x", "y"))
+    reps, roots, sides, corners, words = (table.column(k).to_pylist() for k in ("rep", "root", "side", "corners", "words"))
+    keys = [frozenset(k) for k in table.column("keys").to_pylist()]
+    up: dict[int, int] = {}
+
+    def top(n: int) -> int:
+        while n in up:
+            n = up[n]
+        return n
+
+    rows = []
+    for i in range(len(reps)):
+        for j in range(i + 1, len(reps)):
+            if sides[i] == sides[j] and x != y:
+                continue
+            a, b = top(roots[i]), top(roots[j])
+            # a pair is compared in the first of the entries that it shares
+            if a == b or min(keys[i] & keys[j]) != key:
                 continue
-            one, two = (np.frombuffer(c, "<f4").reshape(-1, 3).astype(float) for c in (ca, cb))
-            inliers = consensus(one[index[:, 0]], two[index[:, 1]])
-            if inliers >= LEAST_INLIERS:
-                u.append(b)
-                v.append(a)
-                n.append(inliers)
-        yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64()), pa.array(n, pa.int64())], ["u", "v", "inliers"])
+            low, high = (i, j) if reps[i] < reps[j] else (j, i)
+            n = _alike(corners[low], words[low], corners[high], words[high])
+            if n:
+                up[max(a, b)] = min(a, b)
+                rows.append((reps[high], reps[low], n))
+    return pa.Table.from_batches([_as_links(rows)])
 
-    return arrow_map(both, work, "u long, v long, inliers long")
+
+def _cells(crowded: DataFrame, found: DataFrame) -> DataFrame:
+    """Links among all pairs of different components that share a crowded entry (key, rep, root).
+
+    An entry's members are dealt into chunks of about ``CELL`` classes, and a
+    task takes two chunks. Pairs within the entry's largest component need no
+    task. Entries with the same members count once.
+    """
+    sets = crowded.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("h1"), F.bit_xor(F.xxhash64("rep", F.lit(2))).alias("h2"))
+    once = sets.groupBy("n", "h1", "h2").agg(F.min("key").alias("k1"))
+    crowded = keep(crowded.join(once, F.col("key") == F.col("k1"), "left_semi"))
+    sizes = crowded.groupBy("key", "root").agg(F.count(F.lit(1)).alias("m")).groupBy("key")
+    sizes = sizes.agg(F.max(F.struct("m", "root")).alias("big"), F.sum("m").alias("n"))
+    chunks = lambda n: F.ceil(n / CELL).cast("int")
+    sizes = sizes.select(F.col("key").alias("k2"), F.col("big.root").alias("big"), chunks(F.col("n") - F.col("big.m")).alias("q"), chunks(F.col("big.m")).alias("p"))
+    rows = crowded.join(sizes, F.col("key") == F.col("k2"))
+    apart = F.xxhash64("rep", "key")
+    rows = rows.withColumn("side", F.when(F.col("root") == F.col("big"), -1 - F.pmod(apart, "p")).otherwise(F.pmod(apart, "q")).cast("int"))
+    others, largest = F.sequence(F.lit(0), F.col("q") - 1), F.sequence(F.lit(-1), -F.col("p"))
+    cell = lambda x, y: F.struct(x.alias("x"), y.alias("y"))
+    of_others = F.concat(F.transform(others, lambda j: cell(F.least("side", j), F.greatest("side", j))), F.transform(largest, lambda j: cell(F.col("side"), j)))
+    rows = rows.withColumn("cell", F.explode(F.when(F.col("side") < 0, F.transform(others, lambda j: cell(j, F.col("side")))).otherwise(of_others)))
+    named = crowded.groupBy("rep").agg(F.collect_list("key").alias("keys")).select(F.col("rep").alias("r2"), "keys")
+    named = named.join(found.withColumnRenamed("rep", "r3"), F.col("r2") == F.col("r3"))
+    rows = rows.join(named, F.col("rep") == F.col("r2")).select("key", F.col("cell.x").alias("x"), F.col("cell.y").alias("y"), "rep", "root", "side", "corners", "words", "keys")
+    return rows.groupBy("key", "x", "y").applyInArrow(_cell_links, LINKS)
+
+
+def _all_links(found: DataFrame) -> DataFrame:
+    """Links that connect all classes which share an entry and match by one transform.
+
+    Where an entry is crowded, its classes are compared with a hub, twice with
+    a hub drawn anew, and then all pairs of classes that are not yet connected.
+    """
+    shared = _shared(found)
+    links = keep(_linked(_matches(shared, found), found))
+    crowded = keep(shared.where(F.col("members") > CROWD).select("key", "rep").distinct())
+    if crowded.isEmpty():
+        return links
+    for turn in range(HUB_TURNS):
+        rows = keep(_open_members(crowded, links))
+        hubs = rows.groupBy("key").agg(F.min(F.struct(F.xxhash64("rep", F.lit(turn)).alias("h"), "rep", "root")).alias("hub"))
+        pairs = rows.join(hubs.select(F.col("key").alias("k2"), "hub"), F.col("key") == F.col("k2")).where("root != hub.root")
+        pairs = pairs.select(F.least("rep", "hub.rep").alias("a"), F.greatest("rep", "hub.rep").alias("b")).distinct()
+        links = keep(links.unionByName(_compared(pairs, found)))
+    rows = keep(_open_members(crowded, links))
+    return keep(links.unionByName(_cells(rows, found)).dropDuplicates(["u", "v"]))
 
 
 def group(images: DataFrame, column: str = "image") -> DataFrame:
     """image_id, class_id, n_links, n_corners and decoded for every row of ``images`` (image_id, binary column).
 
     class_id is the smallest id among an image's copies, itself included;
-    n_links counts linked classes of other pixels. Null, empty and unreadable
+    n_links counts linked classes of other pixels; classes of a crowded entry
+    that are connected through others need no link of their own. Null, empty and unreadable
     images have no links and are groups of their own. Images without corners
     group by equal pixels only. A row without id has a null class. Rows that
     share an id count as one image of the smallest pixel digest. Images beyond
@@ -349,7 +456,7 @@ def group(images: DataFrame, column: str = "image") -> DataFrame:
     reps = named.where("image_id = rep").select("rep", F.col("pixels").alias("_pixels"))
     found = known.join(reps, (F.col("image_id") == F.col("rep")) & (F.col("pixels") == F.col("_pixels"))).dropDuplicates(["rep"])
     found = found.select("rep", "corners", "words")
-    links = keep(_linked(_matches(found), found))
+    links = _all_links(found)
     comps = components(links)
     ends = links.select(F.col("u").alias("end")).unionByName(links.select(F.col("v").alias("end")))
     degree = ends.groupBy("end").agg(F.count(F.lit(1)).alias("n_links"))
