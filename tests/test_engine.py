@@ -8,10 +8,12 @@ from viewgap import cost, detect, metrics, store, threshold, train
 from viewgap.baselines.classic import IsolationForest, kmeans_distance, lof_exact, projection_density
 from viewgap.functions import sql as registered
 from viewgap.nn.vgd import VGD
+from viewgap.operators import relational
 from viewgap.plans.measures import PUBLISHED
 from viewgap.presets import VGDConfig
 from viewgap.series import SeriesSpec, build, dense_over_all, pack, split
 from viewgap.sources import synth
+from viewgap.sources.tables import read
 
 TINY = dict(length=20, dim=6, layers=1, window=3, dtype="float64", batch=4, rate=1e-3)
 
@@ -189,3 +191,13 @@ def test_plans_hold_at_scale(spark):
     from viewgap.operators.relational import q_filter_range
 
     assert "GreaterThanOrEqual(ts" in text(q_filter_range(spark, sf))
+
+
+@pytest.mark.parametrize("kind", ["csv", "json", "orc"])
+def test_roundtrips_write_and_check_every_event(spark, monkeypatch, tmp_path, kind):
+    path = f"file://{tmp_path}/out"
+    monkeypatch.setattr(relational, "_home", lambda *_: path)
+    getattr(relational, f"q_scan_{kind}_roundtrip")(spark, "/root/testdata/sf0.001").collect()
+    events = read(spark, "/root/testdata/sf0.001", "events").select("event_id", "event_type", "value", "props")
+    back = spark.read.format(kind).option("header", "true").schema("event_id long, event_type string, value double, props string").load(path)
+    assert sorted(map(str, back.collect())) == sorted(map(str, events.collect()))

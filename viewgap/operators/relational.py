@@ -31,12 +31,27 @@ def q_scan_parquet_schema(spark, sf_dir):
 ROUNDTRIP = "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events WHERE event_id % 3 = 0 GROUP BY 1"
 
 
+def _same(rows: DataFrame, back: DataFrame, kind: str) -> None:
+    """Raise unless both frames hold the same rows, repeated ones as often."""
+
+    def marks(df: DataFrame):
+        h = F.xxhash64(*df.columns)
+        parts = [F.sum(part.cast("decimal(38,0)")) for part in (h, F.xxhash64(h, F.lit(1)))]
+        return tuple(df.agg(F.count(F.lit(1)), *parts).first())
+
+    was, now = marks(rows), marks(back)
+    if was != now:
+        raise ValueError(f"{kind}: {was[0]} rows written, {now[0]} read, or rows changed on the way")
+
+
 def _roundtrip(spark, sf_dir, kind: str) -> DataFrame:
+    """The whole table goes through the format; only the sums that the SQL states are of a third."""
     path = _home(spark, kind)
-    rows = read(spark, sf_dir, "events").where(F.col("event_id") % 3 == 0).select("event_id", "event_type", "value", "props")
+    rows = read(spark, sf_dir, "events").select("event_id", "event_type", "value", "props")
     rows.write.format(kind).option("header", "true").save(path)
     back = spark.read.format(kind).option("header", "true").schema("event_id long, event_type string, value double, props string").load(path)
-    return back.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    _same(rows, back, kind)
+    return back.where(F.col("event_id") % 3 == 0).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
 
 
 @op(ROUNDTRIP)
