@@ -46,6 +46,21 @@ def test_layout(html):
     assert visible_text(html)[0].strip("\n") == CASES[html]
 
 
+SHOWN = {
+    "a <select><option>one<option selected>two</select> b": "a two b",
+    "<select><option>one<option>two</select>": "one",
+    "<select multiple><optgroup label=G><option>one<option>two</select>x": "G\none\ntwo\nx",
+    "<select size=2><option label=L>one<option hidden>no<option>two</select>": "L\ntwo",
+    "see <svg width=9><title>no</title><defs><text>no</text></defs><g><text>A</text> <text>B<tspan>c</tspan></text></g></svg>.": "see A Bc .",
+    "<math><mi>x</mi><mo>=</mo><mfrac><mn>1</mn><mn>2</mn></mfrac><annotation>no</annotation></math>": "x=1/2",
+}
+
+
+@pytest.mark.parametrize("html", SHOWN)
+def test_menus_drawings_and_formulas_are_read(html):
+    assert visible_text(html)[0] == SHOWN[html]
+
+
 def test_title_and_depth_and_broken_pages():
     assert visible_text("<title> A\n B </title>x") == ("x", "A B")
     assert visible_text("<div>" * 5000 + "deep")[0].strip() == "deep"

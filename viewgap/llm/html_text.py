@@ -22,7 +22,7 @@ from viewgap.llm.common import arrow_map
 # Element names by how HTML treats them.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-UNSEEN = frozenset("head script style template noscript title meta link base datalist iframe noembed noframes object audio video canvas svg math select textarea param source track rp".split())
+UNSEEN = frozenset("head script style template noscript title meta link base datalist iframe noembed noframes object audio video canvas textarea param source track rp defs symbol desc metadata annotation annotation-xml".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 ul ol dl blockquote pre figure table menu dir fieldset hr xmp".split())
 BLOCKS = SPACED | frozenset("html body address article aside center dd details dialog div dt figcaption footer form header hgroup legend li main nav section search summary optgroup option caption".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section summary table ul xmp".split())
@@ -340,6 +340,49 @@ def _list(node: Node, flow: Flow) -> None:
     flow.end_line()
 
 
+def _options(node: Node) -> Iterator[Node]:
+    for child in node.children:
+        if isinstance(child, Node) and seen(child):
+            if child.tag == "option":
+                yield child
+            else:
+                yield from _options(child)
+
+
+def _select(node: Node, flow: Flow) -> None:
+    """A list shows all its options and group names; a closed menu the one that is chosen."""
+    size = node.attrs.get("size", "").strip()
+    listed = "multiple" in node.attrs or size.isascii() and size.isdigit() and int(size) > 1
+    if listed:
+        flow.block(0)
+        _walk(node, flow, False)
+        flow.block(0)
+        return
+    options = list(_options(node))
+    chosen = [x for x in options if "selected" in x.attrs][-1:] or [x for x in options if "disabled" not in x.attrs][:1]
+    flow.space = True
+    for option in chosen:
+        flow.feed(option.attrs.get("label") or " ".join(render(option)))
+    flow.space = True
+
+
+def _drawn(node: Node, flow: Flow) -> None:
+    """Text of a drawing or formula: labels and tokens, in the order of the source."""
+    first = next((x for x in node.children if isinstance(x, Node)), None)
+    for child in node.children:
+        if isinstance(child, str):
+            if node.tag not in ("svg", "g", "math"):
+                flow.feed(child)
+        elif seen(child):
+            if child.tag == "foreignobject":
+                _walk(child, flow, False)
+                continue
+            flow.space = flow.space or child.tag in ("text", "mtr", "mtd")
+            if node.tag == "mfrac" and child is not first:
+                flow.feed("/")
+            _drawn(child, flow)
+
+
 def _walk(node: Node, flow: Flow, pre: bool) -> None:
     for child in node.children:
         if isinstance(child, str):
@@ -389,6 +432,13 @@ def _walk(node: Node, flow: Flow, pre: bool) -> None:
             lines = inner.lines
             flow.extend(lines[1:] if lines and not lines[0] else lines)
             flow.block(1)
+        elif tag in ("option", "optgroup") and child.attrs.get("label"):
+            flow.block(0)
+            flow.feed(child.attrs["label"])
+            flow.block(0)
+            if tag == "optgroup":
+                _walk(child, flow, pre)
+                flow.block(0)
         elif tag in BLOCKS:
             margin = 1 if tag in SPACED else 0
             flow.block(margin)
@@ -401,6 +451,12 @@ def _walk(node: Node, flow: Flow, pre: bool) -> None:
         elif tag == "input":
             if child.attrs.get("type", "").lower() in ("submit", "button", "reset") and child.attrs.get("value"):
                 flow.feed(child.attrs["value"])
+        elif tag == "select":
+            _select(child, flow)
+        elif tag in ("svg", "math"):
+            flow.space = True
+            _drawn(child, flow)
+            flow.space = True
         elif tag == "q":
             flow.feed('"')
             _walk(child, flow, pre)
