@@ -3,9 +3,10 @@ import random
 import re
 from collections import defaultdict
 
+import numpy as np
 import pytest
 
-from viewgap.llm import exact_dedup, ngram_join, substring_dedup
+from viewgap.llm import exact_dedup, ngram_join, signature_tree, substring_dedup
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, digest string, token long"
 
@@ -124,7 +125,8 @@ def test_near_groups_match_brute_force(spark, width, pct, seed):
 def test_near_blocks_and_hubs_may_be_cut(spark, monkeypatch):
     monkeypatch.setattr(ngram_join, "BLOCK_LOAD", 5)
     monkeypatch.setattr(ngram_join, "HUB_LOAD", 300)
-    monkeypatch.setattr(ngram_join, "LEAF", 2)
+    monkeypatch.setattr(ngram_join, "ROWS_AT_ONCE", 7)
+    monkeypatch.setattr(ngram_join, "BROADCAST_TOKENS", 0)
     monkeypatch.setattr(ngram_join, "BROADCAST_IDS", 0)
     monkeypatch.setattr(ngram_join, "FREQUENT_TOKENS", 3)
     texts = corpus(4)
@@ -132,6 +134,38 @@ def test_near_blocks_and_hubs_may_be_cut(spark, monkeypatch):
     assert got == brute_components(texts, 3, 80)
 
 
+@pytest.mark.parametrize(("fan", "seed"), [(2, 1), (8, 2), (3, 3)])
+def test_signature_trees_lose_no_linked_pair(monkeypatch, fan, seed):
+    monkeypatch.setattr(signature_tree, "FAN", fan)
+    monkeypatch.setattr(signature_tree, "PAIRS_AT_ONCE", 50)
+    rng = np.random.default_rng(seed)
+    pct, sets, block, side = 75, [], [], []
+    for k in range(260):
+        if k % 3 and sets:
+            base = sets[int(rng.integers(len(sets)))]
+            keep = base[rng.random(len(base)) > 0.08]
+        else:
+            keep = np.zeros(0, np.uint64)
+        fresh = rng.integers(0, 2**63, int(rng.choice([1, 3, 20, 90, 700])) if not len(keep) else int(rng.integers(1 + len(keep) // 9)), dtype=np.int64).view(np.uint64)
+        sets.append(np.unique(np.concatenate([keep, fresh])))
+        block.append(int(rng.integers(4)))
+        side.append(int(block[-1] == 3 and rng.random() < 0.5))
+    block, side = np.unique(block, return_inverse=True)[1], np.array(side)
+    group = rng.integers(0, 200, len(sets))
+    size = np.array([len(x) for x in sets])
+    bits = [signature_tree.signature(x) for x in sets]
+    got = [tuple(sorted(p)) for i, j in signature_tree.open_pairs(block, side, bits, size, size, group, pct) for p in zip(i.tolist(), j.tolist())]
+    assert len(got) == len(set(got))
+    linked, apart = set(), 0
+    for i in range(len(sets)):
+        for j in range(i):
+            if block[i] == block[j] and group[i] != group[j] and (block[i] != 3 or side[i] != side[j]):
+                common = len(np.intersect1d(sets[i], sets[j]))
+                linked |= {(j, i)} if 100 * common >= pct * (size[i] + size[j] - common) else set()
+                apart += 100 * common < 50 * (size[i] + size[j] - common)
+    assert linked and linked <= set(got) and len(got) < len(linked) + apart / 20
+
+
 def test_near_repeated_ids_are_one_node(spark):
     texts = [(1, "a b c d e f g"), (2, "a b c d e f g"), (2, "q r s t u v w"), (3, "q r s t u v w"), (4, "q r s t u v w x")]
     got = {(r.doc_id, r.component_id) for r in ngram_join.group(frame(spark, texts), 3, 80).collect()}

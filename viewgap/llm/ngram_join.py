@@ -25,22 +25,23 @@ from pyspark.sql import functions as F
 
 from viewgap.llm.common import arrow_map, keep, settled
 from viewgap.llm.graph import components
-from viewgap.llm.signature_tree import SignatureTree, least_overlap, open_pairs
+from viewgap.llm.signature_tree import least_overlap, open_pairs, signature
 from viewgap.llm.textbytes import U64, mix64, roll_hashes, text_chunks, word_hashes, word_spans
 
 WIDTH = 5
 PCT = 80
 #: Minimum hashes of a set under as many permutations.
 KEYS = 4
-BITMAP_BITS = 1024
-#: Sizes of sets (in shingles) that one copy of a hub, or of a block, is compared with.
+#: Sizes of sets (in shingles) that one copy of a hub is compared with, and those in a block.
 HUB_LOAD = 60_000
-BLOCK_LOAD = 20_000
+BLOCK_LOAD = 8_000_000
+#: Rows of blocks that are walked together.
+ROWS_AT_ONCE = 20_000
 #: Tokens whose frequency is known when prefixes are ordered; the order changes no result.
 FREQUENT_TOKENS = 1 << 20
 BROADCAST_IDS = 300_000
-#: Blocks of so few classes are one leaf of a tree.
-LEAF = 24
+#: Shared tokens that go to all tasks; more of them meet the rows by a shuffle.
+BROADCAST_TOKENS = 1 << 20
 
 
 def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -126,11 +127,8 @@ def _prefixes(width: int, pct: int, frequent: np.ndarray, grade: np.ndarray):
                 prefix = tokens[np.lexsort((tokens, late))[:length]]
             else:
                 prefix = tokens[:length]
-            bits = np.zeros(BITMAP_BITS // 8, dtype=np.uint8)
-            place = (tokens >> U64(64 - 10)).astype(np.int64)
-            np.bitwise_or.at(bits, place >> 3, (1 << (place & 7)).astype(np.uint8))
             tokens_out.append(prefix.view(np.int64))
-            bits_out.append(bits.tobytes())
+            bits_out.append(signature(tokens))
             digests.append(_digest(tokens))
         flat = np.concatenate(tokens_out) if tokens_out else np.zeros(0, np.int64)
         ends = np.concatenate([[0], np.cumsum([len(x) for x in tokens_out])]).astype(np.int32)
@@ -183,7 +181,8 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
     named = classes.select("rep", "digest")
     load = pairs.groupBy("b").agg(F.ceil(F.sum("n") / F.lit(HUB_LOAD)).alias("copies"))
     hubs = load.join(named, F.col("b") == F.col("rep")).select("b", F.col("digest").alias("hub"), "copies")
-    salted = pairs.join(hubs, "b").select(
+    few = pairs.count() <= BROADCAST_IDS
+    salted = pairs.join(F.broadcast(hubs) if few else hubs, "b").select(
         F.col("a").alias("id"), "b", "hub", F.pmod(F.xxhash64("a"), F.col("copies")).alias("salt"), F.lit(1).alias("own")
     )
     salted = salted.join(named, F.col("id") == F.col("rep")).select("id", "digest", "b", "hub", "salt", "own")
@@ -191,95 +190,59 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
         F.col("b").alias("id"), F.col("hub").alias("digest"), "b", "hub", "salt", F.lit(0).alias("own")
     )
     asked = salted.unionByName(copied)
-    few = pairs.count() <= BROADCAST_IDS
     texts = docs.join(F.broadcast(asked) if few else asked, F.col("doc_id") == F.col("id"))
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = texts.select("b", "hub", "salt", "own", "id", "digest", "text").repartition(n, "b", "hub", "salt")
     return dealt.sortWithinPartitions("b", "hub", "salt", "own", "id").mapInArrow(settled(_compare(width, pct)), "u long, v long")
 
 
-def _small_blocks(ids: np.ndarray, group: np.ndarray, size: np.ndarray, bits: np.ndarray, start: np.ndarray, count: np.ndarray, pct: int):
-    """Open pairs of many blocks of at most LEAF rows: a block this small is one leaf, tested pair by pair."""
-    row = np.repeat(start, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-    last = np.repeat(start + count, count)
-    for step in range(1, int(count.max())):
-        a = row[row + step < last]
-        b = a + step
-        ok = open_pairs(bits, bits, size, size, group, group, bits, bits, size, size, a, b, pct)
-        yield a[ok], b[ok]
-
-
 def _blocks(pct: int):
-    """Open pairs of each token's classes with the number of tokens that they meet under.
+    """Open pairs (a, b, n of a) of classes that meet in a block; rows come sorted by token and part pair.
 
-    Rows come sorted by token and part pair. Pairs of one task are counted
-    before they leave it.
+    Two sets that also share the token before this one in both prefixes are
+    passed over, as they met under that one. A pair leaves a task once.
     """
 
-    def tree_pairs(table: pa.Table):
-        side = table["side"].to_numpy()
-        group, size = table["comp"].to_numpy(), table["n"].to_numpy()
-        bits = np.frombuffer(b"".join(table["bits"].to_pylist()), dtype="<u8").reshape(len(side), -1)
-        first, second = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-        tree = SignatureTree(bits[first], size[first], group[first])
-        other = SignatureTree(bits[second], size[second], group[second]) if len(second) else None
-        for a, b in tree.pairs(pct, other):
-            yield first[a], (second if other else first)[b]
-
-    def counted(held: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
-        x, y, nx, ny, c = (np.concatenate([h[k] for h in held]) for k in range(5))
-        order = np.lexsort((y, x))
-        x, y, nx, ny, c = x[order], y[order], nx[order], ny[order], c[order]
-        head = np.flatnonzero(np.concatenate([[True], (x[1:] != x[:-1]) | (y[1:] != y[:-1])]))
-        total = np.add.reduceat(c, head)
-        return pa.RecordBatch.from_arrays([pa.array(v) for v in (x[head], y[head], nx[head], ny[head], total)], ["a", "b", "n", "n_b", "met"])
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out: list[tuple[np.ndarray, ...]] = []
-        waiting, rest = 0, None
-
-        def add(table: pa.Table, a: np.ndarray, b: np.ndarray) -> None:
-            nonlocal waiting
-            ids, size = table["rep"].to_numpy(), table["n"].to_numpy()
-            x, y = np.where(ids[a] > ids[b], a, b), np.where(ids[a] > ids[b], b, a)
-            out.append((ids[x], ids[y], size[x], size[y], np.ones(len(x), dtype=np.int64)))
-            waiting += len(x)
+        seen: list[np.ndarray] = []
+        waiting, held = 0, []
 
         def work(table: pa.Table) -> None:
-            """All blocks of a table that holds them whole."""
-            token, pair = table["token"].to_numpy(), table["pair"].to_numpy()
-            start = np.flatnonzero(np.concatenate([[True], (token[1:] != token[:-1]) | (pair[1:] != pair[:-1])]))
-            count = np.diff(np.append(start, len(token)))
-            twofold = np.maximum.reduceat(table["side"].to_numpy(), start) > 0
-            small = (count <= LEAF) & ~twofold & (count > 1)
-            if small.any():
-                bits = np.frombuffer(b"".join(table["bits"].to_pylist()), dtype="<u8").reshape(len(token), -1)
-                for a, b in _small_blocks(table["rep"].to_numpy(), table["comp"].to_numpy(), table["n"].to_numpy(), bits, start[small], count[small], pct):
-                    add(table, a, b)
-            for at, n in zip(start[~small].tolist(), count[~small].tolist(), strict=True):
-                if n > 1:
-                    part = table.slice(at, n)
-                    for a, b in tree_pairs(part):
-                        add(part, a, b)
+            nonlocal waiting
+            ids, token, pair, side, pos, prev, group, size = (
+                table[name].to_numpy() for name in ("rep", "token", "pair", "side", "pos", "prev", "comp", "n")
+            )
+            new = np.concatenate([[True], (token[1:] != token[:-1]) | (pair[1:] != pair[:-1])])
+            block = np.cumsum(new) - 1
+            for i, j in open_pairs(block, side, table["bits"].to_pylist(), size, size - pos, group, pct):
+                first = (prev[i] != prev[j]) | (pos[i] == 0) | (pos[j] == 0)
+                i, j = i[first], j[first]
+                x, y = np.where(ids[i] > ids[j], i, j), np.where(ids[i] > ids[j], j, i)
+                seen.append(np.stack([ids[x], ids[y], size[x]]))
+                waiting += len(x)
+
+        def pairs() -> pa.RecordBatch:
+            a, b, n = np.unique(np.concatenate(seen, axis=1), axis=1)
+            return pa.RecordBatch.from_arrays([pa.array(v) for v in (a, b, n)], ["a", "b", "n"])
 
         for batch in batches:
-            table = pa.Table.from_batches([batch])
-            if rest is not None:
-                table = pa.concat_tables([rest, table])
+            held.append(batch)
+            if sum(len(x) for x in held) < ROWS_AT_ONCE:
+                continue
+            table = pa.Table.from_batches(held).combine_chunks()
             token, pair = table["token"].to_numpy(), table["pair"].to_numpy()
             # the last block may go on in the next batch
-            same = (token == token[-1]) & (pair == pair[-1])
-            cut = int(np.argmax(same))
-            rest = table.slice(cut)
+            cut = int(np.argmax((token == token[-1]) & (pair == pair[-1])))
+            held = table.slice(cut).to_batches()
             if cut:
-                work(table.slice(0, cut).combine_chunks())
+                work(table.slice(0, cut))
             if waiting > 1 << 20:
-                yield counted(out)
-                out, waiting = [], 0
-        if rest is not None and len(rest):
-            work(rest.combine_chunks())
-        if out:
-            yield counted(out)
+                yield pairs()
+                seen, waiting = [], 0
+        if held and sum(len(x) for x in held):
+            work(pa.Table.from_batches(held).combine_chunks())
+        if waiting:
+            yield pairs()
 
     return run
 
@@ -311,32 +274,34 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     )
     listed = listed.join(held, (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("_digest"))).dropDuplicates(["rep", "digest"])
     listed = keep(listed.select("rep", "comp", "n", "bits", "tokens"))
-    token_rows = listed.select("rep", "comp", "n", F.explode("tokens").alias("token"))
     mixed = (
-        token_rows.groupBy("token")
-        .agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count(F.lit(1)).alias("members"))
+        listed.select("comp", "n", F.explode("tokens").alias("token")).groupBy("token")
+        .agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.sum("n").alias("load"))
         .where("low < high")
-        .select(F.col("token").alias("_token"), F.ceil(F.col("members") / F.lit(BLOCK_LOAD)).cast("long").alias("parts"))
+        .select(F.col("token").alias("_token"), F.ceil(F.col("load") / F.lit(BLOCK_LOAD)).cast("long").alias("parts"))
     )
-    block = token_rows.join(mixed, F.col("token") == F.col("_token")).select("token", "rep", "comp", "n", "parts")
+    mixed = keep(mixed)
+    few = mixed.count() <= BROADCAST_TOKENS
+    rows_of = listed.select("rep", "tokens", F.posexplode("tokens").alias("pos", "token"))
+    before = F.when(F.col("pos") > 0, F.element_at("tokens", F.greatest("pos", F.lit(1)))).otherwise(F.lit(0).cast("long"))
+    rows_of = rows_of.select("rep", "pos", "token", before.alias("prev"))
+    block = rows_of.join(F.broadcast(mixed) if few else mixed, F.col("token") == F.col("_token")).select("token", "rep", "pos", "prev", "parts")
     part = F.pmod(F.xxhash64("rep"), F.col("parts"))
     # a large token is cut into parts; each pair of parts is a block of its own
     spread = block.withColumn("part", part).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
     spread = spread.select(
         "token",
         (F.least("part", "other") * F.col("parts") + F.greatest("part", "other")).alias("pair"),
-        F.when(F.col("part") <= F.col("other"), 0).otherwise(1).alias("side"),
-        "rep", "comp", "n",
+        F.when(F.col("part") <= F.col("other"), 0).otherwise(1).cast("long").alias("side"),
+        "rep", "pos", "prev",
     )
-    signed = spread.join(listed.select(F.col("rep").alias("_rep"), "bits"), F.col("rep") == F.col("_rep")).select("token", "pair", "side", "rep", "comp", "n", "bits")
+    signs = listed.select(F.col("rep").alias("_rep"), "comp", "n", "bits")
+    signed = spread.join(signs, F.col("rep") == F.col("_rep")).select(
+        "token", "pair", "side", "rep", F.col("pos").cast("long").alias("pos"), "prev", "comp", "n", "bits"
+    )
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = signed.repartition(n, "token", "pair").sortWithinPartitions("token", "pair")
-    met = dealt.mapInArrow(settled(_blocks(pct)), "a long, b long, n long, n_b long, met long")
-    pairs = met.groupBy("a", "b").agg(F.min("n").alias("n"), F.min("n_b").alias("n_b"), F.sum("met").alias("met"))
-    # tokens of the prefix that ends first are in the other prefix or nowhere in the other set
-    needed = F.ceil(pct * (F.col("n") + F.col("n_b")) / F.lit(100 + pct))
-    beyond = F.ceil(pct * F.greatest("n", "n_b") / F.lit(100)) - 1
-    return pairs.where(F.col("met") + beyond >= needed).select("a", "b", "n")
+    return dealt.mapInArrow(settled(_blocks(pct)), "a long, b long, n long").distinct()
 
 
 def _size_fits(a: Column, b: Column, pct: int) -> Column:
