@@ -154,7 +154,7 @@ def test_signature_trees_lose_no_linked_pair(monkeypatch, fan, seed):
     group = rng.integers(0, 200, len(sets))
     size = np.array([len(x) for x in sets])
     bits = [signature_tree.signature(x) for x in sets]
-    got = [tuple(sorted(p)) for i, j in signature_tree.open_pairs(block, side, bits, size, size, group, pct) for p in zip(i.tolist(), j.tolist())]
+    got = [tuple(sorted(p)) for i, j in signature_tree.open_pairs(block, side, bits, size, group, pct) for p in zip(i.tolist(), j.tolist())]
     assert len(got) == len(set(got))
     linked, apart = set(), 0
     for i in range(len(sets)):

@@ -6,10 +6,11 @@
    exactly. This folds groups of copies into components by stars, so a group
    costs as many comparisons as it has members.
 3. The rest is exact. Classes are listed under the tokens of their prefix,
-   frequent tokens last, so any two linked classes meet under one token. Only
-   tokens whose classes lie in several components matter; their classes form
-   signature trees, whose dual traversal leaves the pairs that may be linked.
-   These are compared exactly.
+   frequent tokens last, so any two linked classes share one of them. Only
+   tokens whose classes lie in several components matter. The classes of such
+   a token meet in the block of the smallest of them, so a class enters a block
+   once, however many tokens it shares there. Blocks form signature trees, whose
+   dual traversal leaves the pairs that may be linked. These are compared exactly.
 4. Components of all links found.
 """
 
@@ -197,11 +198,7 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
 
 
 def _blocks(pct: int):
-    """Open pairs (a, b, n of a) of classes that meet in a block; rows come sorted by token and part pair.
-
-    Two sets that also share the token before this one in both prefixes are
-    passed over, as they met under that one. A pair leaves a task once.
-    """
+    """Open pairs (a, b, n of a) of classes that meet in a block; rows come sorted by head and part pair."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: list[np.ndarray] = []
@@ -209,14 +206,9 @@ def _blocks(pct: int):
 
         def work(table: pa.Table) -> None:
             nonlocal waiting
-            ids, token, pair, side, pos, prev, group, size = (
-                table[name].to_numpy() for name in ("rep", "token", "pair", "side", "pos", "prev", "comp", "n")
-            )
-            new = np.concatenate([[True], (token[1:] != token[:-1]) | (pair[1:] != pair[:-1])])
-            block = np.cumsum(new) - 1
-            for i, j in open_pairs(block, side, table["bits"].to_pylist(), size, size - pos, group, pct):
-                first = (prev[i] != prev[j]) | (pos[i] == 0) | (pos[j] == 0)
-                i, j = i[first], j[first]
+            ids, head, pair, side, group, size = (table[name].to_numpy() for name in ("rep", "head", "pair", "side", "comp", "n"))
+            new = np.concatenate([[True], (head[1:] != head[:-1]) | (pair[1:] != pair[:-1])])
+            for i, j in open_pairs(np.cumsum(new) - 1, side, table["bits"].to_pylist(), size, group, pct):
                 x, y = np.where(ids[i] > ids[j], i, j), np.where(ids[i] > ids[j], j, i)
                 seen.append(np.stack([ids[x], ids[y], size[x]]))
                 waiting += len(x)
@@ -230,9 +222,9 @@ def _blocks(pct: int):
             if sum(len(x) for x in held) < ROWS_AT_ONCE:
                 continue
             table = pa.Table.from_batches(held).combine_chunks()
-            token, pair = table["token"].to_numpy(), table["pair"].to_numpy()
+            head, pair = table["head"].to_numpy(), table["pair"].to_numpy()
             # the last block may go on in the next batch
-            cut = int(np.argmax((token == token[-1]) & (pair == pair[-1])))
+            cut = int(np.argmax((head == head[-1]) & (pair == pair[-1])))
             held = table.slice(cut).to_batches()
             if cut:
                 work(table.slice(0, cut))
@@ -274,33 +266,30 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     )
     listed = listed.join(held, (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("_digest"))).dropDuplicates(["rep", "digest"])
     listed = keep(listed.select("rep", "comp", "n", "bits", "tokens"))
-    mixed = (
-        listed.select("comp", "n", F.explode("tokens").alias("token")).groupBy("token")
-        .agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.sum("n").alias("load"))
-        .where("low < high")
-        .select(F.col("token").alias("_token"), F.ceil(F.col("load") / F.lit(BLOCK_LOAD)).cast("long").alias("parts"))
-    )
-    mixed = keep(mixed)
+    entries = listed.select("rep", "comp", "n", F.explode("tokens").alias("token"))
+    # the classes of a token meet in the block of the smallest of them, whatever tokens they share with it
+    mixed = entries.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("rep").alias("head"))
+    mixed = keep(mixed.where("low < high").select(F.col("token").alias("_token"), "head"))
     few = mixed.count() <= BROADCAST_TOKENS
-    rows_of = listed.select("rep", "tokens", F.posexplode("tokens").alias("pos", "token"))
-    before = F.when(F.col("pos") > 0, F.element_at("tokens", F.greatest("pos", F.lit(1)))).otherwise(F.lit(0).cast("long"))
-    rows_of = rows_of.select("rep", "pos", "token", before.alias("prev"))
-    block = rows_of.join(F.broadcast(mixed) if few else mixed, F.col("token") == F.col("_token")).select("token", "rep", "pos", "prev", "parts")
-    part = F.pmod(F.xxhash64("rep"), F.col("parts"))
-    # a large token is cut into parts; each pair of parts is a block of its own
-    spread = block.withColumn("part", part).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    block = entries.join(F.broadcast(mixed) if few else mixed, F.col("token") == F.col("_token"))
+    block = keep(block.groupBy("head", "rep").agg(F.max("n").alias("n")))
+    loads = block.groupBy("head").agg(F.ceil(F.sum("n") / F.lit(BLOCK_LOAD)).cast("long").alias("parts")).where("parts > 1")
+    loads = keep(loads.select(F.col("head").alias("_head"), "parts"))
+    few = loads.count() <= BROADCAST_IDS
+    block = block.join(F.broadcast(loads) if few else loads, F.col("head") == F.col("_head"), "left")
+    parts = F.coalesce("parts", F.lit(1).cast("long"))
+    # a large block is cut into parts; each pair of parts is a block of its own
+    spread = block.withColumn("part", F.pmod(F.xxhash64("rep"), parts)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)))
     spread = spread.select(
-        "token",
-        (F.least("part", "other") * F.col("parts") + F.greatest("part", "other")).alias("pair"),
+        "head",
+        (F.least("part", "other") * parts + F.greatest("part", "other")).alias("pair"),
         F.when(F.col("part") <= F.col("other"), 0).otherwise(1).cast("long").alias("side"),
-        "rep", "pos", "prev",
-    )
-    signs = listed.select(F.col("rep").alias("_rep"), "comp", "n", "bits")
-    signed = spread.join(signs, F.col("rep") == F.col("_rep")).select(
-        "token", "pair", "side", "rep", F.col("pos").cast("long").alias("pos"), "prev", "comp", "n", "bits"
+        "rep",
     )
+    signs = listed.select(F.col("rep").alias("_rep"), "comp", "n", "bits")
+    signed = spread.join(signs, F.col("rep") == F.col("_rep")).select("head", "pair", "side", "rep", "comp", "n", "bits")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = signed.repartition(n, "token", "pair").sortWithinPartitions("token", "pair")
+    dealt = signed.repartition(n, "head", "pair").sortWithinPartitions("head", "pair")
     return dealt.mapInArrow(settled(_blocks(pct)), "a long, b long, n long").distinct()
 
 

@@ -5,9 +5,8 @@ and the AND of its members' bitmaps and their least and greatest size. Two
 trees (or one with itself) are walked together. A pair of nodes is dropped if
 the sizes cannot reach the similarity, or if the greatest possible overlap is
 too small: every bit that all of one side's sets have and none of the other
-side's costs each of them a token, and no more tokens can be shared than
-follow the one under which both sets are listed. A pair whose members all lie
-in one component is dropped as well.
+side's costs each of them a token. A pair whose members all lie in one
+component is dropped as well.
 
 Bitmaps are as wide as their sets are large, so that those of large sets do
 not fill up. Linked sets are of like sizes; a wider bitmap is folded to the
@@ -60,7 +59,6 @@ class Level:
     every: np.ndarray
     least: np.ndarray
     most: np.ndarray
-    reach: np.ndarray  # the most tokens that a member has from the listed one on
     group: np.ndarray  # the component of all members, or -1
     start: np.ndarray  # first child in the level below
     count: np.ndarray
@@ -73,12 +71,12 @@ class Forest:
     and bitmaps together; the last level has one root for each tree.
     """
 
-    def __init__(self, tree: np.ndarray, bits: np.ndarray, size: np.ndarray, reach: np.ndarray, group: np.ndarray):
+    def __init__(self, tree: np.ndarray, bits: np.ndarray, size: np.ndarray, group: np.ndarray):
         weight = np.bitwise_count(bits).sum(axis=1)
         self.order = np.lexsort((bits[:, 0], weight, size, group, tree))
-        bits, size, reach, group, tree = (x[self.order] for x in (bits, size, reach, group, tree))
+        bits, size, group, tree = (x[self.order] for x in (bits, size, group, tree))
         none = np.zeros(0, dtype=np.int64)
-        self.levels = [Level(bits, bits, size, size, reach, group, none, none)]
+        self.levels = [Level(bits, bits, size, size, group, none, none)]
         trees = int(tree[-1]) + 1 if len(tree) else 0
         while len(tree) > trees:
             below = self.levels[-1]
@@ -92,7 +90,6 @@ class Forest:
                     np.bitwise_and.reduceat(below.every, at, axis=0),
                     np.minimum.reduceat(below.least, at),
                     np.maximum.reduceat(below.most, at),
-                    np.maximum.reduceat(below.reach, at),
                     np.where(low == high, low, -1),
                     at,
                     np.diff(np.append(at, len(tree))),
@@ -105,7 +102,6 @@ class Forest:
         ok = (100 * level.most[a] >= pct * level.least[b]) & (100 * level.most[b] >= pct * level.least[a])
         ok &= (level.group[a] != level.group[b]) | (level.group[a] < 0)
         needed = least_overlap(level.least[a], level.least[b], pct)
-        ok &= np.minimum(level.reach[a], level.reach[b]) >= needed
         left = np.flatnonzero(ok)
         step = max(1, WORDS_AT_ONCE // level.some.shape[1])
         for at in range(0, len(left), step):
@@ -150,7 +146,7 @@ class Forest:
 
 
 def open_pairs(
-    block: np.ndarray, side: np.ndarray, bits: list[bytes], size: np.ndarray, reach: np.ndarray, group: np.ndarray, pct: int
+    block: np.ndarray, side: np.ndarray, bits: list[bytes], size: np.ndarray, group: np.ndarray, pct: int
 ) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Yield (i, j) of sets of one block that may be linked across components.
 
@@ -180,6 +176,6 @@ def open_pairs(
         meets += [(number[twofold, x], number[twofold, y]) for x, y in ((0, 2), (0, 3), (1, 2))]
         first, second = (np.concatenate([m[k] for m in meets]) for k in (0, 1))
         both = (first >= 0) & (second >= 0)
-        forest = Forest(tree, np.concatenate([maps[w], *(folded(maps[v], w) for v in near)]), size[rows], reach[rows], group[rows])
+        forest = Forest(tree, np.concatenate([maps[w], *(folded(maps[v], w) for v in near)]), size[rows], group[rows])
         for i, j in forest.pairs(first[both], second[both], pct):
             yield rows[i], rows[j]
