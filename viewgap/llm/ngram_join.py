@@ -42,7 +42,7 @@ ROWS_AT_ONCE = 20_000
 FREQUENT_TOKENS = 1 << 20
 BROADCAST_IDS = 300_000
 #: Shared tokens that go to all tasks; more of them meet the rows by a shuffle.
-BROADCAST_TOKENS = 1 << 20
+BROADCAST_TOKENS = 1 << 18
 
 
 def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
