@@ -1,6 +1,8 @@
 import random
+import re
 import struct
 import zlib
+from html.parser import HTMLParser
 
 import numpy as np
 import pytest
@@ -32,7 +34,8 @@ CASES = {
     "": "",
     "plain text": "plain text",
     "<p>unclosed <b>bold<p>next": "unclosed bold\n\nnext",
-    "<textarea>no</textarea><template>no</template><noscript>no</noscript>ok": "ok",
+    "<template>no</template><noscript>no</noscript>ok": "ok",
+    "a<textarea>\ntyped &amp; <b>\n kept</textarea>b": "a\ntyped & <b>\n kept\nb",
     "<h1>H</h1>t<hr>u": "H\n\nt\n\n---\n\nu",
     "<input type=submit value=Go><input type=hidden value=no>": "Go",
     "<td>cell alone</td>": "cell alone",
@@ -74,6 +77,61 @@ def test_title_and_depth_and_broken_pages():
         visible_text("".join(cut))
 
 
+@pytest.mark.parametrize("depth", [20, 200, 1000, 20000])
+def test_hidden_text_stays_hidden_at_any_depth(depth):
+    page = "<div>" * depth + "<div hidden>no<p>no</p></div><span style='display:none'>no<i>no</i></span><p>one<p>two" + "</div>" * depth + "<script>no</script>after<b> it</b>"
+    assert visible_text(page)[0].split() == ["one", "two", "after", "it"]
+    assert visible_text("<b hidden>" + "<i>" * depth + "no" + "</i>" * depth + "</b>yes")[0] == "yes"
+
+
+class Plain(HTMLParser):
+    """An independent reading: words outside of what is never shown."""
+
+    OFF = {"script", "style", "template", "noscript", "title", "head", "iframe", "object", "video", "audio", "canvas", "datalist"}
+    EMPTY = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "source", "track", "wbr"}
+
+    def __init__(self):
+        super().__init__(convert_charrefs=True)
+        self.stack, self.words = [], []
+
+    def handle_starttag(self, tag, attrs):
+        a = dict(attrs)
+        if tag == "body" and "head" in [t for t, _ in self.stack]:
+            self.stack = [x for x in self.stack if x[0] == "html"]
+        if tag in self.EMPTY:
+            return
+        style = re.sub(r"\s", "", (a.get("style") or "").lower())
+        off = tag in self.OFF or "hidden" in a or "display:none" in style or "visibility:hidden" in style
+        # an open paragraph, item or cell ends with the next one; what ended is not hidden any more
+        while self.stack and self.stack[-1][0] == tag and tag in ("p", "li", "td", "th", "tr", "dt", "dd", "option"):
+            self.stack.pop()
+        self.stack.append((tag, off))
+
+    def handle_endtag(self, tag):
+        if tag in [t for t, _ in self.stack]:
+            while self.stack.pop()[0] != tag:
+                pass
+
+    def handle_data(self, data):
+        if not any(off for _, off in self.stack):
+            self.words += re.findall(r"[^\W\d_]+", data)
+
+
+def test_all_words_of_all_pages_like_an_independent_reader():
+    import pyarrow.parquet as pq
+
+    pages = pq.read_table("/root/testdata/sf0.01/pages.parquet")["html"].to_pylist()
+    wrong = []
+    for n, page in enumerate(pages):
+        plain = Plain()
+        plain.feed(page or "")
+        plain.close()
+        got = re.findall(r"[^\W\d_]+", visible_text(page)[0])
+        if sorted(got) != sorted(plain.words):
+            wrong.append(n)
+    assert len(pages) >= 250 and not wrong
+
+
 def test_extract_keeps_rows_and_columns(spark):
     rows = spark.createDataFrame([(1, "<p>a", "t"), (2, None, "t"), (3, "", "t"), (1, "<p>a", "t")], "page_id long, html string, title string")
     got = html_text.extract(rows)

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import re
 import unicodedata
+from collections import Counter
 from collections.abc import Iterator
 from html import unescape
 
@@ -22,7 +23,7 @@ from viewgap.llm.common import arrow_map
 # Element names by how HTML treats them.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-UNSEEN = frozenset("head script style template noscript title meta link base datalist iframe noembed noframes object audio video canvas textarea param source track rp defs symbol desc metadata annotation annotation-xml".split())
+UNSEEN = frozenset("head script style template noscript title meta link base datalist iframe noembed noframes object audio video canvas param source track rp defs symbol desc metadata annotation annotation-xml".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 ul ol dl blockquote pre figure table menu dir fieldset hr xmp".split())
 BLOCKS = SPACED | frozenset("html body address article aside center dd details dialog div dt figcaption footer form header hgroup legend li main nav section search summary optgroup option caption".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section summary table ul xmp".split())
@@ -45,6 +46,7 @@ IMPLIED_END = {
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 HEAD_ONLY = frozenset("title meta link base style script template noscript".split())
 BARRIERS = frozenset("td th caption table html body template".split())
+#: Elements below this depth are laid out as lines of the one that holds them; their visibility counts all the same.
 DEPTH = 180
 SPACES = re.compile(r"[ \t\n\r\f]+")
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|</([A-Za-z][^\s/>]*)[^>]*(?:>|\Z)|<([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
@@ -73,9 +75,17 @@ class Builder:
     def __init__(self):
         self.root = Node("html")
         self.stack = [self.root]
+        self.open: Counter[str] = Counter()
         self.title = ""
 
+    def _cut(self, n: int) -> None:
+        """Close all open elements but the first ``n``."""
+        while len(self.stack) > n:
+            self.open[self.stack.pop().tag] -= 1
+
     def _has(self, tag: str, barriers: frozenset) -> bool:
+        if not self.open[tag]:
+            return False
         for node in reversed(self.stack):
             if node.tag == tag:
                 return True
@@ -85,35 +95,47 @@ class Builder:
 
     def _close(self, tag: str) -> None:
         while len(self.stack) > 1:
-            if self.stack.pop().tag == tag:
+            found = self.stack[-1].tag == tag
+            self._cut(len(self.stack) - 1)
+            if found:
                 return
 
     def _imply(self, tag: str) -> None:
         """Close what a start tag ends, and open what it needs."""
         if "head" in (n.tag for n in self.stack[1:2]) and tag not in HEAD_ONLY:
-            self.stack = self.stack[:1]
+            self._cut(1)
         if tag in CLOSES_P and self._has("p", BARRIERS):
             self._close("p")
         if tag in HEADINGS and self.stack[-1].tag in HEADINGS:
-            self.stack.pop()
+            self._cut(len(self.stack) - 1)
         ends, scopes = IMPLIED_END.get(tag, ((), ()))
-        if ends:
+        if any(self.open[x] for x in ends):
             limit = next((k for k in range(len(self.stack) - 1, 0, -1) if self.stack[k].tag in scopes), 0)
             first = next((k for k in range(limit + 1, len(self.stack)) if self.stack[k].tag in ends), None)
             if first is not None and (limit or tag in ("li", "dt", "dd", "option", "rt", "rp")):
-                del self.stack[first:]
+                self._cut(first)
         if tag in ("td", "th") and self.stack[-1].tag in ("table", "thead", "tbody", "tfoot"):
             self.push(Node("tr"))
 
     def push(self, node: Node) -> None:
-        self.stack[-1].children.append(node)
+        top = self.stack[-1]
         if len(self.stack) < DEPTH:
-            self.stack.append(node)
+            top.children.append(node)
+        else:
+            # laid flat: what it shows goes to the element that holds it, what it hides goes nowhere
+            node.children = top.children if seen(node) else []
+            self._line(node)
+        self.stack.append(node)
+        self.open[node.tag] += 1
+
+    def _line(self, node: Node) -> None:
+        if node.tag in BLOCKS or node.tag in ("td", "th", "tr"):
+            node.children.append(Node("div"))
 
     def start(self, tag: str, attrs: dict[str, str], closed: bool) -> None:
         if tag in ("html", "body"):
             if "head" in (n.tag for n in self.stack[1:2]):
-                self.stack = self.stack[:1]
+                self._cut(1)
             self.root.attrs = {**attrs, **self.root.attrs}
             return
         self._imply(tag)
@@ -136,12 +158,15 @@ class Builder:
         if tag in ("td", "th", "tr", "thead", "tbody", "tfoot", "caption"):
             barriers = frozenset(("table", "html"))
         if self._has(tag, barriers):
+            deep = self.stack[-1] if len(self.stack) > DEPTH else None
             self._close(tag)
+            if deep is not None:
+                self._line(deep)
 
     def text(self, data: str) -> None:
         top = self.stack[-1]
         if top.tag == "head" and data.strip():
-            self.stack = self.stack[:1]
+            self._cut(1)
             top = self.stack[-1]
         top.children.append(unescape(data))
 
@@ -166,10 +191,10 @@ def parse(html: str) -> Builder:
                 at = close.end() if close else n
                 if tag == "title" and not b.title:
                     b.title = SPACES.sub(" ", unescape(body)).strip()
-                elif tag == "xmp":
-                    b.stack[-1].children.append(body)
+                elif tag in ("xmp", "textarea"):
+                    b.stack[-1].children.append(body if tag == "xmp" else unescape(body))
                 if b.stack[-1].tag == tag:
-                    b.stack.pop()
+                    b.end(tag)
         elif m[1]:
             b.end(m[1].lower())
     return b
@@ -424,14 +449,15 @@ def _walk(node: Node, flow: Flow, pre: bool) -> None:
         elif tag == "li":
             flow.block(0)
             flow.extend(render(child) or [""], "- ", "  ")
-        elif tag in ("pre", "xmp"):
-            flow.block(1)
+        elif tag in ("pre", "xmp", "textarea"):
+            margin = 0 if tag == "textarea" else 1
+            flow.block(margin)
             inner = Flow()
             _walk(child, inner, True)
             inner.end_line()
             lines = inner.lines
             flow.extend(lines[1:] if lines and not lines[0] else lines)
-            flow.block(1)
+            flow.block(margin)
         elif tag in ("option", "optgroup") and child.attrs.get("label"):
             flow.block(0)
             flow.feed(child.attrs["label"])
@@ -478,7 +504,10 @@ def extract(pages: DataFrame, column: str = "html") -> DataFrame:
     """``pages`` with text, title and n_lines from their HTML; columns of these names are replaced.
 
     Null and empty HTML give an empty text of no lines. Text without tags is a
-    page of its own. All rows stay, repeated ones too.
+    page of its own. All rows stay, repeated ones too. The fallback of object,
+    audio, video and canvas is left out. However deep a page nests, hidden
+    elements stay hidden; below ``DEPTH`` elements, lists and tables lose their
+    indents and columns and become plain lines. No rows give no rows.
     """
     base = pages.select(*[F.col(f"`{c}`") for c in pages.columns if c not in ("text", "title", "n_lines") or c == column])
     at = base.columns.index(column)
