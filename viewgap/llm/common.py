@@ -6,7 +6,8 @@ import tempfile
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: White space of every contract: space and the control characters 9 to 13.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
@@ -23,6 +24,8 @@ def shared_dir(spark: SparkSession) -> str:
     context = spark.sparkContext
     set_already = context._jsc.sc().getCheckpointDir()
     if not set_already.isDefined():
+        if not found and not context.master.startswith("local"):
+            raise RuntimeError("a cluster needs spark.checkpoint.dir, a folder that all executors share")
         context.setCheckpointDir(found or tempfile.mkdtemp(prefix="viewgap-"))
     return found or context._jsc.sc().getCheckpointDir().get()
 
@@ -72,6 +75,35 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spare(df: DataFrame, *stems: str) -> list[str]:
+    """A column name for each stem that ``df`` does not have, whatever the case of its letters."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for stem in stems:
+        while stem.lower() in taken:
+            stem += "_"
+        taken.add(stem.lower())
+        out.append(stem)
+    return out
+
+
+def quoted(name: str) -> str:
+    """A column name as an identifier, dots and backticks included."""
+    return "`" + name.replace("`", "``") + "`"
+
+
+def columns_of(df: DataFrame) -> list[Column]:
+    return [F.col(quoted(c)) for c in df.columns]
+
+
+#: Rows of a table that may be sent to all tasks; larger ones meet the other side by a shuffle.
+BROADCAST_ROWS = 300_000
+
+
+def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``df``, marked to go to all tasks if a count shows that it has few rows. It should be checkpointed."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
 def byte_total(df: DataFrame, column: str = "text") -> int:
     """Bytes of a text column over all rows; sizes buckets and chunks."""
     row = df.selectExpr(f"sum(cast(octet_length({column}) as bigint)) as n").first()

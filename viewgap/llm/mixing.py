@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import WORD_CLASS, arrow_map, keep
+from viewgap.llm.common import WORD_CLASS, arrow_map, columns_of, keep, spare
 from viewgap.llm.textbytes import U64, mix64, word_counts
 
 WEIGHTS = (5.0, 2.0, 1.0)
@@ -48,44 +48,52 @@ def sized(docs: DataFrame) -> DataFrame:
     )
 
 
+def _numbered(sizes: DataFrame) -> DataFrame:
+    """``sizes`` with n, the place of its source in code-point order from 0, null last.
+
+    Sources are ranked within ranges; the ranges' counts give the offsets.
+    """
+    n = int(sizes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ranged = keep(sizes.repartitionByRange(n, F.col("source").isNull(), F.col("source")).withColumn("part", F.spark_partition_id()))
+    # a count for each of at most n ranges
+    total, before = 0, []
+    for r in sorted(ranged.groupBy("part").count().collect()):
+        before.append((r["part"], total))
+        total += r["count"]
+    offsets = sizes.sparkSession.createDataFrame(before, "at int, before long")
+    within = Window.partitionBy("part").orderBy(F.col("source").isNull(), F.col("source"))
+    placed = ranged.withColumn("n", F.row_number().over(within)).join(F.broadcast(offsets), F.col("part") == F.col("at"))
+    return placed.withColumn("n", F.col("before") + F.col("n") - 1).drop("part", "at", "before")
+
+
 def targets(sizes: DataFrame, weights: Sequence[float] = WEIGHTS, share_pct: int = SHARE_PCT, cap: int = CAP) -> DataFrame:
-    """Per source: source_size, weight and target, by one pass over the sorted sources.
+    """Per source: source_size, weight and target.
 
     ``sizes`` has source and source_size. The weights repeat over the sources
     in code-point order, null last. Filling stops at ``cap`` times a source's
-    size; sources reach their cap in the order of cap / weight, so the level
-    of the others follows from running sums. One row per source stands in a
-    single task here, as the order is over all sources.
+    size, and the excess is shared anew until none is above. Each round is one
+    sum over the sources: those whose cap is below the level are full, and the
+    level of the others rises. It can only rise, so the rounds end when no
+    further source is full.
     """
-    by_name = Window.orderBy(F.col("source").isNull(), F.col("source"))
     listed = F.array(*[F.lit(float(w)) for w in weights])
-    ranked = sizes.withColumn("n", F.row_number().over(by_name)).withColumn(
-        "weight", F.element_at(listed, (F.pmod(F.col("n") - 1, F.lit(len(weights))) + 1).cast("int"))
-    )
-    ranked = ranked.withColumn("most", (F.col("source_size") * cap).cast("double"))
-    by_level = Window.orderBy(F.col("most") / F.col("weight"), "n")
-    every = Window.partitionBy()
-    before = by_level.rowsBetween(Window.unboundedPreceding, -1)
-    onward = by_level.rowsBetween(Window.currentRow, Window.unboundedFollowing)
-    level = (
-        ranked.withColumn("all", F.sum("source_size").over(every) * (share_pct / 100.0))
-        .withColumn("full", F.coalesce(F.sum("most").over(before), F.lit(0.0)))
-        .withColumn("level", (F.col("all") - F.col("full")) / F.sum("weight").over(onward))
-        .withColumn("capped", F.col("most") <= F.col("level") * F.col("weight"))
-    )
-    # caps are met by the first sources in this order; the first that stays below sets the level of all after it
-    own = F.min(F.when(~F.col("capped"), F.struct("n_level", "level"))).over(every)["level"]
-    return (
-        level.withColumn("n_level", F.row_number().over(by_level))
-        .withColumn("shared", own)
-        .select(
-            "source",
-            "source_size",
-            "weight",
-            F.when(F.col("shared").isNull() | (F.col("most") <= F.col("shared") * F.col("weight")), F.col("most"))
-            .otherwise(F.col("shared") * F.col("weight"))
-            .alias("target"),
-        )
+    most = F.col("source_size") * F.lit(cap)
+    ranked = keep(_numbered(sizes).withColumn("weight", F.element_at(listed, (F.pmod("n", F.lit(len(weights))) + 1).cast("int"))).withColumn("most", most))
+    every = ranked.agg(F.sum("source_size").alias("size"), F.sum("weight").alias("weight")).first()
+    share = (every["size"] or 0) * share_pct / 100.0
+    level, open_weight = (share / every["weight"] if every["weight"] else 0.0), every["weight"]
+    while True:
+        full = F.col("most") <= F.lit(level) * F.col("weight")
+        now = ranked.agg(F.sum(F.when(full, F.col("most"))).alias("full"), F.sum(F.when(~full, F.col("weight"))).alias("open")).first()
+        if not now["open"] or now["open"] == open_weight:
+            break
+        open_weight = now["open"]
+        level = (share - (now["full"] or 0)) / open_weight
+    return ranked.select(
+        "source",
+        "source_size",
+        "weight",
+        F.when(F.col("most") <= F.lit(level) * F.col("weight"), F.col("most").cast("double")).otherwise(F.lit(level) * F.col("weight")).alias("target"),
     )
 
 
@@ -204,19 +212,19 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share_pct: int = SH
 
 
 def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: every row of ``docs`` as often as it was taken, with its own columns."""
+    """The mix itself: every row of ``docs`` as often as it was taken, with its own columns.
+
+    Nulls, repeated rows and empty texts are decided as in ``mix``. No rows
+    give no rows.
+    """
+    at, source, size, copies, words, copy = spare(docs, "m_id", "m_source", "m_size", "m_copies", "m_words", "m_copy")
     taken = mix(docs, **options).where("copies > 0").select(
-        F.col("doc_id").alias("_m_id"), F.col("source").alias("_m_source"), F.col("size").alias("_m_size"), F.col("copies").alias("_m_copies")
+        F.col("doc_id").alias(at), F.col("source").alias(source), F.col("size").alias(size), F.col("copies").alias(copies)
     )
-    names = docs.columns
-    rows = docs.withColumn("_m_words", F.coalesce(F.regexp_count("text", F.lit(WORD_CLASS)), F.lit(0)).cast("long"))
+    rows = docs.withColumn(words, F.coalesce(F.regexp_count("text", F.lit(WORD_CLASS)), F.lit(0)).cast("long"))
     same = (
-        F.col("doc_id").cast("long").eqNullSafe(F.col("_m_id"))
-        & F.col("source").cast("string").eqNullSafe(F.col("_m_source"))
-        & (F.col("_m_words") == F.col("_m_size"))
-    )
-    return (
-        rows.join(taken, same)
-        .withColumn("_m_copy", F.explode(F.sequence(F.lit(1), F.col("_m_copies"))))
-        .select(*[F.col(f"`{x}`") for x in names])
+        F.col("doc_id").cast("long").eqNullSafe(F.col(at))
+        & F.col("source").cast("string").eqNullSafe(F.col(source))
+        & (F.col(words) == F.col(size))
     )
+    return rows.join(taken, same).withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(copies)))).select(columns_of(docs))

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, keep, settled
+from viewgap.llm.common import arrow_map, columns_of, keep, settled, small, spare
 from viewgap.llm.graph import components
 from viewgap.llm.signature_tree import least_overlap, open_pairs, signature
 from viewgap.llm.textbytes import U64, mix64, roll_hashes, text_chunks, word_hashes, word_spans
@@ -345,10 +345,10 @@ def group(docs: DataFrame, width: int = WIDTH, pct: int = PCT) -> DataFrame:
 def keep_one(docs: DataFrame, width: int = WIDTH, pct: int = PCT) -> DataFrame:
     """One row of each group, that of its smallest id, with all its columns.
 
-    Rows without id stay. Of rows that repeat the kept id all stay.
+    Rows without id stay, as do rows without words. Of rows that repeat the
+    kept id all stay. No rows give no rows.
     """
-    found = group(docs, width, pct).where("doc_id is not null and component_id < doc_id").select(F.col("doc_id").alias("_g_id")).distinct()
-    found = keep(found)
+    (name,) = spare(docs, "g_id")
+    found = keep(group(docs, width, pct).where("doc_id is not null and component_id < doc_id").select(F.col("doc_id").alias(name)).distinct())
     # few ids go to all tasks; more of them meet the texts by a shuffle
-    gone = F.broadcast(found) if found.count() <= BROADCAST_IDS else found
-    return docs.join(gone, F.col("doc_id") == F.col("_g_id"), "left_anti").select(docs.columns)
+    return docs.join(small(found, BROADCAST_IDS), F.col("doc_id").cast("long") == F.col(name), "left_anti").select(columns_of(docs))

@@ -13,16 +13,41 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from viewgap.llm.common import quoted, spare
+
 ROUNDS = 8
 
 # The formats that are looked for, in the order they are tried.
 EMAIL = r"(?<![\p{L}0-9._+-])[\p{L}0-9][\p{L}0-9._+-]*+@(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,}"
 SECRET = r"(?<![A-Za-z0-9])(?:[0-9a-f]{32,64}|[0-9A-F]{32,64})(?![A-Za-z0-9])"
-IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"
-PHONE = r"(?<![0-9])\+[0-9]{1,3} \([0-9]{2,4}\) [0-9]{3}-[0-9]{4}(?![0-9])"
+#: Lengths of account codes by country.
+IBAN_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FO GL NL", 19: "MK SI", 20: "AT BA EE KZ LT LU XK", 21: "CH HR LI LV",
+    22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR",
+    27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HU LB PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU", 31: "MT SC", 32: "LC", 33: "RU",
+}
+
+
+def _iban_forms() -> str:
+    forms = []
+    for n, countries in IBAN_LENGTHS.items():
+        rest = (n - 4) % 4
+        tail = f"(?: ?[A-Z0-9]{{{rest}}})" if rest else ""
+        forms.append(f"(?:{countries.replace(' ', '|')})[0-9]{{2}}(?: ?[A-Z0-9]{{4}}){{{(n - 4) // 4}}}{tail}")
+    return rf"(?<![A-Za-z0-9])(?:{'|'.join(forms)})(?![A-Za-z0-9])"
+
+
+IBAN = _iban_forms()
+PHONE = (
+    r"(?<![0-9A-Za-z+])\+[0-9]{1,3}(?:[ .-]?\([0-9]{1,4}\))?(?:[ .-]?[0-9]{1,5}){2,6}(?![0-9])"
+    r"|(?<![0-9A-Za-z.-])(?:\([0-9]{3}\) ?|[0-9]{3}[.-])[0-9]{3}[.-][0-9]{4}(?![0-9.-]?[0-9])"
+)
 IP = r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])(?!\.?[0-9])"
 ISO_DATE = r"(?<![0-9-])(?:19|20)[0-9]{2}-(?:0[1-9]|1[0-2])-(?:0[1-9]|[12][0-9]|3[01])(?![0-9-])"
-DAY_DATE = r"(?<![0-9./])(?:0[1-9]|[12][0-9]|3[01])([./])(?:0[1-9]|1[0-2])\1(?:19|20)[0-9]{2}(?![0-9])"
+DAY_DATE = (
+    r"(?<![0-9./-])(?:(?:0?[1-9]|[12][0-9]|3[01])[./-](?:0?[1-9]|1[0-2])"
+    r"|(?:0?[1-9]|1[0-2])/(?:1[3-9]|2[0-9]|3[01]))[./-](?:19|20)[0-9]{2}(?![0-9])"
+)
 SSN = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 CARD = (
     r"(?<![0-9])(?:[0-9]{13,19}|[0-9]{4}(?: [0-9]{4}){2} [0-9]{1,4}|[0-9]{4}(?:-[0-9]{4}){2}-[0-9]{1,4}"
@@ -30,10 +55,12 @@ CARD = (
 )
 KINDS = {
     "email": EMAIL, "secret": SECRET, "iban": IBAN, "phone": PHONE, "ip": IP,
-    "iso_date": ISO_DATE, "day_date": DAY_DATE.replace(r"\1", "[./]"), "ssn": SSN, "card": CARD,
+    "iso_date": ISO_DATE, "day_date": DAY_DATE, "ssn": SSN, "card": CARD,
 }
 ANY = "|".join(f"(?:{p})" for p in KINDS.values())
-MAYBE = r"[0-9][0-9.]|@|[0-9a-fA-F]{32}"
+#: Kinds that are looked for again within an account code that fails validation.
+WITHIN = "|".join(f"(?:{KINDS[k]})" for k in ("phone", "ssn", "card"))
+MAYBE = r"[0-9][0-9.)/-]|[0-9] [0-9(]|@|[0-9a-fA-F]{32}"
 #: Days from 1900-01-01 to 2099-12-31 are 17 * 4297.
 DATE_SIDES = (17, 4297)
 FIRST_DAY = "1900-01-01"
@@ -137,8 +164,11 @@ def _card(m: Column, key: str) -> Column:
 
 
 def _phone(m: Column, key: str) -> Column:
-    at = F.instr(m, " ")
-    return F.concat(F.substring(m, F.lit(1), at), permute_text(F.substring(m, at + 1, F.length(m)), key, "phone"))
+    """Numbers of 8 to 15 digits; a country code that is set apart stays."""
+    head = F.regexp_extract(m, r"^\+[0-9]{1,3}(?=[ .(-])|^\+", 0)
+    rest = F.substring(m, F.length(head) + 1, F.length(m))
+    count = F.length(_only(m, "0-9"))
+    return F.when(count.between(8, 15), F.concat(head, _refill(rest, permute_text(_only(rest, "0-9"), key, "phone")))).otherwise(m)
 
 
 def _ip(m: Column, key: str) -> Column:
@@ -169,10 +199,19 @@ def _iso_date(m: Column, key: str) -> Column:
 
 
 def _day_date(m: Column, key: str) -> Column:
-    d, mo, y = (F.substring(m, *at) for at in ((1, 2), (4, 2), (7, 4)))
-    ok = _valid_day(y.cast("int"), mo.cast("int"), d.cast("int")) & (F.substring(m, 3, 1) == F.substring(m, 6, 1))
-    moved = F.date_format(_moved_date(y, mo, d, key), "dd-MM-yyyy")
-    return F.when(ok, F.regexp_replace(moved, F.lit("-"), F.substring(m, 3, 1))).otherwise(m)
+    """Day, month, year; month, day, year where the second number can only be a day."""
+    part = F.split(m, "[./-]")
+    apart = F.regexp_replace(m, "[0-9]", "")
+    swapped = part[1].cast("int") > 12
+    d, mo, y = F.when(swapped, part[1]).otherwise(part[0]), F.when(swapped, part[0]).otherwise(part[1]), part[2]
+    ok = _valid_day(y.cast("int"), mo.cast("int"), d.cast("int")) & (F.substring(apart, 1, 1) == F.substring(apart, 2, 1))
+    date = _moved_date(y, mo, d, key)
+    # a pseudonym whose day could be read as a month is written with the day first all the same
+    bare = F.length(m) < 10
+    parts = [F.when(bare, n.cast("string")).otherwise(F.lpad(n.cast("string"), 2, "0")) for n in (F.dayofmonth(date), F.month(date))]
+    first, second = F.when(swapped, parts[1]).otherwise(parts[0]), F.when(swapped, parts[0]).otherwise(parts[1])
+    moved = F.concat(first, F.substring(apart, 1, 1), second, F.substring(apart, 2, 1), F.year(date).cast("string"))
+    return F.when(ok, moved).otherwise(m)
 
 
 def _ssn(m: Column, key: str) -> Column:
@@ -213,43 +252,60 @@ def _email(m: Column, key: str) -> Column:
     return F.concat(permute_text(F.substring(m, F.lit(1), at - 1), key, "email"), F.substring(m, at, F.length(m)))
 
 
+MADE = {
+    "email": _email, "secret": lambda m, key: permute_text(m, key, "secret", hexadecimal=True), "iban": _iban, "phone": _phone, "ip": _ip,
+    "iso_date": _iso_date, "day_date": _day_date, "ssn": _ssn, "card": _card,
+}
+
+
+def _rebuilt(text: Column, pattern: str, values: Column) -> Column:
+    """``text`` with its matches of ``pattern`` replaced in order by ``values``."""
+    return F.array_join(F.zip_with(F.split(text, pattern, -1), F.array_append(values, F.lit("")), lambda a, b: F.concat(a, b)), "")
+
+
+def _value(m: Column, key: str, kinds: tuple[str, ...]) -> Column:
+    value = m
+    for name in reversed(kinds):
+        value = F.when(m.rlike(f"^(?:{KINDS[name]})$"), MADE[name](m, key)).otherwise(value)
+    return value
+
+
 def pseudonym(m: Column, key: str) -> Column:
-    """struct(kind, value): the pseudonym of one found value; kind is null where it is left as it is."""
-    full = lambda name: m.rlike(f"^(?:{KINDS[name]})$")
-    made = {
-        "email": _email, "secret": lambda x, k: permute_text(x, k, "secret", hexadecimal=True), "iban": _iban, "phone": _phone, "ip": _ip,
-        "iso_date": _iso_date, "day_date": _day_date, "ssn": _ssn, "card": _card,
-    }
+    """struct(kind, value): the pseudonym of one found value.
+
+    Within an account code that fails validation, the kinds of ``WITHIN`` are
+    looked for; their kind is "part".
+    """
     kind = F.lit(None).cast("string")
-    value = m
-    for name in reversed(list(KINDS)):
-        kind = F.when(full(name), F.lit(name)).otherwise(kind)
-        value = F.when(full(name), made[name](m, key)).otherwise(value)
-    return F.struct(kind.alias("kind"), value.alias("value"))
+    for name in reversed(KINDS):
+        kind = F.when(m.rlike(f"^(?:{KINDS[name]})$"), F.lit(name)).otherwise(kind)
+    value = _value(m, key, tuple(KINDS))
+    parts = F.transform(F.regexp_extract_all(m, F.lit(WITHIN), F.lit(0)), lambda x: _value(x, key, ("phone", "ssn", "card")))
+    failed = (kind == "iban") & (value == m)
+    return F.struct(
+        F.when(failed, "part").otherwise(kind).alias("kind"), F.when(failed, _rebuilt(m, WITHIN, parts)).otherwise(value).alias("value")
+    )
 
 
 def pseudonymise(docs: DataFrame, key: str, column: str = "text") -> DataFrame:
     """``docs`` with ``column`` rewritten, and pii: array of struct(kind, found, value) of what was replaced.
 
     Null texts stay null and have a null array; texts without findings have an
-    empty one and are unchanged. Other columns pass through; a column named
-    ``pii`` is replaced.
+    empty one and are unchanged. Repeated rows are rewritten alike. Other
+    columns pass through, whatever their names; a column named ``pii`` is
+    replaced. ``found`` holds the raw value: drop it before the result leaves.
     """
-    text = F.col(column)
-    found = F.when(text.rlike(MAYBE), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(
+    text = F.col(quoted(column))
+    found, made = spare(docs, "p_found", "p_made")
+    matches = F.when(text.rlike(MAYBE), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(
         F.when(text.isNotNull(), F.array().cast("array<string>"))
     )
-    out = docs.withColumn("_p_found", found)
-    out = out.withColumn(
-        "_p_made",
-        F.transform("_p_found", lambda m: F.struct(m.alias("found"), pseudonym(m, key).alias("made"))),
-    )
-    between = F.split(text, ANY, -1)
-    values = F.array_append(F.transform("_p_made", lambda x: x["made"]["value"]), F.lit(""))
-    rebuilt = F.array_join(F.zip_with(between, values, lambda a, b: F.concat(a, b)), "")
-    replaced = F.filter("_p_made", lambda x: x["made"]["value"] != x["found"])
+    out = docs.withColumn(found, matches)
+    out = out.withColumn(made, F.transform(found, lambda m: F.struct(m.alias("found"), pseudonym(m, key).alias("made"))))
+    values = F.transform(made, lambda x: x["made"]["value"])
+    replaced = F.filter(made, lambda x: x["made"]["value"] != x["found"])
     return (
         out.withColumn("pii", F.transform(replaced, lambda x: F.struct(x["made"]["kind"].alias("kind"), x["found"].alias("found"), x["made"]["value"].alias("value"))))
-        .withColumn(column, F.when(F.size("_p_found") > 0, rebuilt).otherwise(text))
-        .drop("_p_found", "_p_made")
+        .withColumn(column, F.when(F.size(found) > 0, _rebuilt(text, ANY, values)).otherwise(text))
+        .drop(found, made)
     )

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from viewgap.llm import sampling
-from viewgap.llm.common import arrow_map
+from viewgap.llm.common import arrow_map, spare
 from viewgap.llm.textbytes import text_chunks
 
 
@@ -224,7 +224,12 @@ def score(docs: DataFrame, net: ByteNet | None, column: str = "score") -> DataFr
 
 
 def classify(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int = 1, threshold: float = 0.5, how: Fit | None = None) -> DataFrame:
-    """doc_id, held_out, score and predicted for every row of ``docs`` (doc_id, text)."""
+    """doc_id, held_out, score and predicted for every row of ``docs`` (doc_id, text).
+
+    Repeated rows get a row each, with equal scores. Null and empty texts are
+    scored as no bytes. A null id is not held out. Other columns of ``docs``
+    are not read, whatever their names. No rows give no rows.
+    """
     net = train(docs, labels, folds, held_out, how)
     return score(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), net).select(
         "doc_id",
@@ -235,6 +240,12 @@ def classify(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int =
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, how: Fit | None = None) -> DataFrame:
-    """The rows whose score reaches ``threshold``, with their own columns."""
+    """The rows whose score reaches ``threshold``, with their own columns.
+
+    Every row is judged by itself, so repeated rows stay or go together. Null
+    and empty texts are scored as no bytes. A null id is judged like any other.
+    No rows give no rows.
+    """
     net = train(docs, labels, how=how)
-    return score(docs, net, "_q_score").where(F.col("_q_score") >= threshold).drop("_q_score")
+    (name,) = spare(docs, "q_score")
+    return score(docs, net, name).where(F.col(name) >= threshold).drop(name)

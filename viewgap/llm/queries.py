@@ -15,7 +15,10 @@ def op1_signature_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_pivotal_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     units = mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
-    return units.withColumn("row", F.explode(F.sequence(F.lit(1), F.col("rows").cast("int")))).select(
+    # one output row for each input row; a unit of very many rows is unfolded in two steps
+    steps = units.withColumn("step", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("rows") - 1) / 4096))))
+    last = F.least(F.lit(4096).cast("long"), F.col("rows") - F.col("step") * 4096)
+    return steps.withColumn("row", F.explode(F.sequence(F.lit(1).cast("long"), last))).select(
         "doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken")
     )
 
@@ -48,7 +51,8 @@ def op3_layout_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_feistel_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return pii.pseudonymise(docs, DEMO_KEY).select("doc_id", "text", F.size("pii").cast("long").alias("n_pii"), "pii")
+    shown = F.transform("pii", lambda x: F.struct(x["kind"].alias("kind"), x["value"].alias("value")))
+    return pii.pseudonymise(docs, DEMO_KEY).select("doc_id", "text", F.size("pii").cast("long").alias("n_pii"), shown.alias("pii"))
 
 
 def op8_super_kmer_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
