@@ -7,9 +7,9 @@
    costs as many comparisons as it has members.
 3. The rest is exact. Classes are listed under the tokens of their prefix,
    frequent tokens last, so any two linked classes share one of them. Only
-   tokens whose classes lie in several components matter. The classes of such
-   a token meet in the block of the smallest of them, so a class enters a block
-   once, however many tokens it shares there. Blocks form signature trees, whose
+   tokens whose classes lie in several components matter. Those of such a token
+   whose sizes are near each other meet in the block of the smallest of them, so
+   a class enters a block once, however many tokens it shares there. Blocks form signature trees, whose
    dual traversal leaves the pairs that may be linked. These are compared exactly.
 4. Components of all links found.
 """
@@ -17,11 +17,12 @@
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from viewgap.llm.common import arrow_map, columns_of, keep, settled, small, spare
@@ -41,8 +42,8 @@ ROWS_AT_ONCE = 20_000
 #: Tokens whose frequency is known when prefixes are ordered; the order changes no result.
 FREQUENT_TOKENS = 1 << 20
 BROADCAST_IDS = 300_000
-#: Shared tokens that go to all tasks; more of them meet the rows by a shuffle.
-BROADCAST_TOKENS = 1 << 18
+#: Tokens of more classes are known to be worth a block without a look at its bands.
+CALM = 10_000
 
 
 def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -198,7 +199,7 @@ def _verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int,
 
 
 def _blocks(pct: int):
-    """Open pairs (a, b, n of a) of classes that meet in a block; rows come sorted by head and part pair."""
+    """Open pairs (a, b, n of a) of classes that meet in a block; rows come sorted by head, band and part pair."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: list[np.ndarray] = []
@@ -206,8 +207,8 @@ def _blocks(pct: int):
 
         def work(table: pa.Table) -> None:
             nonlocal waiting
-            ids, head, pair, side, group, size = (table[name].to_numpy() for name in ("rep", "head", "pair", "side", "comp", "n"))
-            new = np.concatenate([[True], (head[1:] != head[:-1]) | (pair[1:] != pair[:-1])])
+            ids, head, at, pair, side, group, size = (table[name].to_numpy() for name in ("rep", "head", "at", "pair", "side", "comp", "n"))
+            new = np.concatenate([[True], (head[1:] != head[:-1]) | (at[1:] != at[:-1]) | (pair[1:] != pair[:-1])])
             for i, j in open_pairs(np.cumsum(new) - 1, side, table["bits"].to_pylist(), size, group, pct):
                 x, y = np.where(ids[i] > ids[j], i, j), np.where(ids[i] > ids[j], j, i)
                 seen.append(np.stack([ids[x], ids[y], size[x]]))
@@ -222,9 +223,9 @@ def _blocks(pct: int):
             if sum(len(x) for x in held) < ROWS_AT_ONCE:
                 continue
             table = pa.Table.from_batches(held).combine_chunks()
-            head, pair = table["head"].to_numpy(), table["pair"].to_numpy()
+            head, at, pair = (table[name].to_numpy() for name in ("head", "at", "pair"))
             # the last block may go on in the next batch
-            cut = int(np.argmax((head == head[-1]) & (pair == pair[-1])))
+            cut = int(np.argmax((head == head[-1]) & (at == at[-1]) & (pair == pair[-1])))
             held = table.slice(cut).to_batches()
             if cut:
                 work(table.slice(0, cut))
@@ -257,6 +258,12 @@ def _frequent(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return top["token"].to_numpy().astype(np.int64).view(U64), top["grade"].to_numpy().astype(np.int64)
 
 
+def _band(n: Column, pct: int) -> Column:
+    """Sizes of linked sets are in the same band or in neighbouring ones."""
+    unit = 1.0001 * max(-math.log(pct / 100), 1e-9)
+    return F.floor(F.log(n) / F.lit(unit)).cast("long")
+
+
 def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: DataFrame, width: int, pct: int) -> DataFrame:
     """Pairs of classes of different components that the signature trees leave."""
     frequent, grade = _frequent(rows)
@@ -266,30 +273,41 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     )
     listed = listed.join(held, (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("_digest"))).dropDuplicates(["rep", "digest"])
     listed = keep(listed.select("rep", "comp", "n", "bits", "tokens"))
-    entries = listed.select("rep", "comp", "n", F.explode("tokens").alias("token"))
-    # the classes of a token meet in the block of the smallest of them, whatever tokens they share with it
-    mixed = entries.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("rep").alias("head"))
-    mixed = keep(mixed.where("low < high").select(F.col("token").alias("_token"), "head"))
-    few = mixed.count() <= BROADCAST_TOKENS
-    block = entries.join(F.broadcast(mixed) if few else mixed, F.col("token") == F.col("_token"))
-    block = keep(block.groupBy("head", "rep").agg(F.max("n").alias("n")))
-    loads = block.groupBy("head").agg(F.ceil(F.sum("n") / F.lit(BLOCK_LOAD)).cast("long").alias("parts")).where("parts > 1")
-    loads = keep(loads.select(F.col("head").alias("_head"), "parts"))
-    few = loads.count() <= BROADCAST_IDS
-    block = block.join(F.broadcast(loads) if few else loads, F.col("head") == F.col("_head"), "left")
+    entries = listed.select("rep", "comp", "n", _band(F.col("n"), pct).alias("band"), F.explode("tokens").alias("token"))
+    mixed = entries.groupBy("token").agg(
+        F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("rep").alias("head"),
+        F.min("band").alias("small"), F.max("band").alias("large"), F.count(F.lit(1)).alias("members"),
+    )
+    mixed = mixed.where("low < high and (members > 2 or large - small < 2)")
+    mixed = mixed.select(F.col("token").alias("_token"), "head", (F.col("members") > CALM).alias("hot"))
+    shared = entries.join(mixed, F.col("token") == F.col("_token"))
+    # linked sets are in one band of sizes or in neighbouring ones: each class is listed in its own and in the next
+    shared = shared.select("token", "head", "hot", "rep", "comp", "n", "band", F.explode(F.array("band", F.col("band") + 1)).alias("at"))
+    # the classes of a token and band meet in the block of the smallest of them, whatever tokens they share with it
+    cell = Window.partitionBy("token", "at")
+    calm = shared.where("not hot").select(
+        "rep", "n", "at", F.min("rep").over(cell).alias("head"),
+        F.min("comp").over(cell).alias("low"), F.max("comp").over(cell).alias("high"), F.max("band").over(cell).alias("large"),
+    )
+    calm = calm.where("low < high and large = at").select("head", "at", "rep", "n")
+    block = calm.unionByName(shared.where("hot").select("head", "at", "rep", "n"))
+    block = keep(block.groupBy("head", "at", "rep").agg(F.max("n").alias("n")))
+    loads = block.groupBy("head", "at").agg(F.ceil(F.sum("n") / F.lit(BLOCK_LOAD)).cast("long").alias("parts")).where("parts > 1")
+    loads = keep(loads.select(F.col("head").alias("_head"), F.col("at").alias("_at"), "parts"))
+    block = block.join(small(loads, BROADCAST_IDS), (F.col("head") == F.col("_head")) & (F.col("at") == F.col("_at")), "left")
     parts = F.coalesce("parts", F.lit(1).cast("long"))
     # a large block is cut into parts; each pair of parts is a block of its own
     spread = block.withColumn("part", F.pmod(F.xxhash64("rep"), parts)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)))
     spread = spread.select(
-        "head",
+        "head", "at",
         (F.least("part", "other") * parts + F.greatest("part", "other")).alias("pair"),
         F.when(F.col("part") <= F.col("other"), 0).otherwise(1).cast("long").alias("side"),
         "rep",
-    )
+    )
     signs = listed.select(F.col("rep").alias("_rep"), "comp", "n", "bits")
-    signed = spread.join(signs, F.col("rep") == F.col("_rep")).select("head", "pair", "side", "rep", "comp", "n", "bits")
+    signed = spread.join(signs, F.col("rep") == F.col("_rep")).select("head", "at", "pair", "side", "rep", "comp", "n", "bits")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = signed.repartition(n, "head", "pair").sortWithinPartitions("head", "pair")
+    dealt = signed.repartition(n, "head", "at", "pair").sortWithinPartitions("head", "at", "pair")
     return dealt.mapInArrow(settled(_blocks(pct)), "a long, b long, n long").distinct()
 
 

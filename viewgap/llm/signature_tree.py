@@ -27,7 +27,7 @@ FAN = 8
 PAIRS_AT_ONCE = 1 << 17
 WORDS_AT_ONCE = 1 << 21
 #: Bits for each token of a set, and bits of the narrowest bitmap.
-SPREAD = 3
+SPREAD = 2
 NARROW = 256
 
 
