@@ -1,7 +1,9 @@
 """Substring dedup by super-k-mers.
 
 A window is ``k`` consecutive words. Its minimiser is the smallest hash among
-its runs of ``m`` words. Consecutive windows that share a minimiser travel to
+its runs of ``m`` words; runs that are common in the corpus come last in that
+order, so that a common phrase names a bucket only where a window has nothing
+rarer. Consecutive windows that share a minimiser travel to
 its bucket as one packed string, the original bytes from the first window's
 first word to the last one's last; strings for one bucket are compressed
 together. In a bucket all windows are sorted, equal ones meet, and those that
@@ -24,7 +26,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, byte_total, settle
+from viewgap.llm.common import arrow_map, byte_total, keep, settle, small
 from viewgap.llm.textbytes import U64, roll_hashes, text_chunks, word_hashes, word_spans
 
 K = 13
@@ -36,6 +38,12 @@ STEP_BYTES = 1 << 20
 #: Buckets that one task takes, and the compression level of packed strings.
 BUCKETS_A_TASK = 4
 LEVEL = 5
+#: Common runs of words that come last as minimisers: at most so many, found in one of so
+#: many documents, each with at least this share of a chunk's strings. They only balance the
+#: buckets, as the order of minimisers changes no result.
+COMMON = 4096
+ONE_IN = 16
+COMMON_SHARE = 1 / 8192
 SHIPPED = "bucket long, payload binary"
 RUNS = "doc_id long, text_key long, first long, last long"
 
@@ -112,7 +120,7 @@ def _runs(on: np.ndarray, *keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 #: Kinds of the packed columns: id, key of the text, first word, length.
-PACKED = ("<i8", "<i4", "<i4", "<i4")
+PACKED = ("<i8", "<i8", "<i4", "<i4")
 
 
 def _pack(kind: int, arrays: list[np.ndarray], text: bytes) -> bytes:
@@ -131,22 +139,40 @@ def _unpack(payload: bytes) -> tuple[int, list[np.ndarray], bytes]:
     return kind, arrays, raw[at:]
 
 
-def _ship(ids: np.ndarray, keys: np.ndarray, data: np.ndarray, offsets: np.ndarray, buckets: int, k: int, m: int) -> Iterator[tuple[int, bytes]]:
-    """Packed strings of one chunk of texts by bucket, and the windows marked within it."""
+def _minimisers(words: np.ndarray, at: np.ndarray, k: int, m: int, common: np.ndarray) -> np.ndarray:
+    """The minimiser of each window; those of ``common`` (sorted) have the highest bit set."""
+    grams = roll_hashes(words, m) >> U64(1)
+    if len(common):
+        place = np.searchsorted(common, grams)
+        place[place == len(common)] = 0
+        grams |= (common[place] == grams).astype(U64) << U64(63)
+    least = grams[at].copy()
+    for j in range(1, k - m + 1):
+        np.minimum(least, grams[at + j], out=least)
+    return least
+
+
+def _strings(ids: np.ndarray, data: np.ndarray, offsets: np.ndarray, k: int, m: int, common: np.ndarray):
+    """Windows of a chunk: (starts, ends, first, words, at, row, which are marked, minimisers)."""
     starts, ends, first, words = _hash_words(data, offsets)
     at, row = _window_starts(first, k)
+    marked = repeats(words, at, ids[row], k)
+    least = _minimisers(words, at, k, m, common) if len(at) else np.zeros(0, U64)
+    return starts, ends, first, words, at, row, marked, least
+
+
+def _ship(
+    ids: np.ndarray, keys: np.ndarray, data: np.ndarray, offsets: np.ndarray, buckets: int, k: int, m: int, common: np.ndarray
+) -> Iterator[tuple[int, bytes]]:
+    """Packed strings of one chunk of texts by bucket, and the windows marked within it."""
+    starts, ends, first, words, at, row, marked, least = _strings(ids, data, offsets, k, m, common)
     if not len(at):
         return
-    marked = repeats(words, at, ids[row], k)
     head, n = _runs(marked, at, row)
     if len(head):
         pos = at[head] - first[:-1][row[head]]
         own = row[head]
         yield int(words[at[head[0]]] % U64(buckets)), _pack(1, [ids[own], keys[own], pos, pos + n - 1 + k], b"")
-    grams = roll_hashes(words, m)
-    least = grams[at].copy()
-    for j in range(1, k - m + 1):
-        np.minimum(least, grams[at + j], out=least)
     head, n = _runs(~marked, at, row, least)
     if not len(head):
         return
@@ -185,6 +211,27 @@ def _bucket_runs(k: int):
     return run
 
 
+def common_runs(docs: DataFrame, k: int = K, m: int = M) -> np.ndarray:
+    """Hashes of the runs of ``m`` words that name the most string bytes, from one in ``ONE_IN`` documents."""
+
+    def count(batch: pa.RecordBatch):
+        ids = batch.column(0).to_numpy()
+        for row, end, data, offsets in text_chunks(batch.column(1), CHUNK_BYTES):
+            starts, ends, _, _, at, own, marked, least = _strings(ids[row:end], data, offsets, k, m, np.zeros(0, U64))
+            head, n = _runs(~marked, at, own, least)
+            if not len(head):
+                continue
+            gram, place = np.unique(least[head], return_inverse=True)
+            load = np.bincount(place, ends[at[head] + n - 1 + k - 1] - starts[at[head]]).astype(np.int64)
+            most = load >= max(load.sum() * COMMON_SHARE, 1)
+            yield pa.RecordBatch.from_arrays([pa.array(gram[most].view(np.int64)), pa.array(load[most])], ["gram", "load"])
+
+    some = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull() & (F.pmod(F.xxhash64("doc_id"), F.lit(ONE_IN)) == 0))
+    loads = arrow_map(some.select("doc_id", "text"), count, "gram long, load long").groupBy("gram").agg(F.sum("load").alias("load"))
+    top = loads.orderBy(F.desc("load"), "gram").limit(COMMON).toArrow()
+    return np.sort(top["gram"].to_numpy().astype(np.int64).view(U64))
+
+
 def repeated_runs(docs: DataFrame, k: int = K, m: int = M) -> DataFrame:
     """Runs of words [first, last) of windows that also start in a smaller document.
 
@@ -192,23 +239,28 @@ def repeated_runs(docs: DataFrame, k: int = K, m: int = M) -> DataFrame:
     Runs of one text may overlap.
     """
     buckets = max(16, -(-byte_total(docs) // BUCKET_BYTES))
+    common = common_runs(docs, k, m)
 
     def ship(batch: pa.RecordBatch):
         ids, keys = batch.column(0).to_numpy(), batch.column(2).to_numpy()
         for row, end, data, offsets in text_chunks(batch.column(1), CHUNK_BYTES):
-            got = list(_ship(ids[row:end], keys[row:end], data, offsets, buckets, k, m))
+            got = list(_ship(ids[row:end], keys[row:end], data, offsets, buckets, k, m, common))
             if got:
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in got], pa.int64()), pa.array([x[1] for x in got], pa.binary())], ["bucket", "payload"])
 
     held = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "text_key")
-    # as many tasks as the buckets need, however few partitions the session asks for
-    dealt = arrow_map(held, ship, SHIPPED).repartition(-(-buckets // BUCKETS_A_TASK), "bucket")
-    return dealt.groupBy("bucket").applyInArrow(_bucket_runs(k), RUNS)
+    # as many tasks as the buckets need, however few partitions the session asks for, and as many buckets for each
+    tasks = -(-buckets // BUCKETS_A_TASK)
+    dealt = arrow_map(held, ship, SHIPPED).withColumn("task", F.pmod("bucket", F.lit(tasks)).cast("int")).repartitionById(tasks, "task")
+    return dealt.groupBy("task", "bucket").applyInArrow(_bucket_runs(k), RUNS)
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    text = F.col("text").cast("string")
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.hash(text).cast("long").alias("text_key"))
+    """doc_id, text and text_key, which tells the texts of a repeated id apart and is 0 for all others."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    again = keep(rows.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again")))
+    key = F.when(F.col("_again").isNotNull(), F.xxhash64("text")).otherwise(F.lit(0).cast("long"))
+    return rows.join(small(again), F.col("doc_id") == F.col("_again"), "left").select("doc_id", "text", key.alias("text_key"))
 
 
 def covered(n_words: int, runs: list | None) -> np.ndarray:
@@ -228,7 +280,8 @@ def dedup_words(docs: DataFrame, k: int = K, m: int = M) -> DataFrame:
     in a document with a smaller doc_id, judged on the input. Kept words are
     joined by one space. Null and empty texts have no words. A row without id
     neither loses words nor takes any. Rows that repeat an id lose words only
-    to smaller ids, not to each other. No rows give no rows.
+    to smaller ids, not to each other. Other columns are not read, whatever
+    their names. No rows give no rows.
     """
     rows = _keyed(docs)
     runs = repeated_runs(rows, k, m).groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("first", "last")).alias("runs"))
