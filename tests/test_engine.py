@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from viewgap import cost, detect, metrics, store, threshold, train
-from viewgap.baselines.classic import IsolationForest, kmeans_distance, lof_exact, projection_density
+from viewgap.baselines.classic import IsolationForest, kmeans_distance, lof, lof_exact, mixture_energy, neighbours, projection_density
 from viewgap.functions import sql as registered
 from viewgap.nn.vgd import VGD
 from viewgap.operators import relational
@@ -72,6 +72,29 @@ def test_training_modes_agree(spark):
     assert np.isfinite(four.flat()).all() and len(losses) == 1
 
 
+def test_training_takes_all_inputs_without_one_reducer(spark):
+    packed = pack(split(wave(spark, 2000)), 20)
+    make = partial(VGD, config=VGDConfig(**TINY))
+    dealt, parts = train.dealt_inputs(packed, 20, 7)
+    assert parts == 7 and dealt.count() == packed.count() and dealt.rdd.getNumPartitions() == 7
+    plan = train.sample_inputs(packed, 10)._jdf.queryExecution().executedPlan().toString()
+    assert "SinglePartition" not in plan and "TakeOrdered" not in plan
+    assert 0 < train.sample_inputs(packed, 50).count() < packed.count() and train.sample_inputs(packed, 50).count() == train.sample_inputs(packed, 50).count()
+    assert train.sample_inputs(packed, None) is packed and train.sample_inputs(packed, 10**6).count() == packed.count()
+    # more parts than one node of the tree takes: the losses still come back
+    model, losses = train.fit_average(packed, make, 20, partitions=40, epochs=2)
+    assert len(losses) == 2 and np.isfinite(losses).all() and np.isfinite(model.flat()).all()
+    assert train.fit_average(packed.limit(0), make, 20, partitions=2)[1] == []
+
+
+def test_ids_with_bars_stay_apart(spark):
+    rows = spark.createDataFrame([("a|b", t, [float(t)], 0, "train" if t < 5 else "test") for t in range(8)], "series_id string, t long, x array<double>, y int, split string")
+    assert {(r.series_id, r.split) for r in detect.pack_by_split(rows, 4).collect()} == {("a|b", "train"), ("a|b", "test")}
+    table = spark.createDataFrame([("a|b", "c", 1.0), ("a", "b|c", 2.0), ("a", None, 3.0)], "k1 string, k2 string, v double")
+    built = build(table, SeriesSpec(features=(("v", "v"),), keys=("k1", "k2"), order=("v",)))
+    assert built.select("series_id").distinct().count() == 3
+
+
 def test_tree_mean(spark):
     rows = [(k, np.full(3, float(k)).astype("<f8").tobytes(), 1.0 + k % 3) for k in range(100)]
     frame = spark.createDataFrame(rows, "part long, vector binary, weight double")
@@ -147,6 +170,33 @@ def test_lof_matches_plain_python(spark):
     assert all(got[i] == pytest.approx(np.mean([lrd[j] for _, j in near[i]]) / lrd[i]) for i in range(30))
 
 
+def test_lof_over_whole_series_finds_true_neighbours(spark):
+    rng = np.random.default_rng(3)
+    x = np.concatenate([rng.standard_normal((500, 6)), 4 + 0.3 * rng.standard_normal((300, 6)), [[2.0] * 6, [9.0] * 6], np.full((60, 6), 30.0)])
+    rows = spark.createDataFrame([("s", t, [float(v) for v in x[t]], 0) for t in range(len(x))], "series_id string, t long, x array<double>, y int")
+    named = rows.withColumn("id", F.struct("series_id", "t"))
+    near = {r.id.t: {c.id.t for c in r.near} for r in neighbours(named, named, 10).collect()}
+    d = np.round(np.linalg.norm(x[:, None] - x[None], axis=2), 9)
+    np.fill_diagonal(d, np.inf)
+    # a neighbour as near as the tenth counts, as ties are many
+    far = np.sort(d, axis=1)[:, 9]
+    assert all(len(near[i]) == 10 for i in range(len(x)))
+    assert np.mean([np.mean([d[i, j] <= far[i] for j in near[i]]) for i in range(len(x))]) >= 0.9
+    score = {r.t: r.score for r in lof(rows, 10).collect()}
+    assert len(score) == len(x) and sorted(score, key=score.get)[-1] == 801 and score[800] > 1.5
+    # against training rows only
+    train_rows = rows.where("t < 800")
+    assert {r.t for r in lof(rows.where("t < 802"), 10, train_rows).orderBy(F.desc("score")).limit(1).collect()} == {801}
+
+
+def test_mixture_is_a_density(spark):
+    rng = np.random.default_rng(1)
+    x = np.concatenate([rng.standard_normal((200, 2)), 8 + rng.standard_normal((200, 2)), [[40.0, -40.0]]])
+    rows = spark.createDataFrame([("s", t, [float(v) for v in x[t]], 0) for t in range(len(x))], "series_id string, t long, x array<double>, y int")
+    got = {r.t: r.score for r in mixture_energy(rows, 2).collect()}
+    assert max(got, key=got.get) == 400 and got[400] > max(v for t, v in got.items() if t != 400) + 1
+
+
 def test_forest_and_clusters_see_an_outlier(spark):
     rng = np.random.default_rng(0)
     x = np.concatenate([rng.standard_normal((300, 2)), [[9.0, 9.0]]])

@@ -7,37 +7,111 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.ml.clustering import GaussianMixture, KMeans
-from pyspark.ml.functions import array_to_vector, vector_to_array
+from pyspark.ml.functions import array_to_vector
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from viewgap.session import keep
+
 
 def _distance(a: Column, b: Column) -> Column:
     return F.sqrt(F.aggregate(F.zip_with(a, b, lambda u, v: (u - v) * (u - v)), F.lit(0.0), lambda s, v: s + v))
 
 
+def _chunk_factor(x: np.ndarray, k: int) -> np.ndarray:
+    """Local outlier factors of one chunk's vectors; ties go to the earlier one."""
+    if len(x) < 2:
+        return np.full(len(x), np.nan)
+    d = np.round(np.sqrt(((x[:, None, :] - x[None, :, :]) ** 2).sum(axis=2)), 9)
+    np.fill_diagonal(d, np.inf)
+    near = np.argsort(d, axis=1, kind="stable")[:, : min(k, len(x) - 1)]
+    far = np.take_along_axis(d, near, axis=1)
+    density = near.shape[1] / np.maximum(np.maximum(far, far[:, -1][near]).sum(axis=1), 1e-12)
+    return density[near].mean(axis=1) / density
+
+
 def lof_exact(series: DataFrame, k: int = 20, chunk: int = 100) -> DataFrame:
-    """Local outlier factor within chunks of a series, exactly; chunks bound the pairs.
+    """Local outlier factor within chunks of ``chunk`` observations in time, exactly.
 
-    Neighbours are the k nearest in the chunk, ties to the earlier
-    observation. Returns series_id, t, y and score.
+    This is a factor local in time: neighbours come from the same chunk only.
+    ``lof`` looks for them in the whole series. A chunk of one observation has
+    no neighbours and no row. Returns series_id, t, y and score.
     """
-    rows = series.withColumn("chunk", F.floor(F.col("t") / chunk))
-    other = rows.select(F.col("series_id").alias("s2"), F.col("chunk").alias("c2"), F.col("t").alias("t2"), F.col("x").alias("x2"))
-    same = (F.col("series_id") == F.col("s2")) & (F.col("chunk") == F.col("c2")) & (F.col("t") != F.col("t2"))
-    pairs = rows.join(other, same).select("series_id", "chunk", "t", "t2", F.round(_distance(F.col("x"), F.col("x2")), 9).alias("d"))
-    near = pairs.withColumn("n", F.row_number().over(Window.partitionBy("series_id", "chunk", "t").orderBy("d", "t2"))).where(F.col("n") <= k)
-    reach = near.groupBy("series_id", "chunk", "t").agg(F.max("d").alias("k_dist"))
-    joined = near.join(reach.select(F.col("series_id").alias("s3"), F.col("chunk").alias("c3"), F.col("t").alias("t3"), F.col("k_dist").alias("k2")),
-                       (F.col("series_id") == F.col("s3")) & (F.col("chunk") == F.col("c3")) & (F.col("t2") == F.col("t3")))
-    density = joined.groupBy("series_id", "chunk", "t").agg((F.count(F.lit(1)) / F.greatest(F.sum(F.greatest("d", "k2")), F.lit(1e-12))).alias("lrd"))
-    theirs = density.select(F.col("series_id").alias("s4"), F.col("chunk").alias("c4"), F.col("t").alias("t4"), F.col("lrd").alias("lrd2"))
-    ratio = near.join(theirs, (F.col("series_id") == F.col("s4")) & (F.col("chunk") == F.col("c4")) & (F.col("t2") == F.col("t4")))
-    mean = ratio.groupBy("series_id", "chunk", "t").agg(F.avg("lrd2").alias("near_lrd"))
-    return (
-        rows.join(density, ["series_id", "chunk", "t"]).join(mean, ["series_id", "chunk", "t"])
-        .select("series_id", "t", "y", (F.col("near_lrd") / F.col("lrd")).alias("score"))
-    )
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("t")
+        score = _chunk_factor(np.array(table["x"].to_pylist(), dtype=float).reshape(table.num_rows, -1), k)
+        return table.select(["series_id", "t", "y"]).append_column("score", pa.array(score)).filter(pa.array(~np.isnan(score)))
+
+    rows = series.select("series_id", F.col("t").cast("long").alias("t"), F.col("y").cast("int").alias("y"), "x", F.floor(F.col("t") / chunk).alias("chunk"))
+    return rows.groupBy("series_id", "chunk").applyInArrow(run, "series_id string, t long, y int, score double")
+
+
+def _along(rng: np.random.Generator, width: int) -> Column:
+    """A random direction's coordinate of x."""
+    r = rng.standard_normal(width)
+    return F.aggregate(F.zip_with("x", F.array(*[F.lit(float(v)) for v in r / np.linalg.norm(r)]), lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
+
+
+def neighbours(rows: DataFrame, base: DataFrame, k: int, directions: int = 8, reach: int = 32, seed: int = 7) -> DataFrame:
+    """id and near (array of struct(d, id)): the nearest rows of ``base`` to each of ``rows``.
+
+    Both have a unique id and x. Candidates stand within ``reach`` places of a
+    row in the order along one of ``directions`` random projections; their
+    distances are exact. The order is cut into ranges, so no task holds more
+    than its range, and no bucket can be crowded: equal vectors have
+    consecutive places.
+    """
+    width = len(base.select("x").first()["x"])
+    rng = np.random.default_rng(seed)
+    found = []
+    every = rows.select("id", "x", F.lit(True).alias("asks"), F.lit(False).alias("known"))
+    every = every.unionByName(base.select("id", "x", F.lit(False).alias("asks"), F.lit(True).alias("known")))
+    every = keep(every.groupBy("id").agg(F.first("x").alias("x"), F.max("asks").alias("asks"), F.max("known").alias("known")))
+    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    for _ in range(directions):
+        placed = every.withColumn("place", _along(rng, width)).repartitionByRange(n, "place", "id").withColumn("range", F.spark_partition_id())
+        around = Window.partitionBy("range").orderBy("place", "id").rowsBetween(-reach, reach)
+        listed = placed.withColumn("near", F.collect_list(F.when(F.col("known"), F.struct("id", "x"))).over(around)).where("asks")
+        found.append(listed.select("id", F.explode(F.transform(F.filter("near", lambda c: c["id"] != F.col("id")), lambda c: F.struct(F.round(_distance(F.col("x"), c["x"]), 9).alias("d"), c["id"].alias("id")))).alias("c")))
+    pairs = found[0]
+    for more in found[1:]:
+        pairs = pairs.unionByName(more)
+    return pairs.groupBy("id").agg(F.slice(F.array_sort(F.collect_set("c")), 1, k).alias("near"))
+
+
+def lof(series: DataFrame, k: int = 20, train: DataFrame | None = None, directions: int = 8, reach: int = 32, seed: int = 7) -> DataFrame:
+    """Local outlier factor over whole series, against the observations of ``train`` or all.
+
+    Neighbours are sought by ``neighbours``; distances and densities are exact
+    for those found. An observation is never its own neighbour. Returns
+    series_id, t, y and score.
+    """
+    def named(frame: DataFrame) -> DataFrame:
+        return frame.withColumn("id", F.struct("series_id", F.col("t").cast("long").alias("t")))
+
+    rows, base = named(series), named(train if train is not None else series)
+    near = keep(neighbours(rows, base, k, directions, reach, seed))
+    width = near.select("id", F.element_at("near", -1)["d"].alias("k_dist"))
+    # the base's own density needs its own neighbours; rows of the series have theirs already
+    links = near.select("id", F.explode("near").alias("c")).select("id", "c.d", F.col("c.id").alias("other"))
+    if train is not None:
+        own = keep(neighbours(base, base, k, directions, reach, seed))
+        width = own.select("id", F.element_at("near", -1)["d"].alias("k_dist"))
+        base_links = own.select("id", F.explode("near").alias("c")).select("id", "c.d", F.col("c.id").alias("other"))
+    else:
+        base_links = links
+
+    def density(pairs: DataFrame) -> DataFrame:
+        met = pairs.join(width.select(F.col("id").alias("w"), "k_dist"), F.col("other") == F.col("w"))
+        return met.groupBy("id").agg((F.count(F.lit(1)) / F.greatest(F.sum(F.greatest("d", "k_dist")), F.lit(1e-12))).alias("lrd"))
+
+    base_density = keep(density(base_links))
+    own_density = density(links) if train is not None else base_density
+    ratio = links.join(base_density.select(F.col("id").alias("w"), F.col("lrd").alias("lrd2")), F.col("other") == F.col("w"))
+    mean = ratio.groupBy("id").agg(F.avg("lrd2").alias("near_lrd"))
+    scored = own_density.join(mean, "id").select("id", (F.col("near_lrd") / F.col("lrd")).alias("score"))
+    return rows.select("id", "series_id", "t", "y").join(scored, "id").select("series_id", "t", "y", "score")
 
 
 def projection_density(series: DataFrame, bucket: float, tables: int = 4, seed: int = 7) -> DataFrame:
@@ -159,7 +233,22 @@ def kmeans_distance(series: DataFrame, k: int = 5, seed: int = 7) -> DataFrame:
 
 
 def mixture_energy(series: DataFrame, k: int = 3, seed: int = 7) -> DataFrame:
-    """Surprise under a Gaussian mixture of the vectors: less likely than the likeliest component's share."""
+    """Negative log density under a Gaussian mixture of the vectors: high where no component is near."""
     rows = series.withColumn("v", array_to_vector("x"))
     model = GaussianMixture(k=k, seed=seed, featuresCol="v", probabilityCol="p", maxIter=20).fit(rows)
-    return model.transform(rows).select("series_id", "t", "y", (1.0 - F.array_max(vector_to_array("p"))).alias("score"))
+    parts = []
+    for weight, g in zip(model.weights, model.gaussiansDF.collect(), strict=True):
+        if weight > 0:
+            cov = g["cov"].toArray() + 1e-6 * np.eye(len(g["mean"].toArray()))
+            sign, log_det = np.linalg.slogdet(cov)
+            parts.append((np.log(weight) - 0.5 * (len(cov) * np.log(2 * np.pi) + (log_det if sign > 0 else 0.0)), g["mean"].toArray(), np.linalg.pinv(cov)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x = batch.column("x").flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+            logs = np.stack([head - 0.5 * np.einsum("nd,de,ne->n", x - m, inverse, x - m) for head, m, inverse in parts])
+            most = logs.max(axis=0)
+            score = -(most + np.log(np.exp(logs - most).sum(axis=0)))
+            yield pa.RecordBatch.from_arrays([batch.column("series_id"), batch.column("t"), batch.column("y"), pa.array(score)], ["series_id", "t", "y", "score"])
+
+    return series.select("series_id", F.col("t").cast("long").alias("t"), F.col("y").cast("int").alias("y"), "x").mapInArrow(run, "series_id string, t long, y int, score double")

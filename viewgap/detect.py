@@ -13,17 +13,20 @@ from viewgap.series import pack
 from viewgap.session import keep
 
 
-def fit(packed: DataFrame, config: VGDConfig, mode: str = "average", partitions: int = 4) -> tuple[VGD, list[float]]:
-    """A detector trained on the training inputs; ``mode`` is local, average or sync."""
+def fit(packed: DataFrame, config: VGDConfig, mode: str = "average", partitions: int | None = None) -> tuple[VGD, list[float]]:
+    """A detector trained on the training inputs; ``mode`` is local, average or sync.
+
+    ``local`` takes about ``config.sample_cap`` inputs, the others all.
+    """
     make = partial(VGD, config=config)
     rows = packed.where("split = 'train'")
     match mode:
         case "local":
             return train.fit_local(rows, make, config.length, config.sample_cap, config.seed)
         case "average":
-            return train.fit_average(rows, make, config.length, partitions, config.sample_cap, config.seed)
+            return train.fit_average(rows, make, config.length, partitions, None, config.seed)
         case "sync":
-            return train.fit_sync(rows, make, config.length, partitions, config.sample_cap, config.seed)
+            return train.fit_sync(rows, make, config.length, partitions or 4, None, config.seed)
     raise ValueError(f"no mode {mode}")
 
 
@@ -36,10 +39,11 @@ def pack_by_split(series: DataFrame, length: int) -> DataFrame:
 
     named = series.withColumn("series_id", F.concat_ws("|", "series_id", "split"))
     packed = pack(named, length)
-    return packed.withColumn("series_id", F.split("series_id", r"\|")[0])
+    # the split's name has no bar, so what stands before the last one is the series
+    return packed.withColumn("series_id", F.regexp_replace("series_id", r"\|[^|]*$", ""))
 
 
-def detect(series: DataFrame, config: VGDConfig, mode: str = "average", partitions: int = 4, by: list[str] | None = None) -> DataFrame:
+def detect(series: DataFrame, config: VGDConfig, mode: str = "average", partitions: int | None = None, by: list[str] | None = None) -> DataFrame:
     """series_id, t, split, score, delta, pred and y; trained on the training split, threshold from validation."""
     packed = keep(pack_by_split(series, config.length))
     model, _ = fit(packed, config, mode, partitions)

@@ -6,6 +6,7 @@
 from __future__ import annotations
 
 from abc import ABC, abstractmethod
+from collections.abc import Callable
 
 import numpy as np
 
@@ -37,8 +38,8 @@ class Detector(ABC):
         adam.step()
         return value
 
-    def fit(self, x: np.ndarray, keep: np.ndarray, seed: int = 0) -> list[float]:
-        """Adam over shuffled batches; the loss of every step."""
+    def fit(self, x: np.ndarray, keep: np.ndarray, seed: int = 0, after: Callable[[int, float], None] | None = None) -> list[float]:
+        """Adam over shuffled batches; the loss of every step, which ``after`` is told of as it comes."""
         self.prepare(x, keep)
         adam, rng, trace = Adam(self.params, self.rate), np.random.default_rng(seed), []
         for epoch in range(self.epochs):
@@ -46,6 +47,8 @@ class Detector(ABC):
             for at in range(0, len(order), self.batch):
                 pick = order[at : at + self.batch]
                 trace.append(self.train_step(x[pick], keep[pick], adam, epoch))
+                if after is not None:
+                    after(len(trace) - 1, trace[-1])
         return trace
 
     def state(self) -> dict[str, np.ndarray]:

@@ -8,8 +8,10 @@ stand-ins are not reproductions of the published numbers.
 from __future__ import annotations
 
 import time
-from functools import reduce
+from collections.abc import Iterator
+from functools import partial, reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,6 +20,7 @@ from viewgap.baselines.networks import NETWORKS
 from viewgap.nn.vgd import VGD
 from viewgap.plans import models as M
 from viewgap.presets import MASK_VARIANTS, MODEL_VARIANTS, OTHER_VARIANTS, VGDConfig, preset
+from viewgap.session import keep
 from viewgap.sources import datasets as D
 
 SETS = ("plant_daily", "server_hourly", "fleet", "probe_vectors", "labelled_feed")
@@ -32,9 +35,10 @@ def full(dataset: str, **changes) -> VGDConfig:
     return preset(dataset, **changes)
 
 
-def main_comparison(spark, sf_dir, datasets=SETS, models=M.MODELS, bp=None) -> DataFrame:
-    """Every model on every dataset."""
-    return union([M.figures(spark, sf_dir, d, m, bp) for d in datasets for m in models])
+def main_comparison(spark, sf_dir, datasets=SETS, models=(*M.MODELS, "VGD_raw"), config=M.small, bp=None) -> DataFrame:
+    """Every model on every dataset, with the published share flagged unless ``bp`` says otherwise."""
+    # each cell is written once, so that the union holds results and no plans
+    return union([keep(M.figures(spark, sf_dir, d, m, bp, config(d))) for d in datasets for m in models])
 
 
 def ablation(spark, sf_dir, variants: dict, datasets=SETS, config=M.small, bp=None) -> DataFrame:
@@ -42,18 +46,25 @@ def ablation(spark, sf_dir, variants: dict, datasets=SETS, config=M.small, bp=No
     parts = []
     for d in datasets:
         for name, change in {"full": {}, **variants}.items():
-            parts.append(M.figures(spark, sf_dir, d, "VGD", bp, config(d, **change), name))
+            parts.append(keep(M.figures(spark, sf_dir, d, "VGD", bp, config(d, **change), name)))
     report = union(parts)
-    return metrics.delta(report.persist()).join(report.select("dataset", "model", "p", "r", "f1_raw"), ["dataset", "model"])
+    return metrics.delta(report).join(report.select("dataset", "model", "p", "r", "f1_raw"), ["dataset", "model"])
 
 
 def sensitivity(spark, sf_dir, field: str, values, dataset: str = "fleet", config=M.small, bp=None) -> DataFrame:
     """F1 as one setting moves."""
-    parts = [M.figures(spark, sf_dir, dataset, "VGD", bp, config(dataset, **{field: v}), f"{field}={v}") for v in values]
+    parts = [keep(M.figures(spark, sf_dir, dataset, "VGD", bp, config(dataset, **{field: v}), f"{field}={v}")) for v in values]
     return union(parts).select("dataset", F.lit(field).alias("setting"), F.split("model", "=")[1].alias("value"), "p", "r", "f1", "f1_raw")
 
 
-GRIDS = {"time_pct": range(5, 96, 10), "freq_pct": range(10, 91, 10), "window": (1, 5, 10, 20), "layers": (1, 2, 3), "dim": (8, 16, 32)}
+GRIDS = {"time_pct": range(5, 96, 10), "freq_pct": range(10, 91, 10), "window": (1, 5, 10, 20), "layers": (1, 2, 3, 4, 5), "dim": (16, 32, 64, 128, 256)}
+#: The stand-ins of the datasets that the published sweeps use.
+SWEPT = ("probe_vectors", "fleet")
+
+
+def sweep(spark, sf_dir, field: str, config=M.small, bp=None, datasets=SWEPT) -> DataFrame:
+    """All points of one setting's grid on every swept dataset."""
+    return union([sensitivity(spark, sf_dir, field, GRIDS[field], d, config, bp) for d in datasets])
 
 
 def case_study(spark, sf_dir, models=("VGD", "DCdetector"), bp=500) -> DataFrame:
@@ -62,41 +73,75 @@ def case_study(spark, sf_dir, models=("VGD", "DCdetector"), bp=500) -> DataFrame
     return union(parts).where("split = 'test'").select("dataset", "model", "series_id", "t", "score", "delta", "pred", "y")
 
 
-def shift_study(spark, sf_dir, dataset="labelled_feed") -> DataFrame:
+SHIFTED = (("view_gap", "VGD", {}), ("reconstruction", "VGD", {"score": "reconstruction"}), ("TimesNet", "TimesNet", {}))
+
+
+def _shift_scores(spark, sf_dir, dataset, config):
+    return [(name, keep(M.scores(spark, sf_dir, dataset, model, config(dataset, **change)))) for name, model, change in SHIFTED]
+
+
+def shift_study(spark, sf_dir, dataset="labelled_feed", config=M.small) -> DataFrame:
     """Distance between the score curves of validation and test, for three kinds of score."""
     parts = []
-    for name, model, change in (("view_gap", "VGD", {}), ("reconstruction", "VGD", {"score": "reconstruction"}), ("TimesNet", "TimesNet", None)):
-        s = M.scores(spark, sf_dir, dataset, model, M.small(dataset, **change) if change is not None else None)
-        gap = metrics.cdf_gap(metrics.score_cdf(s.persist()))
-        parts.append(gap.select(F.lit(name).alias("model"), "sup_gap", "area_gap"))
+    for name, s in _shift_scores(spark, sf_dir, dataset, config):
+        gap = metrics.cdf_gap(metrics.score_cdf(s))
+        parts.append(keep(gap.select(F.lit(name).alias("model"), "sup_gap", "area_gap")))
     return union(parts)
 
 
+def shift_curves(spark, sf_dir, dataset="labelled_feed", config=M.small) -> DataFrame:
+    """The curves themselves: shares of validation and test scores up to each of the bars."""
+    return union([keep(metrics.score_cdf(s).withColumn("model", F.lit(name))) for name, s in _shift_scores(spark, sf_dir, dataset, config)])
+
+
 def abnormal_bias(spark, sf_dir) -> DataFrame:
     """Mean reconstruction error at injected anomalies and elsewhere."""
     s = M.scores(spark, sf_dir, "spike_carrier", "TimesNet")
     return metrics.separation(s.where("split = 'train'")).withColumn("model", F.lit("TimesNet"))
 
 
-def efficiency(spark, sf_dir, dataset="fleet", models=("TimesNet", "GPT4TS", "TranAD", "AnoTran", "DCdetector"), inputs: int = 64) -> DataFrame:
-    """Training inputs per second and peak memory of a worker, model by model, on one bounded sample."""
-    import resource
-    from functools import partial
-
-    rows = train.sample_inputs(M.packed(spark, sf_dir, dataset).where("split = 'train'"), inputs).persist()
-    x, keep = train.read_inputs(rows, 100)
-    makers = {"VGD": partial(VGD, config=M.small(dataset, epochs=1)), "no_fft": partial(VGD, config=M.small(dataset, epochs=1, engine="loop"))}
-    makers |= {m: partial(NETWORKS[m], dim=M.SMALL["dim"], epochs=1) for m in models}
-    out = []
-    for name, make in makers.items():
-        begin = time.perf_counter()
-        model = make(x.shape[2])
-        model.fit(x, keep)
-        seconds = time.perf_counter() - begin
-        size = sum(p.data.nbytes for p in model.params.values())
-        peak = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024
-        out.append((name, float(len(x) / seconds), float(size / 1e6), float(peak)))
-    return spark.createDataFrame(out, "model string, inputs_per_second double, parameters_mb double, peak_mb_so_far double")
+EFFICIENT = ("VGD", "no_fft", "TimesNet", "GPT4TS", "TranAD", "AnoTran", "DCdetector")
+
+
+def efficiency(spark, sf_dir, dataset="fleet", models=EFFICIENT, inputs: int = 512, repeats: int = 3, config=M.small) -> DataFrame:
+    """Training speed and memory in one task, model by model, with F1 on the whole dataset.
+
+    Speed: the median over ``repeats`` passes of a fresh model over a bounded
+    sample, after a first pass that does not count, and their spread. Memory:
+    the peak of what one pass allocates, from a pass of its own.
+    """
+    rows = train.sample_inputs(keep(M.packed(spark, sf_dir, dataset).where("split = 'train'")), inputs)
+    x, real = train.read_inputs(rows, 100)
+    c = config(dataset, epochs=1)
+    makers = {"VGD": partial(VGD, config=c), "no_fft": partial(VGD, config=c.with_(engine="loop"))}
+    makers = {m: makers.get(m) or partial(NETWORKS[m], dim=c.dim, batch=c.batch, rate=c.rate, epochs=1) for m in models}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import tracemalloc
+
+        for batch in batches:
+            for name in batch.column(0).to_pylist():
+                seconds = []
+                for _ in range(repeats + 1):
+                    model = makers[name](x.shape[2])
+                    begin = time.perf_counter()
+                    model.fit(x, real)
+                    seconds.append(time.perf_counter() - begin)
+                model = makers[name](x.shape[2])
+                tracemalloc.start()
+                model.fit(x, real)
+                peak = tracemalloc.get_traced_memory()[1] / 1e6
+                tracemalloc.stop()
+                speed = sorted(len(x) / s for s in seconds[1:])
+                size = sum(p.data.nbytes for p in model.params.values()) / 1e6
+                values = (speed[len(speed) // 2], speed[-1] - speed[0], size, peak)
+                yield pa.RecordBatch.from_arrays([pa.array([name]), *[pa.array([float(v)]) for v in values]], ["model", "inputs_per_second", "spread", "parameters_mb", "peak_mb"])
+
+    names = spark.createDataFrame([(m,) for m in models], "model string").coalesce(1)
+    speed = keep(names.mapInArrow(run, "model string, inputs_per_second double, spread double, parameters_mb double, peak_mb double"))
+    change = {"no_fft": ("VGD", {"engine": "loop"})}
+    accuracy = union([keep(M.figures(spark, sf_dir, dataset, change.get(m, (m,))[0], None, config(dataset, **change.get(m, (m, {}))[1]), m)) for m in models])
+    return speed.join(accuracy.select("model", "f1"), "model")
 
 
 def hypotheses(spark, sf_dir, datasets=("spike_carrier", "season_single")) -> DataFrame:
@@ -112,10 +157,6 @@ def hypotheses(spark, sf_dir, datasets=("spike_carrier", "season_single")) -> Da
     return spark.createDataFrame(rows, "statement string, winner string, other string, f1_difference double, verdict string")
 
 
-def _one(dataset: str, variants: dict):
-    return lambda spark, sf_dir: ablation(spark, sf_dir, variants, (dataset,), bp=500)
-
-
 def injected_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How well the training-free dispersion score finds each kind of injected anomaly."""
     from viewgap import threshold
@@ -133,20 +174,18 @@ def injected_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
-    "main_comparison": lambda s, d: main_comparison(s, d, ("server_hourly", "spike_carrier"), ("VGD", "IForest", "DSVDD", "USAD", "TranAD", "DCdetector"), 500),
-    "ablation_model": _one("server_hourly", MODEL_VARIANTS),
-    "ablation_mask": _one("spike_carrier", MASK_VARIANTS),
-    "ablation_other": _one("server_hourly", OTHER_VARIANTS),
-    "sensitivity_time_pct": lambda s, d: sensitivity(s, d, "time_pct", (5, 35, 65, 95), "server_hourly", bp=500),
-    "sensitivity_freq_pct": lambda s, d: sensitivity(s, d, "freq_pct", (10, 40, 70, 90), "server_hourly", bp=500),
-    "sensitivity_window": lambda s, d: sensitivity(s, d, "window", (1, 5, 10, 20), "server_hourly", bp=500),
-    "sensitivity_layers": lambda s, d: sensitivity(s, d, "layers", (1, 2, 3), "server_hourly", bp=500),
-    "sensitivity_dim": lambda s, d: sensitivity(s, d, "dim", (8, 16, 32), "server_hourly", bp=500),
+    "main_comparison": main_comparison,
+    "macro_average": lambda s, d: metrics.macro_average(main_comparison(s, d)),
+    "ablation_model": lambda s, d: ablation(s, d, MODEL_VARIANTS),
+    "ablation_mask": lambda s, d: ablation(s, d, MASK_VARIANTS),
+    "ablation_other": lambda s, d: ablation(s, d, OTHER_VARIANTS, ("server_hourly",)),
+    **{f"sensitivity_{f}": (lambda s, d, f=f: sweep(s, d, f)) for f in GRIDS},
     "case_study": case_study,
-    "shift_study": lambda s, d: shift_study(s, d, "server_hourly"),
+    "shift_study": shift_study,
+    "shift_curves": shift_curves,
     "abnormal_bias": abnormal_bias,
     "efficiency": efficiency,
-    "hypotheses": lambda s, d: hypotheses(s, d, ("spike_carrier",)),
+    "hypotheses": hypotheses,
     "injected_kinds": injected_kinds,
 }
 ORACLE_SQL: dict[str, str] = {}

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import partial
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -15,10 +16,13 @@ from viewgap.presets import VGDConfig, preset
 from viewgap.session import keep
 from viewgap.sources import datasets as D
 
-#: A small network for queries; experiments take the published sizes as arguments.
-SMALL = {"dim": 16, "layers": 1, "rate": 1e-3, "epochs": 2, "batch": 16}
+#: A small network for queries; experiments take the published sizes as arguments. All networks,
+#: the detector included, train alike: standardised features, these rates, epochs and batches, all inputs.
+SMALL = {"dim": 16, "layers": 1, "rate": 2e-3, "epochs": 3, "batch": 16, "prep": "standard"}
 CLASSIC = ("LOF", "IForest", "zscore", "kmeans", "mixture", "projection_density")
 MODELS = ("VGD", *CLASSIC[:2], *NETWORKS)
+#: Parts that networks of the registered queries train on side by side.
+PARTS = 4
 
 
 def small(dataset: str, **changes) -> VGDConfig:
@@ -29,22 +33,30 @@ def packed(spark: SparkSession, sf_dir: str, dataset: str, length: int = 100) ->
     return detect.pack_by_split(D.load(spark, sf_dir, dataset), length)
 
 
-def network_scores(rows: DataFrame, make, name: str, length: int = 100, cap: int = 5000, seed: int = 42) -> DataFrame:
-    model, _ = train.fit_local(rows.where("split = 'train'"), make, length, cap, seed)
+def network_scores(rows: DataFrame, make, name: str, length: int = 100, seed: int = 42, parts: int | None = PARTS) -> DataFrame:
+    """Scores of a network trained on all training inputs, part by part."""
+    rows = keep(rows)
+    model, _ = train.fit_average(rows.where("split = 'train'"), make, length, parts, None, seed)
     return train.score(rows, model, length, name)
 
 
 def scores(spark: SparkSession, sf_dir: str, dataset: str, model: str, config: VGDConfig | None = None) -> DataFrame:
-    """model, series_id, t, split, score and y of any model on any dataset."""
+    """model, series_id, t, split, score and y of any model on any dataset.
+
+    ``VGD_raw`` is the detector on raw features. A ``config`` sets the width,
+    rate, epochs and batch of every network, the baselines included.
+    """
+    c = config or small(dataset)
     if model in NETWORKS:
-        return network_scores(packed(spark, sf_dir, dataset), partial(NETWORKS[model], dim=SMALL["dim"], batch=SMALL["batch"]), model)
-    if model == "VGD":
-        c = config or small(dataset)
-        return network_scores(packed(spark, sf_dir, dataset, c.length), partial(VGD, config=c), model, c.length, c.sample_cap, c.seed)
+        make = partial(NETWORKS[model], dim=c.dim, batch=c.batch, rate=c.rate, epochs=c.epochs)
+        return network_scores(packed(spark, sf_dir, dataset), make, model)
+    if model in ("VGD", "VGD_raw"):
+        c = c.with_(prep="none") if model == "VGD_raw" else c
+        return network_scores(packed(spark, sf_dir, dataset, c.length), partial(VGD, config=c), model, c.length, c.seed)
     series = D.load(spark, sf_dir, dataset)
     parts = series.select("series_id", "t", "split")
     got = {
-        "LOF": lambda: classic.lof_exact(series, k=20),
+        "LOF": lambda: classic.lof(series, k=20, train=series.where("split = 'train'"), directions=4, reach=24),
         "IForest": lambda: classic.iforest(series, train=series.where("split = 'train'")),
         "kmeans": lambda: classic.kmeans_distance(series),
         "mixture": lambda: classic.mixture_energy(series),
@@ -93,15 +105,28 @@ def vgd_sync(spark, sf_dir):
     """A few steps with gradients summed over partitions."""
     c = small("server_hourly")
     rows = packed(spark, sf_dir, "server_hourly").where("split = 'train'")
-    _, losses = train.fit_sync(rows, partial(VGD, config=c), c.length, 2, c.sample_cap, c.seed, steps=3)
+    _, losses = train.fit_sync(rows, partial(VGD, config=c), c.length, 2, None, c.seed, steps=3)
     return spark.createDataFrame(list(enumerate(map(float, losses))), "step long, gap double")
 
 
 def training_trace(spark, sf_dir):
-    """The gap at each step."""
+    """The gap at each step, and its means over the normal and the abnormal training observations after it."""
     c = small("spike_carrier")
-    _, losses = train.fit_local(packed(spark, sf_dir, "spike_carrier").where("split = 'train'"), partial(VGD, config=c), c.length, c.sample_cap, c.seed)
-    return spark.createDataFrame(list(enumerate(map(float, losses))), "step long, gap double")
+    rows = keep(packed(spark, sf_dir, "spike_carrier").where("split = 'train'"))
+    chosen = train.sample_inputs(rows, c.sample_cap, c.seed)
+    x, real = train.read_inputs(chosen, c.length)
+    y = np.zeros(real.shape, dtype=bool)
+    for k, r in enumerate(chosen.select("y").orderBy("series_id", "win").collect()):
+        y[k, : len(r["y"])] = [bool(v) for v in r["y"]]
+    model, made = VGD(x.shape[2], c), []
+
+    def after(step: int, loss: float) -> None:
+        gap = model.score(x, real)
+        mean = lambda on: float(gap[on].mean()) if on.any() else None
+        made.append((step, float(loss), mean(real & ~y), mean(real & y)))
+
+    model.fit(x, real, c.seed, after)
+    return spark.createDataFrame(made, "step long, gap double, normal_gap double, abnormal_gap double")
 
 
 QUERIES = (

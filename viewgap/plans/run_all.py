@@ -12,24 +12,31 @@ from viewgap import metrics, session
 from viewgap.plans import experiments as X
 from viewgap.plans import models as M
 from viewgap.presets import MASK_VARIANTS, MODEL_VARIANTS, OTHER_VARIANTS
+from viewgap.session import keep
 
-BP = 500
 
 
 def studies(config) -> dict:
-    """Each experiment as a function of (spark, sf_dir)."""
-    wide = {f"sensitivity_{f}": (lambda s, d, f=f, g=g: X.sensitivity(s, d, f, g, "server_hourly", config, BP)) for f, g in X.GRIDS.items()}
+    """Each experiment as a function of (spark, sf_dir); ``config`` sets the networks of all of them."""
+    compared: dict = {}
+
+    def comparison(s, d):
+        # written once, read by the average too
+        if d not in compared:
+            compared[d] = keep(X.main_comparison(s, d, config=config))
+        return compared[d]
+
     return {
-        "main_comparison": lambda s, d: X.main_comparison(s, d, bp=BP),
-        "macro_average": lambda s, d: metrics.macro_average(X.main_comparison(s, d, bp=BP)),
-        "synthetic_pair": lambda s, d: X.main_comparison(s, d, X.SYNTHETIC, bp=BP),
-        "ablation_model": lambda s, d: X.ablation(s, d, MODEL_VARIANTS, ("plant_daily", "server_hourly"), config, BP),
-        "ablation_mask": lambda s, d: X.ablation(s, d, MASK_VARIANTS, ("plant_daily", "server_hourly", "spike_carrier"), config, BP),
-        "ablation_other": lambda s, d: X.ablation(s, d, OTHER_VARIANTS, ("server_hourly",), config, BP),
-        **wide,
-        "shift_study": X.shift_study,
+        "main_comparison": comparison,
+        "macro_average": lambda s, d: metrics.macro_average(comparison(s, d)),
+        "synthetic_pair": lambda s, d: X.main_comparison(s, d, X.SYNTHETIC, config=config),
+        "ablation_model": lambda s, d: X.ablation(s, d, MODEL_VARIANTS, config=config),
+        "ablation_mask": lambda s, d: X.ablation(s, d, MASK_VARIANTS, config=config),
+        "ablation_other": lambda s, d: X.ablation(s, d, OTHER_VARIANTS, ("server_hourly",), config),
+        **{f"sensitivity_{f}": (lambda s, d, f=f: X.sweep(s, d, f, config)) for f in X.GRIDS},
+        "shift_study": lambda s, d: X.shift_study(s, d, config=config),
         "abnormal_bias": X.abnormal_bias,
-        "efficiency": X.efficiency,
+        "efficiency": lambda s, d: X.efficiency(s, d, config=config),
         "injected_kinds": X.injected_kinds,
         "hypotheses": X.hypotheses,
     }
@@ -51,7 +58,7 @@ def main(args: list[str]) -> None:
     spark.sparkContext.setLogLevel("ERROR")
     found = studies(X.full if full else M.small)
     with open(out, "w") as file:
-        file.write(f"# Experiments on stand-ins\n\nTables at `{sf_dir}`; {'published' if full else 'small'} networks; {BP / 100:g} % of validation flagged. None of these figures reproduces a published one.\n")
+        file.write(f"# Experiments on stand-ins\n\nTables at `{sf_dir}`; {'published' if full else 'small'} networks, flagged shares as published for the dataset that a stand-in stands for (5 % on the synthetic pair). None of these figures reproduces a published one.\n")
         for name in wanted or found:
             begin = time.time()
             try:

@@ -135,7 +135,9 @@ class SeriesSpec:
 
 def build(rows: DataFrame, spec: SeriesSpec) -> DataFrame:
     """series_id, t, x and y of a table as ``spec`` says; buckets without rows are filled in."""
-    key = F.concat_ws("|", *[F.col(k).cast("string") for k in spec.keys]) if spec.keys else F.lit("all")
+    # a bar within a key is escaped, so different keys give different ids
+    part = lambda k: F.coalesce(F.regexp_replace(F.col(k).cast("string"), r"([\\|])", r"\\$1"), F.lit(r"\N"))
+    key = F.concat_ws("|", *[part(k) for k in spec.keys]) if spec.keys else F.lit("all")
     rows = rows.withColumn("series_id", key)
     if spec.bucket_seconds:
         micros = F.unix_micros(F.col(spec.time).cast("timestamp")) - F.unix_micros(F.lit(spec.start).cast("timestamp"))

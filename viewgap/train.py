@@ -1,10 +1,10 @@
 """Training networks over packed inputs, and scoring with them.
 
 ``average``: every partition trains on its own inputs and the parameters are
-averaged by input counts; with one epoch this is one Spark job. ``sync``: each
-step's gradient is the sum over partitions, followed by one step on the
-driver. ``local``: a bounded sample comes to the driver. All take at most
-``sample_cap`` inputs, chosen by hash.
+averaged by input counts, one Spark job an epoch; it takes all inputs unless
+told otherwise. ``sync``: each step's gradient is the sum over partitions,
+followed by one step on the driver; it checks ``average`` and is no way to
+train on much. ``local``: a bounded sample by hash comes to the driver.
 """
 
 from __future__ import annotations
@@ -13,20 +13,29 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from viewgap.nn.detector import Detector
 from viewgap.nn.optim import Adam, gradients
-from viewgap.series import packed_arrays
+from viewgap.series import dense_over_all, packed_arrays
+from viewgap.session import keep
 
 Factory = Callable[[int], Detector]
 GROUP = 32
+#: Numbers in a training part, some 128 MB.
+PART_VALUES = 1 << 24
 
 
-def sample_inputs(packed: DataFrame, cap: int, seed: int = 42) -> DataFrame:
-    """At most ``cap`` inputs, those of the smallest hashes of their place."""
-    return packed.orderBy(F.xxhash64(F.lit(seed), "series_id", "win"), "series_id", "win").limit(cap)
+def sample_inputs(packed: DataFrame, cap: int | None, seed: int = 42) -> DataFrame:
+    """About ``cap`` inputs, those whose hash is below a bar; all of them if there are no more or ``cap`` is None.
+
+    The bar follows from a count, so the sample is a filter and moves nothing.
+    """
+    total = packed.count() if cap is not None else 0
+    if cap is None or total <= cap:
+        return packed
+    return packed.where(F.pmod(F.xxhash64(F.lit(seed), "series_id", "win"), F.lit(1 << 32)) < int(cap / total * (1 << 32)))
 
 
 def read_inputs(packed: DataFrame, length: int) -> tuple[np.ndarray, np.ndarray]:
@@ -34,14 +43,14 @@ def read_inputs(packed: DataFrame, length: int) -> tuple[np.ndarray, np.ndarray]
     table = packed.select("series_id", "win", "t0", "x").orderBy("series_id", "win").toArrow().combine_chunks()
     if not table.num_rows:
         return np.zeros((0, length, 1)), np.zeros((0, length), bool)
-    x, keep, _ = packed_arrays(table.to_batches()[0], length)
-    return x, keep
+    x, real, _ = packed_arrays(table.to_batches()[0], length)
+    return x, real
 
 
 def fit_local(packed: DataFrame, make: Factory, length: int, cap: int = 20_000, seed: int = 42) -> tuple[Detector, list[float]]:
-    x, keep = read_inputs(sample_inputs(packed, cap, seed), length)
+    x, real = read_inputs(sample_inputs(packed, cap, seed), length)
     model = make(x.shape[2])
-    return model, model.fit(x, keep, seed) if len(x) else []
+    return model, model.fit(x, real, seed) if len(x) else []
 
 
 def features_of(packed: DataFrame) -> int:
@@ -81,57 +90,59 @@ def _tagged_mean(key, table):
     return out.set_column(0, "part", pa.array([key[0].as_py()], pa.int64()))
 
 
-def fit_average(packed: DataFrame, make: Factory, length: int, partitions: int = 4, cap: int = 20_000, seed: int = 42, epochs: int | None = None) -> tuple[Detector, list[float]]:
-    """Local Adam in every partition, averaged once per epoch."""
-    chosen = sample_inputs(packed, cap, seed)
+def dealt_inputs(packed: DataFrame, length: int, partitions: int | None = None) -> tuple[DataFrame, int]:
+    """Training parts: inputs dealt evenly by hash, sorted within, written once for all epochs; and their number.
+
+    Without a wish for their number, a part holds at most ``PART_VALUES`` numbers.
+    """
+    if partitions is None:
+        partitions = max(1, -(-packed.count() * length * features_of(packed) // PART_VALUES))
+    part = F.pmod(F.xxhash64("series_id", "win"), F.lit(partitions)).cast("int")
+    dealt = packed.select("series_id", "win", "t0", "x").withColumn("part", part).repartitionById(partitions, "part")
+    return keep(dealt.sortWithinPartitions("series_id", "win")), partitions
+
+
+def fit_average(packed: DataFrame, make: Factory, length: int, partitions: int | None = None, cap: int | None = None, seed: int = 42, epochs: int | None = None) -> tuple[Detector, list[float]]:
+    """Local Adam in every partition, averaged once per epoch; the mean loss of each epoch."""
     model = make(features_of(packed))
-    rounds = epochs or model.epochs
-    place = F.pmod(F.xxhash64("series_id", "win"), F.lit(partitions))
-    dealt = chosen.repartition(partitions, place)
+    dealt, partitions = dealt_inputs(sample_inputs(packed, cap, seed), length, partitions)
     losses: list[float] = []
-    for n in range(rounds):
+    for n in range(epochs or model.epochs):
         start = model.flat().astype("<f8")
 
         def run(batches: Iterator[pa.RecordBatch], start=start, n=n) -> Iterator[pa.RecordBatch]:
             tables = [b for b in batches if b.num_rows]
             if not tables:
                 return
-            whole = pa.Table.from_batches(tables).sort_by([("series_id", "ascending"), ("win", "ascending")]).combine_chunks()
-            x, keep, _ = packed_arrays(whole.to_batches()[0], length)
+            whole = pa.Table.from_batches(tables).combine_chunks()
+            x, real, _ = packed_arrays(whole.select(["series_id", "win", "t0", "x"]).to_batches()[0], length)
             local = make(x.shape[2])
             local.unflat(start)
             local.epochs = 1
-            trace = local.fit(x, keep, seed + n)
+            trace = local.fit(x, real, seed + n)
+            # the loss travels as one more number of the vector
+            vector = np.append(local.flat().astype("<f8"), np.mean(trace)).astype("<f8")
             yield pa.RecordBatch.from_arrays(
-                [pa.array([int(whole["win"][0].as_py())]), pa.array([local.flat().astype("<f8").tobytes()], pa.binary()), pa.array([float(len(x))]), pa.array([float(np.mean(trace))])],
-                ["part", "vector", "weight", "loss"],
+                [pa.array([int(whole["part"][0].as_py())]), pa.array([vector.tobytes()], pa.binary()), pa.array([float(len(x))])], ["part", "vector", "weight"]
             )
 
-        parts = dealt.select("series_id", "win", "t0", "x").mapInArrow(run, "part long, vector binary, weight double, loss double")
-        if partitions <= GROUP:
-            rows = parts.collect()
-            if not rows:
-                return model, losses
-            weight = sum(r["weight"] for r in rows)
-            model.unflat(sum(np.frombuffer(r["vector"], "<f8") * r["weight"] for r in rows) / weight)
-            losses.append(sum(r["loss"] * r["weight"] for r in rows) / weight)
-        else:
-            mean = _tree_mean(parts.select("part", "vector", "weight"), partitions)
-            if mean is None:
-                return model, losses
-            model.unflat(mean)
+        mean = _tree_mean(dealt.mapInArrow(run, "part long, vector binary, weight double"), partitions)
+        if mean is None:
+            return model, losses
+        model.unflat(mean[:-1])
+        losses.append(float(mean[-1]))
     return model, losses
 
 
-def fit_sync(packed: DataFrame, make: Factory, length: int, partitions: int = 4, cap: int = 20_000, seed: int = 42, steps: int | None = None) -> tuple[Detector, list[float]]:
+def fit_sync(packed: DataFrame, make: Factory, length: int, partitions: int = 4, cap: int | None = None, seed: int = 42, steps: int | None = None) -> tuple[Detector, list[float]]:
     """The local run's batches, with each batch's gradient summed over partitions.
 
     Batches follow the shuffled order of the local run, so both agree up to
     rounding where a batch's loss is a sum over its inputs.
     """
     chosen = sample_inputs(packed, cap, seed)
-    numbered = chosen.withColumn("_n", F.row_number().over(Window.orderBy("series_id", "win")) - 1)
-    numbered = numbered.select("series_id", "win", "t0", "x", "_n").repartition(partitions, "_n").persist()
+    placed = chosen.select("series_id", "win", "t0", "x", F.struct("series_id", "win").alias("_place"))
+    numbered = dense_over_all(placed, "_place", partitions).withColumnRenamed("t", "_n").drop("_place").repartition(partitions, "_n").persist()
     total, model = numbered.count(), make(features_of(packed))
     adam, rng, trace = Adam(model.params, model.rate), np.random.default_rng(seed), []
     try:
@@ -145,13 +156,13 @@ def fit_sync(packed: DataFrame, make: Factory, length: int, partitions: int = 4,
                     tables = [b for b in batches if b.num_rows]
                     if not tables:
                         return
-                    x, keep, _ = packed_arrays(pa.Table.from_batches(tables).combine_chunks().to_batches()[0], length)
+                    x, real, _ = packed_arrays(pa.Table.from_batches(tables).combine_chunks().to_batches()[0], length)
                     local = make(x.shape[2])
                     local.unflat(theta)
-                    value = local.loss(x, keep, epoch)
+                    value = local.loss(x, real, epoch)
                     grads = gradients(local.params)
                     flat = np.concatenate([grads[k].ravel() for k in sorted(grads)]).astype("<f8")
-                    yield pa.RecordBatch.from_arrays([pa.array([flat.tobytes()], pa.binary()), pa.array([float(keep.sum())]), pa.array([value])], ["vector", "weight", "loss"])
+                    yield pa.RecordBatch.from_arrays([pa.array([flat.tobytes()], pa.binary()), pa.array([float(real.sum())]), pa.array([value])], ["vector", "weight", "loss"])
 
                 rows = numbered.where(F.col("_n").isin(pick)).mapInArrow(run, "vector binary, weight double, loss double").collect()
                 weight = sum(r["weight"] for r in rows)
@@ -178,9 +189,9 @@ def score(packed: DataFrame, model: Detector, length: int, name: str = "vgd", mo
             for at in range(0, batch.num_rows, most):
                 part = batch.slice(at, most)
                 part = pa.RecordBatch.from_arrays([pa.concat_arrays([c]) for c in part.columns], part.schema.names)
-                x, keep, t0 = packed_arrays(part, length)
-                value = model.score(x, keep)
-                rows, steps = np.nonzero(keep)
+                x, real, t0 = packed_arrays(part, length)
+                value = model.score(x, real)
+                rows, steps = np.nonzero(real)
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([name] * len(rows)), part.column("series_id").take(pa.array(rows)), pa.array(t0[rows] + steps),
