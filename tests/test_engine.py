@@ -193,7 +193,7 @@ def test_mixture_is_a_density(spark):
     rng = np.random.default_rng(1)
     x = np.concatenate([rng.standard_normal((200, 2)), 8 + rng.standard_normal((200, 2)), [[40.0, -40.0]]])
     rows = spark.createDataFrame([("s", t, [float(v) for v in x[t]], 0) for t in range(len(x))], "series_id string, t long, x array<double>, y int")
-    got = {r.t: r.score for r in mixture_energy(rows, 2).collect()}
+    got = {r.t: r.score for r in mixture_energy(rows, 2, train=rows.where("t < 400")).collect()}
     assert max(got, key=got.get) == 400 and got[400] > max(v for t, v in got.items() if t != 400) + 1
 
 

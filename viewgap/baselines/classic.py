@@ -232,9 +232,9 @@ def kmeans_distance(series: DataFrame, k: int = 5, seed: int = 7) -> DataFrame:
     return series.select("series_id", "t", "y", F.array_min(F.transform(centres, lambda c: _distance(F.col("x"), c))).alias("score"))
 
 
-def mixture_energy(series: DataFrame, k: int = 3, seed: int = 7) -> DataFrame:
-    """Negative log density under a Gaussian mixture of the vectors: high where no component is near."""
-    rows = series.withColumn("v", array_to_vector("x"))
+def mixture_energy(series: DataFrame, k: int = 3, seed: int = 7, train: DataFrame | None = None) -> DataFrame:
+    """Negative log density under a Gaussian mixture of the vectors of ``train`` or all: high where no component is near."""
+    rows = (train if train is not None else series).withColumn("v", array_to_vector("x"))
     model = GaussianMixture(k=k, seed=seed, featuresCol="v", probabilityCol="p", maxIter=20).fit(rows)
     parts = []
     for weight, g in zip(model.weights, model.gaussiansDF.collect(), strict=True):

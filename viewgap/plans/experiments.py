@@ -175,7 +175,6 @@ def injected_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "main_comparison": main_comparison,
-    "macro_average": lambda s, d: metrics.macro_average(main_comparison(s, d)),
     "ablation_model": lambda s, d: ablation(s, d, MODEL_VARIANTS),
     "ablation_mask": lambda s, d: ablation(s, d, MASK_VARIANTS),
     "ablation_other": lambda s, d: ablation(s, d, OTHER_VARIANTS, ("server_hourly",)),

@@ -59,7 +59,7 @@ def scores(spark: SparkSession, sf_dir: str, dataset: str, model: str, config: V
         "LOF": lambda: classic.lof(series, k=20, train=series.where("split = 'train'"), directions=4, reach=24),
         "IForest": lambda: classic.iforest(series, train=series.where("split = 'train'")),
         "kmeans": lambda: classic.kmeans_distance(series),
-        "mixture": lambda: classic.mixture_energy(series),
+        "mixture": lambda: classic.mixture_energy(series, train=series.where("split = 'train'")),
         "projection_density": lambda: classic.projection_density(series, bucket=0.5),
         "zscore": lambda: _zscore(series),
     }[model]()
