@@ -200,16 +200,16 @@ def test_copies_are_found_like_by_brute_force(spark):
     assert media.group(spark.createDataFrame([], "image_id long, image binary")).count() == 0
 
 
-def test_crowded_entries_use_stars(spark, monkeypatch):
-    monkeypatch.setattr(media, "CROWD", 3)
+def test_copies_of_one_picture_are_one_class(spark):
     image = media.picture(np.random.default_rng(9).standard_normal(64))
     rows = []
     for k in range(12):
         part = image.copy()
         part[0, k] += 9 if part[0, k] < 128 else -9
         rows.append((k, bytearray(media.to_pgm(part))))
+    rows.append((20, rows[3][1]))
     got = media.group(spark.createDataFrame(rows, "image_id long, image binary")).collect()
-    assert {r.class_id for r in got} == {0} and sum(r.n_links for r in got) <= 2 * 12 * 12
+    assert {(r.class_id, r.class_size) for r in got} == {(0, 13)}
 
 
 def crowded_groups(spark, images):
@@ -239,7 +239,7 @@ def roots_of(images):
 
 def test_many_edited_copies_are_grouped_like_by_brute_force(spark):
     image = media.picture(np.random.default_rng(31).standard_normal(64))
-    images = [media.edited(image, k) for k in range(70)]
+    images = [media.edited(image, k) for k in range(100)]
     assert crowded_groups(spark, images) == roots_of(images)
 
 
@@ -255,11 +255,44 @@ def test_shared_logo_does_not_hide_copies(spark, monkeypatch):
         images.append(part + (np.random.default_rng(k).integers(-4, 5, part.shape) if k >= 40 else 0))
     want = roots_of(images)
     assert crowded_groups(spark, images) == want
-    monkeypatch.setattr(media, "CROWD", 3)
     monkeypatch.setattr(media, "CELL", 4)
+    monkeypatch.setattr(media, "TURNS", 1)
     assert crowded_groups(spark, images) == want
 
 
+def large_picture(rng, side):
+    waves = np.cos(np.pi * (np.arange(side)[:, None] + 0.5) * np.arange(1, 41)[None] * 1.35 / side)
+    image = waves @ (rng.standard_normal((40, 40)) / (1 + 0.03 * np.add.outer(np.arange(1, 41), np.arange(1, 41)))) @ waves.T
+    return np.clip(128 + 52 * (image - image.mean()) / image.std(), 0, 255)
+
+
+def warped(image, turn, scale, share=1.0):
+    """Turned by degrees, resized, and cut to ``share`` of each side, by bilinear reading."""
+    n = int(len(image) * scale * share)
+    t, (y, x) = np.deg2rad(turn), np.mgrid[:n, :n] - (n - 1) / 2
+    mid = (len(image) - 1) / 2
+    sx = np.clip((x * np.cos(t) + y * np.sin(t)) / scale + mid, 0, len(image) - 1.001)
+    sy = np.clip((y * np.cos(t) - x * np.sin(t)) / scale + mid, 0, len(image) - 1.001)
+    i, j = sy.astype(int), sx.astype(int)
+    fy, fx = sy - i, sx - j
+    return image[i, j] * (1 - fx) * (1 - fy) + image[i, j + 1] * fx * (1 - fy) + image[i + 1, j] * (1 - fx) * fy + image[i + 1, j + 1] * fx * fy
+
+
+def test_crops_turns_and_sizes_of_large_pictures_are_found(spark):
+    rng = np.random.default_rng(17)
+    rows, copies = [], []
+    for k in range(6):
+        image = large_picture(rng, 240)
+        edits = [image[60:160, 90:200], image[20:220, 10:190] * 0.6 + 30, warped(image, 25, 1.0, 0.7), np.rot90(image), warped(image, 0, 0.8), media.resize(image, 2.0), warped(image, 10, 1.4, 0.8)]
+        rows.append((100 * k, bytearray(media.to_pgm(image))))
+        for n, part in enumerate(edits):
+            rows.append((100 * k + n + 1, bytearray(media.to_pgm(part + rng.normal(0, 2, part.shape)))))
+            copies.append((100 * k, 100 * k + n + 1))
+    own = {r.image_id: r.class_id for r in media.group(spark.createDataFrame(rows, "image_id long, image binary").repartition(8)).collect()}
+    assert np.mean([own[i] == own[j] for i, j in copies]) >= 0.9
+    assert all(own[100 * k] == 100 * k for k in range(6))
+
+
 def test_pictures_from_vectors(spark):
     rows = [(0, [0.1] * 64), (1, None), (None, [1.0]), (5, []), (2, [float("nan")] * 64)]
     got = media.pictures(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()

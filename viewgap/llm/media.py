@@ -4,15 +4,15 @@
    Each corner is turned to its patch's main direction and described by 256
    brightness comparisons.
 2. Images with equal pixels are one class. Descriptors of different classes
-   meet in Hamming tables: two descriptors that agree in one of the tables'
-   bit ranges are a match.
-3. Classes with enough matches are compared by one similarity transform
-   (shift, turn, scale) that most matches must obey. Those that pass are linked.
+   meet in Hamming tables: two classes share an entry if a descriptor of each
+   agrees in one of the tables' bit ranges.
+3. Two classes are compared by their mutual nearest descriptors and one
+   similarity transform (shift, turn, scale) that most matches must obey.
+   Those that pass are linked. First each class is compared with one class of
+   its entries, a few times with another one, which folds groups of copies
+   into components at a cost in proportion to their members. Then every pair
+   that shares an entry and is not connected yet is compared.
 4. Groups are the components of all links.
-
-Where many classes share a table entry, classes that share all of a descriptor
-are matched with the smallest of them, and all of the entry with hubs; then
-every pair that is not connected by these links is compared, cell by cell.
 """
 
 from __future__ import annotations
@@ -27,27 +27,31 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from viewgap.llm.common import arrow_map, keep
+from viewgap.llm.common import arrow_map, keep, small
 from viewgap.llm.graph import components
 from viewgap.llm.textbytes import U64, mix64
 
-SCALES = (1.0, 1.5, 2.25)
-CORNERS_PER_SCALE = 14
+#: Each scale is smaller than the one before by this factor; an image has as many as its sides allow.
+SHRINK = 1.5
+LEAST_SIDE = 12
+#: Corners are taken per area: the strongest of every square of pixels of a scale.
+AREA = 24
+CORNERS_PER_AREA = 3
 RADIUS = 9
 BITS = 256
-#: Hamming tables: each takes 64 of the descriptor's bits.
-TABLES = 4
-#: Entries with more descriptors are crowded: hubs drawn anew for them, and classes in a
-#: chunk of those that are then compared pair by pair. The groups do not depend on them.
-CROWD = 24
-HUB_TURNS = 2
+#: Hamming tables: each takes an equal share of the descriptor's bits.
+TABLES = 8
+#: Rounds in which each class is compared with one other; they change no group.
+TURNS = 3
+#: Entries of more classes are compared by chunks of this size, a pair of chunks a task.
 CELL = 64
-#: Table matches that make two classes candidates; bits that matched descriptors
-#: may differ in; matches that must obey one transform.
-LEAST_MATCHES = 1
+#: Bits that matched descriptors may differ in; matches that must obey one transform.
 FAR_BITS = 56
 LEAST_INLIERS = 7
-MAX_SIDE = 512
+#: Transforms that are tried for two images; where matches give more pairs, an even choice of them is.
+TRIALS = 4096
+#: Pairs of descriptors that are compared at once.
+AT_ONCE = 1 << 20
 
 
 def _png(data: bytes) -> np.ndarray:
@@ -167,33 +171,57 @@ PATTERN = _pattern()
 _DISC = np.array([(y, x) for y in range(-RADIUS, RADIUS + 1) for x in range(-RADIUS, RADIUS + 1) if x * x + y * y <= RADIUS * RADIUS])
 
 
+def _strongest(y: np.ndarray, x: np.ndarray, strength: np.ndarray) -> np.ndarray:
+    """The strongest corners of every square of ``AREA`` pixels."""
+    square = (y // AREA) * 65536 + x // AREA
+    order = np.lexsort((x, y, -strength, square))
+    first = np.flatnonzero(np.concatenate([[True], square[order][1:] != square[order][:-1]]))
+    rank = np.arange(len(order)) - np.repeat(first, np.diff(np.append(first, len(order))))
+    return order[rank < CORNERS_PER_AREA]
+
+
 def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(corners as x, y, angle, scale; descriptors as four 64-bit words each)."""
-    side = max(image.shape)
-    base = max(1.0, side / MAX_SIDE)
-    corners, words = [], []
-    for scale in SCALES:
-        level = resize(image, base * scale)
-        if min(level.shape) < 12:
+    corners, words, zoom = [], [], 1.0
+    while True:
+        level = resize(image, zoom)
+        if min(level.shape) < LEAST_SIDE:
             break
-        smooth = _box(level, 1)
-        gy, gx = np.gradient(smooth)
-        xx, yy, xy = _box(gx * gx, 2), _box(gy * gy, 2), _box(gx * gy, 2)
-        strength = xx * yy - xy * xy - 0.05 * (xx + yy) ** 2
-        padded = np.pad(strength, 2, constant_values=-np.inf)
-        h, w = strength.shape
-        peak = np.full((h, w), -np.inf)
-        for dy in range(5):
-            for dx in range(5):
-                if dy != 2 or dx != 2:
-                    np.maximum(peak, padded[dy : dy + h, dx : dx + w], out=peak)
-        y, x = np.nonzero((strength > peak) & (strength > 1e-6 + 0.005 * strength.max()))
-        if not len(y):
-            continue
-        best = np.lexsort((x, y, -strength[y, x]))[:CORNERS_PER_SCALE]
-        y, x = y[best], x[best]
-        edge = np.pad(_box(smooth, 1), RADIUS + 4, mode="reflect" if min(h, w) > RADIUS + 4 else "edge")
-        cy, cx = y + RADIUS + 4, x + RADIUS + 4
+        found, bits = _describe_level(level)
+        if len(found):
+            # x, y and scale in pixels of the whole image
+            found[:, :2] *= zoom
+            corners.append(np.concatenate([found, np.full((len(found), 1), zoom)], axis=1))
+            words.append(bits)
+        zoom *= SHRINK
+    if not words:
+        return np.zeros((0, 4)), np.zeros((0, 4), dtype=np.uint64)
+    return np.concatenate(corners), np.concatenate(words)
+
+
+def _describe_level(level: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Corners (x, y, angle) of one scale and their descriptors."""
+    none = np.zeros((0, 3)), np.zeros((0, 4), dtype=np.uint64)
+    smooth = _box(level, 1)
+    gy, gx = np.gradient(smooth)
+    xx, yy, xy = _box(gx * gx, 2), _box(gy * gy, 2), _box(gx * gy, 2)
+    strength = xx * yy - xy * xy - 0.05 * (xx + yy) ** 2
+    padded = np.pad(strength, 2, constant_values=-np.inf)
+    h, w = strength.shape
+    peak = np.full((h, w), -np.inf)
+    for dy in range(5):
+        for dx in range(5):
+            if dy != 2 or dx != 2:
+                np.maximum(peak, padded[dy : dy + h, dx : dx + w], out=peak)
+    y, x = np.nonzero((strength > peak) & (strength > 1e-6))
+    if not len(y):
+        return none
+    best = _strongest(y, x, strength[y, x])
+    y, x = y[best], x[best]
+    edge = np.pad(_box(smooth, 1), RADIUS + 4, mode="reflect" if min(h, w) > RADIUS + 4 else "edge")
+    corners, words = [], []
+    for at in range(0, len(y), 2048):
+        cy, cx = y[at : at + 2048] + RADIUS + 4, x[at : at + 2048] + RADIUS + 4
         patch = edge[cy[:, None] + _DISC[:, 0], cx[:, None] + _DISC[:, 1]]
         patch = patch - patch.mean(axis=1, keepdims=True)
         angle = np.arctan2((patch * _DISC[:, 0]).sum(1), (patch * _DISC[:, 1]).sum(1))
@@ -202,19 +230,16 @@ def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         rx = np.clip(np.rint(cos * px - sin * py).astype(int), -RADIUS - 3, RADIUS + 3)
         ry = np.clip(np.rint(sin * px + cos * py).astype(int), -RADIUS - 3, RADIUS + 3)
         value = edge[cy[:, None, None] + ry, cx[:, None, None] + rx]
-        bits = value[:, :, 0] < value[:, :, 1]
-        words.append(np.packbits(bits, axis=1).view("<u8"))
-        zoom = base * scale
-        corners.append(np.stack([(x + 0.5) * zoom, (y + 0.5) * zoom, angle, np.full(len(x), zoom)], axis=1))
-    if not words:
-        return np.zeros((0, 4)), np.zeros((0, 4), dtype=np.uint64)
+        words.append(np.packbits(value[:, :, 0] < value[:, :, 1], axis=1).view("<u8"))
+        corners.append(np.stack([x[at : at + 2048] + 0.5, y[at : at + 2048] + 0.5, angle], axis=1))
     return np.concatenate(corners), np.concatenate(words)
 
 
 def table_keys(words: np.ndarray) -> np.ndarray:
     """Each descriptor's entry in every table, numbered over all tables."""
+    parts = words.view(f"<u{BITS // TABLES // 8}").reshape(len(words), TABLES).astype(U64)
     with np.errstate(over="ignore"):
-        return mix64(words + (np.arange(TABLES, dtype=U64) + U64(1)) * U64(0x9E3779B97F4A7C15)).view(np.int64).reshape(-1, TABLES)
+        return mix64(parts + (np.arange(TABLES, dtype=U64) + U64(1)) * U64(0x9E3779B97F4A7C15)).view(np.int64)
 
 
 def consensus(a: np.ndarray, b: np.ndarray, tolerance: float = 2.5) -> int:
@@ -223,7 +248,11 @@ def consensus(a: np.ndarray, b: np.ndarray, tolerance: float = 2.5) -> int:
     if n < 2:
         return n
     za, zb = a[:, 0] + 1j * a[:, 1], b[:, 0] + 1j * b[:, 1]
-    i, j = np.triu_indices(n, 1)
+    if n * (n - 1) // 2 <= TRIALS:
+        i, j = np.triu_indices(n, 1)
+    else:
+        k = np.arange(TRIALS)
+        i, j = k % n, (k % n + 1 + (k * 2654435761 >> 8) % (n - 1)) % n
     base = za[j] - za[i]
     ok = np.abs(base) > 4
     i, j, base = i[ok], j[ok], base[ok]
@@ -248,9 +277,17 @@ def matched(wa: np.ndarray, wb: np.ndarray) -> np.ndarray:
     """Rows (i, j) of descriptors that are each other's nearest within ``FAR_BITS``."""
     if not len(wa) or not len(wb):
         return np.zeros((0, 2), dtype=np.int64)
-    far = np.bitwise_count(wa[:, None, :] ^ wb[None, :, :]).sum(axis=2, dtype=np.int64)
-    to_b, to_a = far.argmin(axis=1), far.argmin(axis=0)
-    i = np.flatnonzero((to_a[to_b] == np.arange(len(wa))) & (far[np.arange(len(wa)), to_b] <= FAR_BITS))
+    to_b, least = np.empty(len(wa), dtype=np.int64), np.empty(len(wa), dtype=np.int64)
+    to_a, best = np.zeros(len(wb), dtype=np.int64), np.full(len(wb), BITS + 1)
+    step = max(1, AT_ONCE // len(wb))
+    for at in range(0, len(wa), step):
+        far = np.bitwise_count(wa[at : at + step, None, :] ^ wb[None, :, :]).sum(axis=2, dtype=np.int64)
+        to_b[at : at + step] = far.argmin(axis=1)
+        least[at : at + step] = far.min(axis=1)
+        nearer = far.min(axis=0) < best
+        to_a[nearer] = at + far.argmin(axis=0)[nearer]
+        best = np.minimum(best, far.min(axis=0))
+    i = np.flatnonzero((to_a[to_b] == np.arange(len(wa))) & (least <= FAR_BITS))
     return np.stack([i, to_b[i]], axis=1)
 
 
@@ -280,39 +317,22 @@ def features(images: DataFrame, column: str = "image") -> DataFrame:
 
 
 def _entries(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-    """A row for each table entry of each descriptor."""
-    reps, keys, places = [], [], []
+    """A row for each table entry of each class."""
+    reps, keys = [], []
     for rep, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-        entries = table_keys(np.frombuffer(raw, "<u8").reshape(-1, 4))
-        reps.append(np.full(entries.size, rep))
-        keys.append(entries.ravel())
-        places.append(np.repeat(np.arange(len(entries)), TABLES))
+        own = np.unique(table_keys(np.frombuffer(raw, "<u8").reshape(-1, 4)))
+        reps.append(np.full(own.size, rep))
+        keys.append(own)
     if reps:
-        flat = [np.concatenate(x) for x in (reps, keys, places)]
-        yield pa.RecordBatch.from_arrays([pa.array(flat[0], pa.int64()), pa.array(flat[1], pa.int64()), pa.array(flat[2], pa.int32())], ["rep", "key", "at"])
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(reps), pa.int64()), pa.array(np.concatenate(keys), pa.int64())], ["rep", "key"])
 
 
 def _shared(found: DataFrame) -> DataFrame:
-    """key, rep, at and members: the entries that several classes share, a row for each descriptor in them."""
-    entries = arrow_map(found.select("rep", "words"), _entries, "rep long, key long, at int")
-    every = Window.partitionBy("key")
-    entries = entries.withColumn("members", F.count(F.lit(1)).over(every)).withColumn("low", F.min("rep").over(every)).withColumn("high", F.max("rep").over(every))
-    return keep(entries.where("low < high").select("key", "rep", "at", "members"))
-
-
-def _matches(shared: DataFrame, found: DataFrame) -> DataFrame:
-    """(a, b, at_a, at_b): matched corners of different classes, a < b, each once."""
-    few = shared.where(F.col("members") <= CROWD).select("key", "rep", "at")
-    other = few.select(F.col("key").alias("k2"), F.col("rep").alias("b"), F.col("at").alias("at_b"))
-    pairs = few.join(other, (F.col("key") == F.col("k2")) & (F.col("rep") < F.col("b"))).select(F.col("rep").alias("a"), "b", F.col("at").alias("at_a"), "at_b")
-    # crowded entries: equal descriptors, each matched with the smallest class that has it
-    many = shared.where(F.col("members") > CROWD).select("rep", "at").distinct()
-    named = found.select(F.col("rep").alias("_rep"), "words")
-    many = many.join(named, F.col("rep") == F.col("_rep")).select("rep", "at", F.substring("words", F.col("at") * 32 + 1, F.lit(32)).alias("word"))
-    first = many.groupBy("word").agg(F.min(F.struct("rep", "at")).alias("hub"))
-    stars = many.join(first.select(F.col("word").alias("w2"), "hub"), F.col("word") == F.col("w2")).where("rep != hub.rep")
-    stars = stars.select(F.col("hub.rep").alias("a"), F.col("rep").alias("b"), F.col("hub.at").alias("at_a"), F.col("at").alias("at_b"))
-    return pairs.unionByName(stars).distinct()
+    """key and rep of the entries that several classes share."""
+    beside = Window.partitionBy("key").orderBy("rep")
+    entries = arrow_map(found.select("rep", "words"), _entries, "rep long, key long")
+    entries = entries.select("key", "rep", F.lag("rep").over(beside).alias("before"), F.lead("rep").over(beside).alias("after"))
+    return keep(entries.where("before is not null or after is not null").select("key", "rep"))
 
 
 def _alike(ca: bytes, wa: bytes, cb: bytes, wb: bytes) -> int:
@@ -325,37 +345,34 @@ def _alike(ca: bytes, wa: bytes, cb: bytes, wb: bytes) -> int:
     return inliers if inliers >= LEAST_INLIERS else 0
 
 
-LINKS = "u long, v long, inliers long"
+LINKS = "u long, v long"
 
 
-def _as_links(rows: list[tuple[int, int, int]]) -> pa.RecordBatch:
-    columns = list(zip(*rows, strict=True)) or [(), (), ()]
-    return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], ["u", "v", "inliers"])
+def _as_links(rows: list[tuple[int, int]]) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) or [(), ()]
+    return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], ["u", "v"])
 
 
 def _compared(pairs: DataFrame, found: DataFrame) -> DataFrame:
     """Links among pairs (a, b) of classes, a < b, whose descriptors match by one transform."""
     left = found.select(F.col("rep").alias("ra"), F.col("corners").alias("ca"), F.col("words").alias("wa"))
     right = found.select(F.col("rep").alias("rb"), F.col("corners").alias("cb"), F.col("words").alias("wb"))
-    both = pairs.join(left, F.col("a") == F.col("ra")).join(right, F.col("b") == F.col("rb")).select("a", "b", "ca", "wa", "cb", "wb")
+    pairs = small(pairs)
+    # few pairs go to the pictures of one side, and those to the pictures of the other
+    one = left.join(pairs, F.col("a") == F.col("ra")).select("a", "b", "ca", "wa")
+    both = one.join(right.join(small(keep(pairs.select(F.col("b").alias("_b")).distinct())), F.col("rb") == F.col("_b"), "left_semi"), F.col("b") == F.col("rb"))
 
     def work(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         rows = zip(*(batch.column(k).to_pylist() for k in range(6)), strict=True)
-        yield _as_links([(b, a, n) for a, b, ca, wa, cb, wb in rows if (n := _alike(ca, wa, cb, wb))])
-
-    return arrow_map(both, work, LINKS)
+        yield _as_links([(b, a) for a, b, ca, wa, cb, wb in rows if _alike(ca, wa, cb, wb)])
 
+    return arrow_map(both.select("a", "b", "ca", "wa", "cb", "wb"), work, LINKS)
 
-def _linked(matches: DataFrame, found: DataFrame) -> DataFrame:
-    """Candidate pairs of classes whose descriptors match by one transform."""
-    pairs = matches.groupBy("a", "b").agg(F.countDistinct("at_a").alias("n")).where(F.col("n") >= LEAST_MATCHES)
-    return _compared(pairs.select("a", "b"), found)
 
-
-def _open_members(crowded: DataFrame, links: DataFrame) -> DataFrame:
+def _open_members(shared: DataFrame, links: DataFrame) -> DataFrame:
     """key, rep, root: members of the entries whose classes are not all connected by ``links``."""
-    comps = components(links)
-    named = crowded.join(comps, F.col("rep") == F.col("node"), "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
+    comps = keep(components(links))
+    named = shared.join(small(comps), F.col("rep") == F.col("node"), "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
     several = named.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     return named.join(several.select(F.col("key").alias("k2")), F.col("key") == F.col("k2"), "left_semi")
 
@@ -382,10 +399,9 @@ def _cell_links(table: pa.Table) -> pa.Table:
             if a == b or min(keys[i] & keys[j]) != key:
                 continue
             low, high = (i, j) if reps[i] < reps[j] else (j, i)
-            n = _alike(corners[low], words[low], corners[high], words[high])
-            if n:
+            if _alike(corners[low], words[low], corners[high], words[high]):
                 up[max(a, b)] = min(a, b)
-                rows.append((reps[high], reps[low], n))
+                rows.append((reps[high], reps[low]))
     return pa.Table.from_batches([_as_links(rows)])
 
 
@@ -417,55 +433,67 @@ def _cells(crowded: DataFrame, found: DataFrame) -> DataFrame:
 
 
 def _all_links(found: DataFrame) -> DataFrame:
-    """Links that connect all classes which share an entry and match by one transform.
-
-    Where an entry is crowded, its classes are compared with a hub, twice with
-    a hub drawn anew, and then all pairs of classes that are not yet connected.
-    """
+    """Links that connect all classes which share an entry and match by one transform."""
     shared = _shared(found)
-    links = keep(_linked(_matches(shared, found), found))
-    crowded = keep(shared.where(F.col("members") > CROWD).select("key", "rep").distinct())
+    links = shared.sparkSession.createDataFrame([], LINKS)
+    tried = shared.sparkSession.createDataFrame([], "ta long, tb long")
+    rows = shared.withColumn("root", F.col("rep"))
+    for turn in range(TURNS):
+        # each class meets one hub: of the hubs of its entries the first by a hash that changes with the turn
+        rank = F.xxhash64("rep", F.lit(turn)) if turn else F.col("rep")
+        hubs = rows.groupBy("key").agg(F.min(F.struct(rank.alias("h"), "rep", "root")).alias("hub"))
+        met = rows.join(hubs.select(F.col("key").alias("k2"), "hub"), F.col("key") == F.col("k2")).where("root != hub.root")
+        one = met.groupBy("rep").agg(F.min("hub").alias("hub"))
+        pairs = one.select(F.least("rep", "hub.rep").alias("a"), F.greatest("rep", "hub.rep").alias("b")).distinct()
+        pairs = keep(pairs.join(tried, (F.col("a") == F.col("ta")) & (F.col("b") == F.col("tb")), "left_anti"))
+        links = keep(links.unionByName(_compared(pairs, found)))
+        tried = tried.unionByName(pairs.toDF("ta", "tb"))
+        rows = keep(_open_members(shared, links))
+    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
+    crowded = keep(sizes.where(F.col("n") > CELL).select(F.col("key").alias("k2")))
+    few = rows.join(small(crowded), F.col("key") == F.col("k2"), "left_anti")
+    other = few.select(F.col("key").alias("k3"), F.col("rep").alias("b"), F.col("root").alias("root_b"))
+    pairs = few.join(other, (F.col("key") == F.col("k3")) & (F.col("rep") < F.col("b")) & (F.col("root") != F.col("root_b")))
+    pairs = pairs.select(F.col("rep").alias("a"), "b").distinct()
+    pairs = keep(pairs.join(tried, (F.col("a") == F.col("ta")) & (F.col("b") == F.col("tb")), "left_anti"))
+    links = keep(links.unionByName(_compared(pairs, found)))
     if crowded.isEmpty():
         return links
-    for turn in range(HUB_TURNS):
-        rows = keep(_open_members(crowded, links))
-        hubs = rows.groupBy("key").agg(F.min(F.struct(F.xxhash64("rep", F.lit(turn)).alias("h"), "rep", "root")).alias("hub"))
-        pairs = rows.join(hubs.select(F.col("key").alias("k2"), "hub"), F.col("key") == F.col("k2")).where("root != hub.root")
-        pairs = pairs.select(F.least("rep", "hub.rep").alias("a"), F.greatest("rep", "hub.rep").alias("b")).distinct()
-        links = keep(links.unionByName(_compared(pairs, found)))
-    rows = keep(_open_members(crowded, links))
-    return keep(links.unionByName(_cells(rows, found)).dropDuplicates(["u", "v"]))
+    many = keep(_open_members(shared.join(small(crowded), F.col("key") == F.col("k2"), "left_semi"), links))
+    return keep(links.unionByName(_cells(many, found)))
 
 
 def group(images: DataFrame, column: str = "image") -> DataFrame:
-    """image_id, class_id, n_links, n_corners and decoded for every row of ``images`` (image_id, binary column).
+    """image_id, class_id, class_size, n_corners and decoded for every row of ``images`` (image_id, binary column).
 
     class_id is the smallest id among an image's copies, itself included;
-    n_links counts linked classes of other pixels; classes of a crowded entry
-    that are connected through others need no link of their own. Null, empty and unreadable
-    images have no links and are groups of their own. Images without corners
-    group by equal pixels only. A row without id has a null class. Rows that
-    share an id count as one image of the smallest pixel digest. Images beyond
-    ``MAX_SIDE`` are reduced before corners are sought.
+    class_size counts the ids of its class. Null, empty and unreadable images
+    are groups of their own. Images without corners group by equal pixels
+    only. A row without id has a null class. Rows that share an id count as
+    one image of the smallest pixel digest. Other columns are not read. No
+    rows give no rows.
     """
     every = keep(features(images, column))
     known = every.where("pixels is not null and image_id is not null")
-    one = known.groupBy("image_id").agg(F.min("pixels").alias("pixels"))
-    classes = one.groupBy("pixels").agg(F.min("image_id").alias("rep"))
-    named = keep(one.join(classes, "pixels").select("image_id", "pixels", "rep"))
-    reps = named.where("image_id = rep").select("rep", F.col("pixels").alias("_pixels"))
-    found = known.join(reps, (F.col("image_id") == F.col("rep")) & (F.col("pixels") == F.col("_pixels"))).dropDuplicates(["rep"])
+    ids = known.groupBy("image_id").agg(F.min("pixels").alias("pixels"), F.count(F.lit(1)).alias("times"))
+    classes = ids.groupBy("pixels").agg(F.min("image_id").alias("rep"), F.count(F.lit(1)).alias("ids"))
+    named = keep(ids.join(classes, "pixels").select("image_id", "pixels", "rep", "times", "ids"))
+    reps = keep(named.where("image_id = rep").select("rep", F.col("pixels").alias("_pixels"), "times"))
+    found = known.join(small(reps), (F.col("image_id") == F.col("rep")) & (F.col("pixels") == F.col("_pixels")))
+    if not reps.where("times > 1").isEmpty():
+        found = keep(found.dropDuplicates(["rep"]))
     found = found.select("rep", "corners", "words")
-    links = _all_links(found)
-    comps = components(links)
-    ends = links.select(F.col("u").alias("end")).unionByName(links.select(F.col("v").alias("end")))
-    degree = ends.groupBy("end").agg(F.count(F.lit(1)).alias("n_links"))
+    comps = components(_all_links(found))
+    placed = named.join(comps, F.col("rep") == F.col("node"), "left").select(
+        F.col("image_id").alias("_id"), F.coalesce("root", "rep").alias("class_id"), "rep", "ids"
+    )
+    placed = keep(placed)
+    sizes = placed.where(F.col("_id") == F.col("rep")).groupBy(F.col("class_id").alias("_class")).agg(F.sum("ids").alias("class_size"))
+    placed = placed.join(sizes, F.col("class_id") == F.col("_class")).select("_id", "class_id", "class_size")
     return (
         every.select("image_id", "n_corners", F.col("pixels").isNotNull().alias("decoded"))
-        .join(named.select(F.col("image_id").alias("_id"), "rep"), F.col("image_id") == F.col("_id"), "left")
-        .join(comps, F.col("rep") == F.col("node"), "left")
-        .join(degree, F.col("rep") == F.col("end"), "left")
-        .select("image_id", F.coalesce("root", "rep", "image_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), "n_corners", "decoded")
+        .join(placed, F.col("image_id") == F.col("_id"), "left")
+        .select("image_id", F.coalesce("class_id", "image_id").alias("class_id"), F.coalesce("class_size", F.lit(1)).cast("long").alias("class_size"), "n_corners", "decoded")
     )
 
 
