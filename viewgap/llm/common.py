@@ -62,13 +62,19 @@ def settled(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]])
 def arrow_map(
     df: DataFrame, work: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str
 ) -> DataFrame:
-    """Apply ``work`` to every Arrow batch; it may yield any number of batches."""
+    """Apply ``work`` to every Arrow batch; it may yield any number of batches.
+
+    Names that are no plain identifiers are put aside on the way, as the
+    engine would read a dot in them as a path.
+    """
+    names = df.columns
+    odd = any(not c.isidentifier() for c in names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield from work(batch)
+            yield from work(pa.RecordBatch.from_arrays(batch.columns, names) if odd else batch)
 
-    return df.mapInArrow(settled(run), schema)
+    return (df.toDF(*[f"c{k}" for k in range(len(names))]) if odd else df).mapInArrow(settled(run), schema)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -38,11 +38,12 @@ class Shape:
 @dataclass(frozen=True)
 class Fit:
     """Bounds and settings of the fit. ``per_class`` bounds the sample's rows,
-    ``max_bytes`` the length of a sampled text. Small samples are gone through
+    ``max_bytes`` the length of a sampled text and ``all_bytes`` that of all of them. Small samples are gone through
     more often, until there are ``least_steps``."""
 
     per_class: dict = field(default_factory=lambda: {0: 1200, 1: 1800})
     max_bytes: int = 60_000
+    all_bytes: int = 64_000_000
     epochs: int = 8
     least_steps: int = 500
     batch: int = 24
@@ -197,7 +198,7 @@ def train(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int = 1,
     counts = sampling.class_counts(rows)
     if len(counts) < 2:
         return None
-    got = sampling.one_text_each(docs, sampling.chosen(rows, how.per_class), how.max_bytes).toArrow().sort_by("doc_id")
+    got = sampling.one_text_each(docs, sampling.chosen(rows, how.per_class), how.max_bytes, how.all_bytes).toArrow().sort_by("doc_id")
     y = got["y"].to_numpy().astype(np.float32)
     if len(np.unique(y)) < 2:
         return None

@@ -38,10 +38,18 @@ def class_counts(rows: DataFrame) -> dict[int, int]:
     return {r["y"]: r["n"] for r in rows.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
 
 
-def one_text_each(docs: DataFrame, sample: DataFrame, max_bytes: int) -> DataFrame:
-    """doc_id, y and text of sampled ids; texts over ``max_bytes`` are left out of the fit."""
+def one_text_each(docs: DataFrame, sample: DataFrame, max_bytes: int, all_bytes: int) -> DataFrame:
+    """doc_id, y and text of sampled ids; texts over ``max_bytes`` are left out of the fit.
+
+    The texts together hold at most ``all_bytes``: rows are taken in the order
+    of their ids' hashes until these are full. The sample's bound on rows
+    bounds what is sorted here.
+    """
     few = F.broadcast(sample)
     got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     got = got.join(few, "doc_id").where(F.octet_length("text") <= max_bytes)
-    pick = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    return got.withColumn("n", F.row_number().over(pick)).where("n = 1").select("doc_id", "y", "text")
+    one = got.groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text", "y")).alias("one"))
+    one = one.select("doc_id", "one.y", "one.text")
+    order = Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0)
+    full = one.select(F.col("doc_id").alias("id"), F.sum(F.octet_length("text").cast("long")).over(order).alias("held")).where(F.col("held") <= all_bytes)
+    return one.join(F.broadcast(full.select("id")), F.col("doc_id") == F.col("id"), "left_semi")

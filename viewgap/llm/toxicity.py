@@ -27,10 +27,11 @@ STEMS = (4, 5, 7)
 
 @dataclass(frozen=True)
 class Fit:
-    """``per_class`` bounds the sample's rows, ``max_bytes`` a sampled text."""
+    """``per_class`` bounds the sample's rows, ``max_bytes`` a sampled text and ``all_bytes`` all of them."""
 
     per_class: dict = field(default_factory=lambda: {0: 8000, 1: 4000})
     max_bytes: int = 60_000
+    all_bytes: int = 64_000_000
     epochs: int = 4
     alpha: float = 0.5
     beta: float = 1.0
@@ -124,7 +125,7 @@ def train(docs: DataFrame, labels: DataFrame, folds: int = 4, held_out: int = 2,
         slots = [np.unique(features(words, bits)).astype("<i4").tobytes() for _, words in _documents(batch.column(2))]
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(slots, pa.binary())], ["doc_id", "y", "slots"])
 
-    sample = sampling.one_text_each(docs, sampling.chosen(rows, how.per_class), how.max_bytes)
+    sample = sampling.one_text_each(docs, sampling.chosen(rows, how.per_class), how.max_bytes, how.all_bytes)
     got = arrow_map(sample, work, "doc_id long, y int, slots binary").toArrow().sort_by("doc_id")
     y = got["y"].to_numpy().astype(float)
     if len(np.unique(y)) < 2:
@@ -150,7 +151,12 @@ def score(docs: DataFrame, model: SparseModel | None, column: str = "score") ->
 
 
 def classify(docs: DataFrame, labels: DataFrame, folds: int = 4, held_out: int = 2, threshold: float = 0.3, how: Fit | None = None) -> DataFrame:
-    """doc_id, held_out, score and predicted for every row of ``docs`` (doc_id, text)."""
+    """doc_id, held_out, score and predicted for every row of ``docs`` (doc_id, text).
+
+    Repeated rows get a row each, with equal scores. Null and empty texts have
+    no features. A null id is not held out. Other columns of ``docs`` are not
+    read, whatever their names. No rows give no rows.
+    """
     model = train(docs, labels, folds, held_out, how)
     return score(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), model).select(
         "doc_id",
