@@ -32,15 +32,15 @@ from viewgap.llm.graph import components
 from viewgap.llm.textbytes import U64, mix64
 
 #: Each scale is smaller than the one before by this factor; an image has as many as its sides allow.
-SHRINK = 1.5
+SHRINK = 1.25
 LEAST_SIDE = 12
 #: Corners are taken per area: the strongest of every square of pixels of a scale.
 AREA = 24
-CORNERS_PER_AREA = 3
+CORNERS_PER_AREA = 2
 RADIUS = 9
 BITS = 256
 #: Hamming tables: each takes an equal share of the descriptor's bits.
-TABLES = 8
+TABLES = 4
 #: Rounds in which each class is compared with one other; they change no group.
 TURNS = 3
 #: Entries of more classes are compared by chunks of this size, a pair of chunks a task.
