@@ -3,8 +3,8 @@
 Documents of one length are alike for packing, so the plan is made on the
 histogram of lengths, whose size is the sequence length at most. A bin is
 filled greedily, largest fitting length first; then its smallest document
-gives way to two unpacked ones that fit the gap so expanded more tightly, as
-long as such a pair exists. The pattern found repeats as often as the counts
+gives way to two unpacked ones that fit the gap so expanded more tightly, if
+there is such a pair. The pattern found repeats as often as the counts
 last, which is what packing bin after bin would do. Documents then take the
 places of their length by rank, and ranks come from counts per chunk, so no
 task and no driver sees all documents of a length.
@@ -156,20 +156,17 @@ def plan(counts: dict[int, int], capacity: int = CAPACITY) -> list[Pattern]:
         while gap and (length := _largest(left, gap)):
             take(length)
             gap -= length
-        while gap:
+        if gap:
             small = min(used)
-            # the smallest goes back, and may be one of the pair
+            # the smallest goes back, and may be one of the pair; one exchange a bin, as more use up the short ones
             left[small] += 1
             a, b = _best_pair(left, gap + small)
-            if a + b <= small:
-                left[small] -= 1
-                break
-            used[small] -= 1
-            if not used[small]:
-                del used[small]
-            take(a)
-            take(b)
-            gap += small - a - b
+            if a + b > small:
+                used[small] -= 1
+                if not used[small]:
+                    del used[small]
+                take(a)
+                take(b)
         bins = min(int(have[length]) // n for length, n in touched.items())
         for length, n in used.items():
             have[length] -= n * bins
