@@ -95,6 +95,18 @@ def test_ids_with_bars_stay_apart(spark):
     assert built.select("series_id").distinct().count() == 3
 
 
+def test_a_stored_detector_scores_the_stream_like_the_batch(spark):
+    from viewgap.plans import streams
+    from viewgap.streaming import jobs
+
+    sf = "/root/testdata/sf0.001"
+    model, delta, packed = streams.stored_detector(spark, sf)
+    rows = jobs.with_rocks(spark, lambda: jobs.replay(spark, jobs.scored(jobs.stream(spark, sf), model, delta))).where("full").collect()
+    batch = {(r.series_id, round(r.score, 6)) for r in train.score(packed.where("n = 20"), model, 20).collect()}
+    assert rows and {(str(r.user_id), round(r.score, 6)) for r in rows} == batch
+    assert all(r.pred == (r.score >= delta) for r in rows) and len({r.event_id for r in rows}) == len(rows)
+
+
 def test_tree_mean(spark):
     rows = [(k, np.full(3, float(k)).astype("<f8").tobytes(), 1.0 + k % 3) for k in range(100)]
     frame = spark.createDataFrame(rows, "part long, vector binary, weight double")

@@ -22,18 +22,21 @@ def point_adjust(rows: DataFrame, keys: list[str]) -> DataFrame:
 def point_adjust_long(rows: DataFrame, keys: list[str], chunk: int = 1_000_000) -> DataFrame:
     """The same for series too long for one task.
 
-    Stretches are found within chunks of t. Only those that touch a border can
-    go on in the next chunk; their chunks' summaries, a row each, are joined
-    up and sent back.
+    Stretches are found within chunks of t. Only those that touch a chunk's
+    first or last place can go on in another chunk: two rows a chunk at most,
+    which are joined up and sent back. All others are settled in their chunk.
     """
     rows = rows.withColumn("_chunk", F.floor(F.col("t") / chunk))
     inner = [*keys, "_chunk"]
     marked = runs(rows, inner)
-    part = marked.where("y = 1").groupBy(*inner, "run").agg(F.max("pred").alias("hit"), F.min("t").alias("lo"), F.max("t").alias("hi"))
+    every = marked.where("y = 1").groupBy(*inner, "run").agg(F.max("pred").alias("hit"), F.min("t").alias("lo"), F.max("t").alias("hi"))
+    edge = (F.col("lo") == F.col("_chunk") * chunk) | (F.col("hi") == (F.col("_chunk") + 1) * chunk - 1)
+    part = every.where(edge)
     order = Window.partitionBy(*keys).orderBy("lo")
     joined = part.withColumn("new", F.coalesce((F.col("lo") != F.lag("hi").over(order) + 1).cast("int"), F.lit(1)))
     joined = joined.withColumn("whole", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
     hits = joined.withColumn("hit", F.max("hit").over(Window.partitionBy(*keys, "whole"))).select(*inner, "run", "hit")
+    hits = hits.unionByName(every.where(~edge).select(*inner, "run", "hit"))
     return (
         marked.join(hits, [*inner, "run"], "left")
         .withColumn("pred", F.when(F.col("y") == 1, F.col("hit")).otherwise(F.col("pred")))

@@ -28,7 +28,7 @@ def q_scan_parquet_schema(spark, sf_dir):
     return read(spark, sf_dir, "events").agg(F.count(F.lit(1)).alias("n"), F.min(micros("ts")).alias("first_us"), F.max(micros("ts")).alias("last_us"))
 
 
-ROUNDTRIP = "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events WHERE event_id % 3 = 0 GROUP BY 1"
+ROUNDTRIP = "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1"
 
 
 def _same(rows: DataFrame, back: DataFrame, kind: str) -> None:
@@ -45,13 +45,13 @@ def _same(rows: DataFrame, back: DataFrame, kind: str) -> None:
 
 
 def _roundtrip(spark, sf_dir, kind: str) -> DataFrame:
-    """The whole table goes through the format; only the sums that the SQL states are of a third."""
+    """The whole table goes through the format and is compared and summed as it is read back."""
     path = _home(spark, kind)
     rows = read(spark, sf_dir, "events").select("event_id", "event_type", "value", "props")
     rows.write.format(kind).option("header", "true").save(path)
     back = spark.read.format(kind).option("header", "true").schema("event_id long, event_type string, value double, props string").load(path)
     _same(rows, back, kind)
-    return back.where(F.col("event_id") % 3 == 0).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return back.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
 
 
 @op(ROUNDTRIP)

@@ -16,6 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
+from viewgap.nn.vgd import VGD
+from viewgap.presets import VGDConfig
 from viewgap.session import shared_dir
 from viewgap.sources.tables import SCHEMAS
 
@@ -49,6 +51,12 @@ def tumbling(rows: DataFrame) -> DataFrame:
     return out.select(F.unix_micros("window.start").alias("start_us"), "event_type", "n", "total")
 
 
+def sliding(rows: DataFrame) -> DataFrame:
+    """Counts and sums over two hours, hour by hour."""
+    out = rows.groupBy(F.window("ts", "2 hours", "1 hour"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return out.select(F.unix_micros("window.start").alias("start_us"), "event_type", "n", "total")
+
+
 def incidents(rows: DataFrame, gap: str = "2 hours", bar: float = 150.0) -> DataFrame:
     """High values of a user merged into sessions."""
     out = rows.where(F.col("value") >= bar).groupBy(F.session_window("ts", gap), "user_id").agg(F.count(F.lit(1)).alias("n"), F.max("value").alias("peak"))
@@ -98,6 +106,69 @@ def dispersion(rows: DataFrame) -> DataFrame:
     return grouped.transformWithStateInPandas(RunningDispersion(), "user_id long, event_id long, disp double", "Append", "None")
 
 
+class InputScorer(StatefulProcessor):
+    """Per user: a buffer of the next input's values, scored by a trained detector when it is full.
+
+    A user without events for ``idle_ms`` of event time is scored on what the
+    buffer holds, and the state goes. The detector's parameters and threshold
+    travel with the processor, as the static side of the stream.
+    """
+
+    def __init__(self, state: dict, config: VGDConfig, delta: float, idle_ms: int):
+        self.saved, self.config, self.delta, self.idle_ms = state, config, delta, idle_ms
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
+        self.buffer = handle.getValueState("buffer", "ids array<long>, values array<double>, timer long")
+        self.model = VGD(1, self.config)
+        self.model.load(self.saved)
+
+    def scored(self, user: int, ids: list[int], values: list[float]) -> pd.DataFrame:
+        """Scores of the values as one input, which may be short."""
+        x = np.zeros((1, self.config.length, 1))
+        x[0, : len(values), 0] = values
+        keep = np.arange(self.config.length)[None, :] < len(values)
+        score = self.model.score(x, keep)[0, : len(values)]
+        return pd.DataFrame({"user_id": user, "event_id": ids, "score": score, "pred": (score >= self.delta).astype(int), "full": len(values) == self.config.length})
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        ids, values, timer = [], [], None
+        if self.buffer.exists():
+            held = self.buffer.get()
+            ids, values, timer = list(held[0]), list(held[1]), held[2]
+        batch = pd.concat(list(rows)).sort_values(["ts", "event_id"])
+        ids += [int(v) for v in batch["event_id"]]
+        values += [float(v) for v in batch["value"]]
+        n = self.config.length
+        while len(ids) >= n:
+            yield self.scored(int(key[0]), ids[:n], values[:n])
+            ids, values = ids[n:], values[n:]
+        if timer is not None:
+            self.handle.deleteTimer(timer)
+        timer = int(batch["ts"].max().timestamp() * 1000) + self.idle_ms
+        if timer <= timerValues.getCurrentWatermarkInMs():
+            timer = timerValues.getCurrentWatermarkInMs() + 1
+        self.handle.registerTimer(timer)
+        self.buffer.update((ids, values, timer))
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
+        if self.buffer.exists():
+            ids, values, _ = self.buffer.get()
+            self.buffer.clear()
+            if len(ids):
+                yield self.scored(int(key[0]), list(ids), list(values))
+
+    def close(self) -> None:
+        pass
+
+
+def scored(rows: DataFrame, model: VGD, delta: float, idle: int = 86_400_000) -> DataFrame:
+    """user_id, event_id, score, pred and full: each user's values as inputs of the detector, as they fill."""
+    grouped = rows.select("user_id", "event_id", "ts", "value").groupBy("user_id")
+    worker = InputScorer(model.state(), model.c, delta, idle)
+    return grouped.transformWithStateInPandas(worker, "user_id long, event_id long, score double, pred long, full boolean", "Append", "EventTime")
+
+
 def with_rocks(spark: SparkSession, run: Callable[[], DataFrame]) -> DataFrame:
     """Run with the state store that stateful processors need, then set the session back."""
     key = "spark.sql.streaming.stateStore.providerClass"
