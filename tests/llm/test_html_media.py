@@ -219,7 +219,11 @@ def crowded_groups(spark, images):
 
 
 def shares_entry(one, two):
-    return bool(np.intersect1d(media.table_keys(one), media.table_keys(two)).size)
+    """Whether a descriptor of each agrees in one table and is near the other as a whole."""
+    if not len(one) or not len(two):
+        return False
+    met = (media.table_keys(one)[:, None, :] == media.table_keys(two)[None, :, :]).any(axis=2)
+    return bool((met & (np.bitwise_count(one[:, None, :] ^ two[None, :, :]).sum(axis=2) <= media.FAR_BITS)).any())
 
 
 def roots_of(images):

@@ -4,14 +4,14 @@
    Each corner is turned to its patch's main direction and described by 256
    brightness comparisons.
 2. Images with equal pixels are one class. Descriptors of different classes
-   meet in Hamming tables: two classes share an entry if a descriptor of each
-   agrees in one of the tables' bit ranges.
+   meet in Hamming tables: two descriptors that agree in one of the tables'
+   bit ranges share an entry there, and match if they differ in few bits.
 3. Two classes are compared by their mutual nearest descriptors and one
    similarity transform (shift, turn, scale) that most matches must obey.
    Those that pass are linked. First each class is compared with one class of
    its entries, a few times with another one, which folds groups of copies
    into components at a cost in proportion to their members. Then every pair
-   that shares an entry and is not connected yet is compared.
+   that matches in an entry and is not connected yet is compared.
 4. Groups are the components of all links.
 """
 
@@ -24,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from viewgap.llm.common import arrow_map, keep, small
@@ -327,12 +327,37 @@ def _entries(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(reps), pa.int64()), pa.array(np.concatenate(keys), pa.int64())], ["rep", "key"])
 
 
+NEAR = ("w0", "w1", "w2", "w3")
+
+
 def _shared(found: DataFrame) -> DataFrame:
-    """key and rep of the entries that several classes share."""
+    """key, rep and the descriptor (as NEAR) of the entries that several classes share."""
     beside = Window.partitionBy("key").orderBy("rep")
     entries = arrow_map(found.select("rep", "words"), _entries, "rep long, key long")
     entries = entries.select("key", "rep", F.lag("rep").over(beside).alias("before"), F.lead("rep").over(beside).alias("after"))
-    return keep(entries.where("before is not null or after is not null").select("key", "rep"))
+    shared = entries.where("before is not null or after is not null")
+    named = shared.groupBy("rep").agg(F.collect_list("key").alias("keys")).select(F.col("rep").alias("_rep"), "keys")
+    held = found.select("rep", "words").join(named, F.col("rep") == F.col("_rep")).select("rep", "words", "keys")
+
+    def described(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        reps, keys, words = [], [], []
+        for rep, raw, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+            word = np.frombuffer(raw, "<i8").reshape(-1, BITS // 64)
+            every = table_keys(word.view("<u8"))
+            at, _ = np.nonzero(on := np.isin(every, own.values.to_numpy()))
+            reps.append(np.full(len(at), rep))
+            keys.append(every[on])
+            words.append(word[at])
+        if reps:
+            flat = [np.concatenate(reps), np.concatenate(keys), *np.concatenate(words).T]
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in flat], ["rep", "key", *NEAR])
+
+    return keep(arrow_map(held, described, "rep long, key long, " + ", ".join(f"{w} long" for w in NEAR)))
+
+
+def _near(one: str, two: str) -> Column:
+    """Whether two descriptors are a match by themselves."""
+    return sum((F.bit_count(F.col(one + w).bitwiseXOR(F.col(two + w))) for w in NEAR), F.lit(0)) <= FAR_BITS
 
 
 def _alike(ca: bytes, wa: bytes, cb: bytes, wb: bytes) -> int:
@@ -370,9 +395,9 @@ def _compared(pairs: DataFrame, found: DataFrame) -> DataFrame:
 
 
 def _open_members(shared: DataFrame, links: DataFrame) -> DataFrame:
-    """key, rep, root: members of the entries whose classes are not all connected by ``links``."""
+    """``shared`` with root: members of the entries whose classes are not all connected by ``links``."""
     comps = keep(components(links))
-    named = shared.join(small(comps), F.col("rep") == F.col("node"), "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
+    named = shared.join(small(comps), F.col("rep") == F.col("node"), "left").select(*shared.columns, F.coalesce("root", "rep").alias("root"))
     several = named.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     return named.join(several.select(F.col("key").alias("k2")), F.col("key") == F.col("k2"), "left_semi")
 
@@ -441,25 +466,26 @@ def _all_links(found: DataFrame) -> DataFrame:
     for turn in range(TURNS):
         # each class meets one hub: of the hubs of its entries the first by a hash that changes with the turn
         rank = F.xxhash64("rep", F.lit(turn)) if turn else F.col("rep")
-        hubs = rows.groupBy("key").agg(F.min(F.struct(rank.alias("h"), "rep", "root")).alias("hub"))
+        hubs = rows.groupBy("key").agg(F.min(F.struct(rank.alias("h"), "rep", "root", *NEAR)).alias("hub"))
         met = rows.join(hubs.select(F.col("key").alias("k2"), "hub"), F.col("key") == F.col("k2")).where("root != hub.root")
-        one = met.groupBy("rep").agg(F.min("hub").alias("hub"))
+        one = met.where(_near("", "hub.")).groupBy("rep").agg(F.min("hub").alias("hub"))
         pairs = one.select(F.least("rep", "hub.rep").alias("a"), F.greatest("rep", "hub.rep").alias("b")).distinct()
         pairs = keep(pairs.join(tried, (F.col("a") == F.col("ta")) & (F.col("b") == F.col("tb")), "left_anti"))
         links = keep(links.unionByName(_compared(pairs, found)))
         tried = tried.unionByName(pairs.toDF("ta", "tb"))
         rows = keep(_open_members(shared, links))
     sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
+    # cells compare whole pictures, near descriptor or not
     crowded = keep(sizes.where(F.col("n") > CELL).select(F.col("key").alias("k2")))
     few = rows.join(small(crowded), F.col("key") == F.col("k2"), "left_anti")
-    other = few.select(F.col("key").alias("k3"), F.col("rep").alias("b"), F.col("root").alias("root_b"))
+    other = few.select(F.col("key").alias("k3"), F.col("rep").alias("b"), F.col("root").alias("root_b"), *[F.col(w).alias("b" + w) for w in NEAR])
     pairs = few.join(other, (F.col("key") == F.col("k3")) & (F.col("rep") < F.col("b")) & (F.col("root") != F.col("root_b")))
-    pairs = pairs.select(F.col("rep").alias("a"), "b").distinct()
+    pairs = pairs.where(_near("", "b")).select(F.col("rep").alias("a"), "b").distinct()
     pairs = keep(pairs.join(tried, (F.col("a") == F.col("ta")) & (F.col("b") == F.col("tb")), "left_anti"))
     links = keep(links.unionByName(_compared(pairs, found)))
     if crowded.isEmpty():
         return links
-    many = keep(_open_members(shared.join(small(crowded), F.col("key") == F.col("k2"), "left_semi"), links))
+    many = keep(_open_members(shared.select("key", "rep").distinct().join(small(crowded), F.col("key") == F.col("k2"), "left_semi"), links))
     return keep(links.unionByName(_cells(many, found)))
 
 
