@@ -126,7 +126,6 @@ def test_near_blocks_and_hubs_may_be_cut(spark, monkeypatch):
     monkeypatch.setattr(ngram_join, "BLOCK_LOAD", 5)
     monkeypatch.setattr(ngram_join, "HUB_LOAD", 300)
     monkeypatch.setattr(ngram_join, "ROWS_AT_ONCE", 7)
-    monkeypatch.setattr(ngram_join, "CALM", 6)
     monkeypatch.setattr(ngram_join, "BROADCAST_IDS", 0)
     monkeypatch.setattr(ngram_join, "FREQUENT_TOKENS", 3)
     texts = corpus(4)

@@ -42,9 +42,6 @@ ROWS_AT_ONCE = 20_000
 #: Tokens whose frequency is known when prefixes are ordered; the order changes no result.
 FREQUENT_TOKENS = 1 << 20
 BROADCAST_IDS = 300_000
-#: Tokens of more classes are known to be worth a block without a look at its bands.
-CALM = 10_000
-
 
 def shingle_sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
     """(row, sorted distinct shingle hashes) of every text.
@@ -271,26 +268,26 @@ def _candidates(docs: DataFrame, rows: DataFrame, classes: DataFrame, comps: Dat
     held = classes.join(comps, F.col("rep") == F.col("node"), "left").select(
         "rep", F.col("digest").alias("_digest"), "n", F.coalesce("root", "rep").alias("comp")
     )
-    listed = listed.join(held, (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("_digest"))).dropDuplicates(["rep", "digest"])
+    listed = listed.join(small(keep(held), BROADCAST_IDS), (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("_digest")))
+    if not rows.where("n > 0 and doc_id is not null").groupBy("doc_id", "digest").count().where("count > 1").isEmpty():
+        listed = listed.dropDuplicates(["rep", "digest"])
     listed = keep(listed.select("rep", "comp", "n", "bits", "tokens"))
-    entries = listed.select("rep", "comp", "n", _band(F.col("n"), pct).alias("band"), F.explode("tokens").alias("token"))
-    mixed = entries.groupBy("token").agg(
-        F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("rep").alias("head"),
-        F.min("band").alias("small"), F.max("band").alias("large"), F.count(F.lit(1)).alias("members"),
-    )
-    mixed = mixed.where("low < high and (members > 2 or large - small < 2)")
-    mixed = mixed.select(F.col("token").alias("_token"), "head", (F.col("members") > CALM).alias("hot"))
-    shared = entries.join(mixed, F.col("token") == F.col("_token"))
+    entries = listed.select("rep", "comp", "n", F.explode("tokens").alias("token"))
+    # one exchange by token: whose classes lie in several components, and are of like sizes if they are but two
+    own = Window.partitionBy("token")
+    shared = entries.select(
+        "token", "rep", "comp", "n", _band(F.col("n"), pct).alias("band"),
+        F.min("comp").over(own).alias("low"), F.max("comp").over(own).alias("high"), F.count(F.lit(1)).over(own).alias("members"),
+        _band(F.min("n").over(own), pct).alias("small"), _band(F.max("n").over(own), pct).alias("large"),
+    ).where("low < high and (members > 2 or large - small < 2)")
     # linked sets are in one band of sizes or in neighbouring ones: each class is listed in its own and in the next
-    shared = shared.select("token", "head", "hot", "rep", "comp", "n", "band", F.explode(F.array("band", F.col("band") + 1)).alias("at"))
+    shared = shared.select("token", "rep", "comp", "n", "band", F.explode(F.array("band", F.col("band") + 1)).alias("at"))
     # the classes of a token and band meet in the block of the smallest of them, whatever tokens they share with it
     cell = Window.partitionBy("token", "at")
-    calm = shared.where("not hot").select(
+    block = shared.select(
         "rep", "n", "at", F.min("rep").over(cell).alias("head"),
         F.min("comp").over(cell).alias("low"), F.max("comp").over(cell).alias("high"), F.max("band").over(cell).alias("large"),
-    )
-    calm = calm.where("low < high and large = at").select("head", "at", "rep", "n")
-    block = calm.unionByName(shared.where("hot").select("head", "at", "rep", "n"))
+    ).where("low < high and large = at")
     block = keep(block.groupBy("head", "at", "rep").agg(F.max("n").alias("n")))
     loads = block.groupBy("head", "at").agg(F.ceil(F.sum("n") / F.lit(BLOCK_LOAD)).cast("long").alias("parts")).where("parts > 1")
     loads = keep(loads.select(F.col("head").alias("_head"), F.col("at").alias("_at"), "parts"))
