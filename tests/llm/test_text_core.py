@@ -7,7 +7,7 @@ import pyarrow as pa
 import pytest
 
 from viewgap.llm.mph import PerfectHash
-from viewgap.llm.signature_tree import SignatureTree, least_overlap
+from viewgap.llm.signature_tree import Forest, least_overlap
 from viewgap.llm.substring_dedup import repeats
 from viewgap.llm.textbytes import NONLETTER, SPACE, roll_hashes, text_chunks, word_counts, word_hashes, word_spans
 
@@ -95,11 +95,11 @@ def test_signature_tree_loses_no_link(pct):
         (i, j) for i in range(len(sets)) for j in range(i)
         if group[i] != group[j] and 100 * len(sets[i] & sets[j]) >= pct * len(sets[i] | sets[j])
     }
-    got = [(max(a, b), min(a, b)) for x, y in SignatureTree(bits, size, group).pairs(pct) for a, b in zip(x.tolist(), y.tolist(), strict=True)]
+    got = [(max(a, b), min(a, b)) for x, y in Forest(np.zeros(len(sets), np.int64), bits, size, group).pairs(np.array([0]), np.array([0]), pct) for a, b in zip(x.tolist(), y.tolist(), strict=True)]
     assert len(got) == len(set(got)) and wanted <= set(got)
     half = len(sets) // 2
-    across = SignatureTree(bits[:half], size[:half], group[:half]).pairs(pct, SignatureTree(bits[half:], size[half:], group[half:]))
-    met = {(int(b) + half, int(a)) for x, y in across for a, b in zip(x, y, strict=True)}
+    across = Forest((np.arange(len(sets)) >= half).astype(np.int64), bits, size, group).pairs(np.array([0]), np.array([1]), pct)
+    met = {(int(b), int(a)) for x, y in across for a, b in zip(x, y, strict=True)}
     assert {(i, j) for i, j in wanted if i >= half > j} <= met
     for i, j in [(3, 7), (100, 95)]:
         least = int(least_overlap(np.int64(i), np.int64(j), pct))
