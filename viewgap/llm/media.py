@@ -33,7 +33,7 @@ from viewgap.llm.textbytes import U64, mix64
 
 #: Each scale is smaller than the one before by this factor; an image has as many as its sides allow.
 SHRINK = 1.25
-LEAST_SIDE = 12
+LEAST_SIDE = 24
 #: Corners are taken per area: the strongest of every square of pixels of a scale.
 AREA = 24
 CORNERS_PER_AREA = 2
