@@ -156,7 +156,8 @@ def q_empty_input(spark, sf_dir):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from batches
 
-    rows = read(spark, sf_dir, "events").where(F.lit(False)).select("event_id", R("value").alias("value"), F.lit(None).cast("string").alias("fill"))
+    # no text is that short, but only the rows can tell
+    rows = read(spark, sf_dir, "events").where(F.length("event_type") < 0).select("event_id", R("value").alias("value"), F.lit(None).cast("string").alias("fill"))
     return rows.mapInArrow(run, rows.schema)
 
 
