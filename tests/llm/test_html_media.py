@@ -5,6 +5,7 @@ import zlib
 from html.parser import HTMLParser
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from viewgap.llm import html_text, media
@@ -264,6 +265,43 @@ def test_shared_logo_does_not_hide_copies(spark, monkeypatch):
     assert crowded_groups(spark, images) == want
 
 
+@pytest.mark.parametrize("easy", [0, 1 << 20])
+def test_crowded_entries_bring_no_pictures_and_few_pairs(spark, monkeypatch, easy):
+    """Near copies beside pictures that share a logo: the groups of brute force from light rows."""
+    rng = np.random.default_rng(43)
+    logo, one = media.picture(rng.standard_normal(64))[:30, :30], media.picture(rng.standard_normal(64))
+    images = []
+    for k in range(50):
+        part = one.copy() if k < 30 else media.picture(rng.standard_normal(64))
+        part[:30, :30] = logo
+        images.append(part + (rng.integers(-4, 5, part.shape) if k < 30 else 0))
+    compared, kinds, real = [], [], media._cells
+    monkeypatch.setattr(media, "FEW", 2)
+    monkeypatch.setattr(media, "CELL", 8)
+    monkeypatch.setattr(media, "EASY", easy)
+    monkeypatch.setattr(media, "_cells", lambda rows, *a: kinds.append(rows.dtypes) or real(rows, *a))
+    seen = media._compared
+    monkeypatch.setattr(media, "_compared", lambda pairs, found: compared.append(pairs.count()) or seen(pairs, found))
+    assert crowded_groups(spark, images) == roots_of(images)
+    assert kinds and all(kind in ("bigint", "int") for row in kinds for _, kind in row)
+    # 30 copies and 20 others have 1,225 pairs; the copies' own 435 are not all compared
+    assert 0 < sum(compared) <= 1225 - 300
+
+
+def test_cell_pairs_are_those_that_match_by_a_descriptor():
+    rng = np.random.default_rng(3)
+    n = 40
+    words = rng.integers(0, 4, (n, 4)) * np.array([0, 1 << 20, (1 << 60) - 1, 1])
+    rep, root = rng.permutation(n), rng.integers(0, 5, n)
+    rows = pa.table({"x": [0] * n, "y": [0] * n, "rep": rep, "root": root, "side": [0] * n, **dict(zip(media.NEAR, words.T, strict=True))})
+    far = np.bitwise_count(words[:, None] ^ words[None]).sum(axis=2)
+    want = {(rep[i], rep[j]): tuple(sorted((root[i], root[j]))) for i in range(n) for j in range(n) if rep[i] < rep[j] and root[i] != root[j] and far[i, j] <= media.FAR_BITS}
+    got = media._cell_pairs(rows, None).to_pylist()
+    assert sorted((r["a"], r["b"]) for r in got) == sorted(want)
+    some = [want[r["a"], r["b"]] for r in media._cell_pairs(rows, 2).to_pylist()]
+    assert all(some.count(k) == min(2, list(want.values()).count(k)) for k in set(want.values()))
+
+
 def large_picture(rng, side):
     waves = np.cos(np.pi * (np.arange(side)[:, None] + 0.5) * np.arange(1, 41)[None] * 1.35 / side)
     image = waves @ (rng.standard_normal((40, 40)) / (1 + 0.03 * np.add.outer(np.arange(1, 41), np.arange(1, 41)))) @ waves.T
