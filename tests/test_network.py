@@ -168,3 +168,24 @@ def test_baselines_learn_and_see_spikes(name):
 def test_presets():
     assert (preset("server_hourly").time_pct, preset("server_hourly").freq_pct, preset("fleet").flagged_bp) == (65, 10, 45)
     assert preset("spike_carrier").flagged_bp == 500 and VGDConfig().layers == 3 and VGDConfig().dim == 128
+
+
+@pytest.mark.parametrize("change", [{}, {"chain": True}, {"schedule": "alternate"}, {"time_mask": "random"}])
+def test_masks_made_once_train_and_score_as_those_of_each_step(monkeypatch, change):
+    """Inputs of many lengths: masks are made for all of them at once, and no bit of a parameter or score moves."""
+    from viewgap.masks import spectrum
+
+    rng = np.random.default_rng(5)
+    keep = np.arange(30)[None] < rng.integers(1, 31, 90)[:, None]
+    x = np.where(keep[..., None], rng.standard_normal((90, 30, 3)), 0.0)
+    config, calls, real = VGDConfig(length=30, dim=8, layers=1, batch=8, epochs=3, prep="standard", **change), [], spectrum.low_bins
+    monkeypatch.setattr(spectrum, "low_bins", lambda *a: calls.append(len(a[0])) or real(*a))
+    one, two = VGD(3, config), VGD(3, config)
+    one.fit(x, keep, 1)
+    # every input once, and each length in one call, whatever the epochs and batches
+    assert sum(calls) == 90 and len(calls) <= 30
+    monkeypatch.setattr(two, "made_once", lambda x, keep: ())
+    two.fit(x, keep, 1)
+    assert (one.flat() == two.flat()).all()
+    cuts = [slice(at, at + VGD.together) for at in range(0, 90, VGD.together)]
+    assert (one.score(x, keep) == np.concatenate([one._score(x[c], keep[c]) for c in cuts])).all()
