@@ -1,14 +1,17 @@
 import random
 import re
 import struct
+import time
 import zlib
 from html.parser import HTMLParser
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
 import pytest
 
 from viewgap.llm import html_text, media
+from viewgap.llm.common import DROP_SHUFFLES
 from viewgap.llm.html_text import visible_text
 
 CASES = {
@@ -288,6 +291,42 @@ def test_crowded_entries_bring_no_pictures_and_few_pairs(spark, monkeypatch, eas
     assert 0 < sum(compared) <= 1225 - 300
 
 
+def shuffle_files(spark):
+    dirs = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()
+    return {f for d in dirs for f in Path(d).rglob("shuffle_*.data")}
+
+
+def test_pairs_are_compared_in_parts_that_leave_no_shuffle_files(spark, monkeypatch):
+    """Chance pairs each bring a picture: they go in parts, and a part's files go with it."""
+    rng = np.random.default_rng(47)
+    logo, one = media.picture(rng.standard_normal(64))[:30, :30], media.picture(rng.standard_normal(64))
+    images = []
+    for k in range(24):
+        part = one.copy() if k < 6 else media.picture(rng.standard_normal(64))
+        part[:30, :30] = logo
+        images.append(part + (rng.integers(-4, 5, part.shape) if k < 6 else 0))
+    want, parts, real = roots_of(images), [], media._compared
+    monkeypatch.setattr(media, "_compared", lambda pairs, found: parts.append({(r.a, r.b) for r in pairs.collect()}) or real(pairs, found))
+    assert crowded_groups(spark, images) == want
+    whole = parts[:]
+    assert max(map(len, whole)) > 72
+    parts.clear()
+    monkeypatch.setattr(media, "AT_LEAST", 1)
+    rows = [(k, bytearray(media.to_pgm(x))) for k, x in enumerate(images)]
+    frame, before = spark.createDataFrame(rows, "image_id long, image binary").repartition(4), shuffle_files(spark)
+    got = media.group(frame)
+    for _ in range(40):
+        if not (left := shuffle_files(spark) - before):
+            break
+        time.sleep(0.25)
+    assert not left
+    assert spark.conf.get(DROP_SHUFFLES) == "false"
+    assert {r.image_id: r.class_id for r in got.collect()} == want
+    # the same pairs, each once, in parts of about a pair for each class
+    assert len(parts) > len(whole) and max(map(len, parts)) < max(map(len, whole))
+    assert sorted(x for p in parts for x in p) == sorted(x for p in whole for x in p)
+
+
 def test_cell_pairs_are_those_that_match_by_a_descriptor():
     rng = np.random.default_rng(3)
     n = 40
